@@ -2,15 +2,28 @@
 
 from __future__ import annotations
 
+from kdiff.llm import bpe
 from kdiff.llm.common import table
 from kdiff.llm.ngram_join import NgramJoin
+from kdiff.llm.quality import QualityRules
+
+
+def op3_quality_rules(spark, sf_dir):
+    return QualityRules(table(spark, sf_dir, "documents")).judged("doc_id").select("doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept", "log_perplexity")
 
 
 def op4_ngram_jaccard_join(spark, sf_dir):
     return NgramJoin(table(spark, sf_dir, "documents"), n=3, num=90, den=100).classes()
 
 
+def op7_bpe(spark, sf_dir):
+    path = bpe.public_path()
+    return bpe.digests(bpe.encode(table(spark, sf_dir, "documents"), path), path)
+
+
 QUERIES = {
+    "op3_quality_rules": op3_quality_rules,
     "op4_ngram_jaccard_join": op4_ngram_jaccard_join,
+    "op7_bpe": op7_bpe,
 }
 ORACLES: dict[str, str] = {}
