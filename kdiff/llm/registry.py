@@ -6,6 +6,11 @@ from kdiff.llm import bpe
 from kdiff.llm.common import table
 from kdiff.llm.ngram_join import NgramJoin
 from kdiff.llm.quality import QualityRules
+from kdiff.llm.secrets import SecretScan
+
+
+def op2_secret_scan(spark, sf_dir):
+    return SecretScan(spark).report(table(spark, sf_dir, "documents"))
 
 
 def op3_quality_rules(spark, sf_dir):
@@ -22,6 +27,7 @@ def op7_bpe(spark, sf_dir):
 
 
 QUERIES = {
+    "op2_secret_scan": op2_secret_scan,
     "op3_quality_rules": op3_quality_rules,
     "op4_ngram_jaccard_join": op4_ngram_jaccard_join,
     "op7_bpe": op7_bpe,
