@@ -10,7 +10,7 @@ All orders put frequent tokens last. Frequencies come from a table of counters o
 documents, of fixed size (``SLOTS``), so passages that many documents share do not enter
 prefixes; any order is correct, a better one only makes postings shorter. Equal sets are
 joined once. In each posting list all members are first compared with one
-pivot; only pairs whose members are then still in different components are compared, so a
+pivot, as far as their places in the order allow the overlap; only pairs whose members are then still in different components are compared, so a
 group of thousands of near copies costs its size and not its square.
 """
 
@@ -165,9 +165,13 @@ class NgramJoin:
         self.spark = docs.sparkSession
         self.signed = cut(signatures(self.docs, n, num, den))
 
-    def _fits(self, x: str, y: str):
-        """Sizes alone allow the threshold."""
-        return (F.col(x) * self.den >= F.col(y) * self.num) & (F.col(y) * self.den >= F.col(x) * self.num)
+    def _reach(self, n: str, pos: str, other: str):
+        """The tokens from ``pos`` on still allow the overlap that two such sizes need.
+
+        It holds at the first token that two linked documents share, so a posting for
+        which it fails can't be the one that brings them together.
+        """
+        return (F.col(n) - F.col(pos)) * (self.num + self.den) >= (F.col(n) + F.col(other)) * self.num
 
     def members(self) -> DataFrame:
         """(doc_id, n, rep): the least doc_id with the same set."""
@@ -175,15 +179,21 @@ class NgramJoin:
         least = keyed.groupBy("k1", "k2").agg(F.min("doc_id").alias("rep"))
         return keyed.join(least, ["k1", "k2"]).select("doc_id", "n", "rep")
 
+    def _ids(self, pairs: DataFrame) -> DataFrame:
+        return cut(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct())
+
+    def _only(self, rows: DataFrame, ids: DataFrame) -> DataFrame:
+        """Rows of these ids; the ids are broadcast up to ``BROADCAST_IDS``, else both sides shuffled."""
+        return rows.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, "doc_id", "left_semi")
+
     def verify(self, pairs: DataFrame) -> DataFrame:
         """Those of ``pairs(a, b)`` that reach the threshold on their whole sets."""
-        prefixes = self.signed.where("n > 0").select(F.col("doc_id").alias("b"), "p1", "p2").dropDuplicates(["b"])
-        other = prefixes.select(F.col("b").alias("a"), F.col("p1").alias("q1"), F.col("p2").alias("q2"))
-        joined = pairs.join(prefixes, "b").join(other, "a")
+        pairs = cut(pairs)
+        own = self._only(self.signed.where("n > 0"), self._ids(pairs)).select(F.col("doc_id").alias("b"), "p1", "p2").dropDuplicates(["b"])
+        other = own.select(F.col("b").alias("a"), F.col("p1").alias("q1"), F.col("p2").alias("q2"))
+        joined = pairs.join(own, "b").join(other, "a")
         pairs = cut(joined.where(F.arrays_overlap("p1", "q1") & F.arrays_overlap("p2", "q2")).select("a", "b"))
-        ids = cut(pairs.select(F.col("a").alias("doc_id")).union(pairs.select(F.col("b").alias("doc_id"))).distinct())
-        side = F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids
-        sets = self.docs.join(side, "doc_id", "left_semi").mapInArrow(_packed(self.n), "id long, tokens binary").dropDuplicates(["id"])
+        sets = self._only(self.docs, self._ids(pairs)).mapInArrow(_packed(self.n), "id long, tokens binary").dropDuplicates(["id"])
         whole = pairs.join(sets.select(F.col("id").alias("b"), F.col("tokens").alias("y")), "b").join(sets.select(F.col("id").alias("a"), F.col("tokens").alias("x")), "a")
         return whole.select("a", "b", "x", "y").mapInArrow(_verified(self.num, self.den), "a long, b long")
 
@@ -191,19 +201,22 @@ class NgramJoin:
         """(doc_id, n_shingles, component_id) for each row of the input."""
         members = cut(self.members())
         reps = members.where("doc_id = rep").select("doc_id", "n").distinct()
-        posted = self.signed.join(reps.select("doc_id"), "doc_id", "left_semi").select("doc_id", "n", F.explode("p0").alias("tok")).distinct()
-        lists = posted.groupBy("tok").agg(F.count("*").alias("size"), F.min("doc_id").alias("pivot"), F.min_by("n", "doc_id").alias("pivot_n")).where("size > 1")
-        posted = cut(posted.join(lists, "tok").select("tok", "doc_id", "n", "pivot", "pivot_n"))
-        star = posted.where((F.col("pivot") != F.col("doc_id")) & self._fits("n", "pivot_n")).select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()
+        posted = self.signed.join(reps.select("doc_id"), "doc_id", "left_semi").select("doc_id", "n", F.posexplode("p0").alias("pos", "tok")).distinct()
+        # the pivot has the fewest rarer tokens, so it is the most central member
+        lists = posted.groupBy("tok").agg(F.count("*").alias("size"), F.min(F.struct("pos", "doc_id", "n")).alias("p")).where("size > 1")
+        lists = lists.select("tok", F.col("p.doc_id").alias("pivot"), F.col("p.n").alias("pivot_n"), F.col("p.pos").alias("pivot_pos"))
+        posted = cut(posted.join(lists, "tok"))
+        star = posted.where((F.col("pivot") != F.col("doc_id")) & self._reach("n", "pos", "pivot_n") & self._reach("pivot_n", "pivot_pos", "n")).select(F.least("pivot", "doc_id").alias("a"), F.greatest("pivot", "doc_id").alias("b")).distinct()
         links = cut(self.verify(star))
         found = cut(components(links))
         # what is left: pairs in a list that no chain of links joins yet
-        named = posted.join(found, posted.doc_id == found.id, "left").select("tok", "doc_id", "n", "pivot", F.coalesce("component_id", "doc_id").alias("c"))
+        named = posted.join(found, posted.doc_id == found.id, "left").select("tok", "doc_id", "n", "pos", "pivot", F.coalesce("component_id", "doc_id").alias("c"))
         mixed = named.groupBy("tok").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low <> high").select("tok", F.col("low").alias("main"))
         left = cut(named.join(mixed, "tok").where("doc_id <> pivot"))
-        x = left.where("c <> main").select("tok", F.col("doc_id").alias("a"), F.col("n").alias("n_a"), F.col("c").alias("c_a"))
-        y = left.select("tok", F.col("doc_id").alias("b"), F.col("n").alias("n_b"), F.col("c").alias("c_b"), "main")
-        rest = x.join(y, (x.tok == y.tok) & (F.col("c_a") != F.col("c_b")) & ((F.col("c_b") == F.col("main")) | (F.col("a") < F.col("b"))) & self._fits("n_a", "n_b"))
+        x = left.where("c <> main").select("tok", F.col("doc_id").alias("a"), F.col("n").alias("n_a"), F.col("pos").alias("pos_a"), F.col("c").alias("c_a"))
+        y = left.select("tok", F.col("doc_id").alias("b"), F.col("n").alias("n_b"), F.col("pos").alias("pos_b"), F.col("c").alias("c_b"), "main")
+        apart = (F.col("c_a") != F.col("c_b")) & ((F.col("c_b") == F.col("main")) | (F.col("a") < F.col("b")))
+        rest = x.join(y, (x.tok == y.tok) & apart & self._reach("n_a", "pos_a", "n_b") & self._reach("n_b", "pos_b", "n_a"))
         more = cut(self.verify(rest.select("a", "b").distinct()))
         ids = components(links.union(more))
         classed = members.join(ids, members.rep == ids.id, "left").select("doc_id", F.coalesce("component_id", "rep").alias("component_id")).groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
