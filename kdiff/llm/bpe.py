@@ -13,6 +13,7 @@ normalise by NFC, white space to one space, and lower case, as ``word_bpe_49k.js
 
 from __future__ import annotations
 
+import os
 import unicodedata
 import zlib
 
@@ -25,7 +26,7 @@ from kdiff.llm.common import cut, shuffle_width, whole_text
 #: Characters of text that make a block; a longer text is a block of its own.
 BLOCK = 8_000_000
 #: Words whose ids a task remembers at once.
-REMEMBERED = 2_000_000
+REMEMBERED = 500_000
 #: The tokenizer's way to split normalised text, white space spelled out.
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{White_Space}\p{L}\p{N}]+"
 
@@ -49,12 +50,18 @@ def _unpack(data: bytes) -> bytes:
 
 
 def _planes(x: np.ndarray) -> bytes:
-    """Numbers below 2**32, byte plane by byte plane, packed."""
-    return _pack(np.ascontiguousarray(x.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes())
+    """Numbers below 2**32 packed: a byte each, and those of 255 or more in byte planes behind."""
+    large = x[x >= 255]
+    small = np.minimum(x, 255).astype(np.uint8).tobytes()
+    rest = np.ascontiguousarray(large.astype("<u4").view(np.uint8).reshape(-1, 4).T).tobytes()
+    return len(small).to_bytes(8, "little") + _pack(small + rest)
 
 
 def _from_planes(data: bytes) -> np.ndarray:
-    return np.ascontiguousarray(np.frombuffer(_unpack(data), np.uint8).reshape(4, -1).T).view("<u4").ravel()
+    n, raw = int.from_bytes(data[:8], "little"), np.frombuffer(_unpack(data[8:]), np.uint8)
+    out = raw[:n].astype(np.uint32)
+    out[out == 255] = np.ascontiguousarray(raw[n:].reshape(4, -1).T).view("<u4").ravel()
+    return out
 
 
 class _Index(dict):
@@ -91,19 +98,24 @@ def _blocks(specials: list[str], buckets: int, per_block: int):
         split, task, made = splitter(specials), TaskContext.get().partitionId(), 0
 
         def block(ids, index, places):
-            of = np.array([zlib.crc32(w.encode()) % buckets for w in index], np.int64)
+            all_places = np.concatenate(places) if places else np.zeros(0, np.uint32)
+            # frequent words get small numbers, which pack well
+            common = np.argsort(-np.bincount(all_places, minlength=len(index)), kind="stable")
+            rank = np.empty(len(common), np.uint32)
+            rank[common] = np.arange(len(common), dtype=np.uint32)
+            words = list(index)
+            words = [words[i] for i in common]
+            of = np.array([zlib.crc32(w.encode()) % buckets for w in words], np.uint32)
             order = np.argsort(of, kind="stable")
-            rank = np.empty(len(order), np.uint32)
-            rank[order] = np.arange(len(order), dtype=np.uint32)
-            words, bounds = list(index), np.searchsorted(of[order], np.arange(buckets + 1))
+            bounds = np.searchsorted(of[order], np.arange(buckets + 1))
             lists = [_pack("\n".join([words[i] for i in order[a:b]]).encode()) if b > a else None for a, b in zip(bounds[:-1], bounds[1:], strict=True)]
-            all_places = np.concatenate(places) if places else np.zeros(0, np.uint32)
             return pa.RecordBatch.from_pydict(
                 {
                     "block": pa.array([f"{task}:{made}"]),
                     "doc_ids": pa.array([ids], pa.list_(pa.int64())),
                     "sizes": pa.array([[len(x) for x in places]], pa.list_(pa.int32())),
                     "places": pa.array([_planes(rank[all_places])], pa.binary()),
+                    "buckets": pa.array([_planes(of)], pa.binary()),
                     "words": pa.array([lists], pa.list_(pa.binary())),
                 }
             )
@@ -130,6 +142,7 @@ def _encoded(path: str):
         import pyarrow as pa
         from tokenizers import Tokenizer
 
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
         tokenizer = Tokenizer.from_file(path)
         encode = getattr(tokenizer, "encode_batch_fast", tokenizer.encode_batch)
         known: dict[str, tuple[int, ...]] = {}
@@ -140,8 +153,8 @@ def _encoded(path: str):
                 if len(known) > REMEMBERED:
                     known.clear()
                 new = [w for w in words if w not in known]
-                for at in range(0, len(new), 20_000):
-                    some = new[at : at + 20_000]
+                for at in range(0, len(new), 4_000):
+                    some = new[at : at + 4_000]
                     known.update(zip(some, (tuple(e.ids) for e in encode(some, add_special_tokens=False)), strict=True))
                 found = [known[w] for w in words]
                 sizes = np.fromiter(map(len, found), np.uint32, len(found))
@@ -172,6 +185,8 @@ def _joined(batches):
                 flats.append(both[n:])
             sizes, flat = np.concatenate(sizes), np.concatenate(flats)
             starts = np.cumsum(sizes) - sizes
+            back = np.argsort(_from_planes(batch.column("buckets")[k].as_py()), kind="stable")  # the lists' order
+            sizes[back], starts[back] = sizes.copy(), starts.copy()
             places = _from_planes(batch.column("places")[k].as_py())
             ids, texts, at = batch.column("doc_ids")[k].as_py(), batch.column("sizes")[k].as_py(), 0
             while ids:  # some texts at a time
@@ -185,21 +200,26 @@ def _joined(batches):
                 ids, texts, at = ids[n:], texts[n:], at + total
 
 
-def encode(docs: DataFrame, path: str, per_block: int = BLOCK) -> DataFrame:
-    """(doc_id, n_tokens, ids) for each row of ``docs``: ids as packed little-endian 32-bit numbers.
-
-    Null and empty texts have no ids; repeated rows give repeated results; other columns are ignored.
-    """
+def _answered(docs: DataFrame, path: str, per_block: int) -> DataFrame:
+    """Blocks with the ids of their distinct words."""
     from tokenizers import Tokenizer
 
     specials = [t.content for t in Tokenizer.from_file(path).get_added_tokens_decoder().values()]
     buckets = shuffle_width(docs.sparkSession)
-    schema = "block string, doc_ids array<long>, sizes array<int>, places binary, words array<binary>"
+    schema = "block string, doc_ids array<long>, sizes array<int>, places binary, buckets binary, words array<binary>"
     blocks = cut(whole_text(docs, "doc_id").mapInArrow(_blocks(specials, buckets, per_block), schema))
     lists = blocks.select("block", F.posexplode("words").alias("bucket", "words")).where("words is not null")
     ids = lists.repartition(buckets, "bucket").mapInArrow(_encoded(path), "block string, bucket int, ids binary")
     by_block = ids.groupBy("block").agg(F.collect_list(F.struct("bucket", "ids")).alias("lists"))
-    return blocks.drop("words").join(by_block, "block", "left").mapInArrow(_joined, "doc_id long, n_tokens long, ids binary")
+    return blocks.drop("words").join(by_block, "block", "left")
+
+
+def encode(docs: DataFrame, path: str, per_block: int = BLOCK) -> DataFrame:
+    """(doc_id, n_tokens, ids) for each row of ``docs``: ids as packed little-endian 32-bit numbers.
+
+    Null and empty texts have no ids; repeated rows give repeated results; other columns are ignored.
+    """
+    return _answered(docs, path, per_block).mapInArrow(_joined, "doc_id long, n_tokens long, ids binary")
 
 
 def unpacked(ids: str = "ids"):
@@ -246,6 +266,7 @@ def decode(encoded: DataFrame, path: str) -> DataFrame:
     return encoded.mapInArrow(_decoded(path, False), "doc_id long, n_tokens long, decoded string")
 
 
-def digests(encoded: DataFrame, path: str) -> DataFrame:
-    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of encoded texts, decoded on the way."""
-    return encoded.mapInArrow(_decoded(path, True), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+def digests(docs: DataFrame, path: str, per_block: int = BLOCK) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of each text, encoded and decoded in one pass over the blocks."""
+    decoded = _decoded(path, True)
+    return _answered(docs, path, per_block).mapInArrow(lambda batches: decoded(_joined(batches)), "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

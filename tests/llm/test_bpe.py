@@ -29,11 +29,11 @@ def test_ids_and_decoding_equal_the_library(spark):
     for i, text, _ in data:
         ids = library.encode(text or "", add_special_tokens=False).ids
         want.append((i, len(ids), hashlib.sha256(np.array(ids, "<u4").tobytes()).hexdigest(), hashlib.sha256(library.decode(ids, skip_special_tokens=False).encode()).hexdigest()))
-    assert sorted(map(tuple, bpe.digests(encoded, PATH).collect()), key=str) == sorted(want, key=str)
+    assert sorted(map(tuple, bpe.digests(spark.createDataFrame(data, SCHEMA), PATH, 2000).collect()), key=str) == sorted(want, key=str)
     some = {r.doc_id: r for r in encoded.withColumn("list", bpe.unpacked()).collect()}
     assert some[3].list == library.encode(TEXTS[3], add_special_tokens=False).ids and some[1].list == []
     assert {r.doc_id: r.decoded for r in bpe.decode(encoded, PATH).collect()}[3] == library.decode(some[3].list, skip_special_tokens=False)
 
 
 def test_empty_table(spark):
-    assert bpe.digests(bpe.encode(spark.createDataFrame([], SCHEMA), PATH), PATH).collect() == []
+    assert bpe.digests(spark.createDataFrame([], SCHEMA), PATH).collect() == []
