@@ -4,9 +4,28 @@ from __future__ import annotations
 
 from kdiff.llm import bpe
 from kdiff.llm.common import table
+from kdiff.llm.licenses import LicenseScan
+from kdiff.llm.mixing import Mixture, default_domain
 from kdiff.llm.ngram_join import NgramJoin
 from kdiff.llm.quality import QualityRules
 from kdiff.llm.secrets import SecretScan
+from kdiff.llm.urls import UrlFilter
+
+
+#: Target weights of the registered mixture: (level, name) to a weight beside its siblings.
+MIX_WEIGHTS = {("domain", "books"): 2.0, ("domain", "code"): 0.5, ("lang", "en"): 2.0, ("source", "src0"): 0.5}
+
+
+def op1_license_scan(spark, sf_dir):
+    return LicenseScan().found(table(spark, sf_dir, "documents"))
+
+
+def op5_mixing(spark, sf_dir):
+    return Mixture(table(spark, sf_dir, "documents"), default_domain(), MIX_WEIGHTS).chosen("doc_id", "lang", "source")
+
+
+def op10_url_filter(spark, sf_dir):
+    return UrlFilter(spark).judged(table(spark, sf_dir, "pages"))
 
 
 def op2_secret_scan(spark, sf_dir):
@@ -22,14 +41,16 @@ def op4_ngram_jaccard_join(spark, sf_dir):
 
 
 def op7_bpe(spark, sf_dir):
-    path = bpe.public_path()
-    return bpe.digests(bpe.encode(table(spark, sf_dir, "documents"), path), path)
+    return bpe.digests(table(spark, sf_dir, "documents"), bpe.public_path())
 
 
 QUERIES = {
+    "op1_license_scan": op1_license_scan,
     "op2_secret_scan": op2_secret_scan,
     "op3_quality_rules": op3_quality_rules,
     "op4_ngram_jaccard_join": op4_ngram_jaccard_join,
+    "op5_mixing": op5_mixing,
     "op7_bpe": op7_bpe,
+    "op10_url_filter": op10_url_filter,
 }
 ORACLES: dict[str, str] = {}
