@@ -4,11 +4,13 @@ from __future__ import annotations
 
 from kdiff.llm import bpe
 from kdiff.llm.common import table
+from kdiff.llm.embeddings import GridJoin
 from kdiff.llm.licenses import LicenseScan
 from kdiff.llm.mixing import Mixture, default_domain
 from kdiff.llm.ngram_join import NgramJoin
 from kdiff.llm.quality import QualityRules
 from kdiff.llm.secrets import SecretScan
+from kdiff.llm.substrings import SubstringDedup
 from kdiff.llm.urls import UrlFilter
 
 
@@ -44,6 +46,14 @@ def op7_bpe(spark, sf_dir):
     return bpe.digests(table(spark, sf_dir, "documents"), bpe.public_path())
 
 
+def op8_substring_dedup(spark, sf_dir):
+    return SubstringDedup(table(spark, sf_dir, "documents")).passages()
+
+
+def op9_embedding_grid_join(spark, sf_dir):
+    return GridJoin(table(spark, sf_dir, "embeddings")).classes()
+
+
 QUERIES = {
     "op1_license_scan": op1_license_scan,
     "op2_secret_scan": op2_secret_scan,
@@ -51,6 +61,8 @@ QUERIES = {
     "op4_ngram_jaccard_join": op4_ngram_jaccard_join,
     "op5_mixing": op5_mixing,
     "op7_bpe": op7_bpe,
+    "op8_substring_dedup": op8_substring_dedup,
+    "op9_embedding_grid_join": op9_embedding_grid_join,
     "op10_url_filter": op10_url_filter,
 }
 ORACLES: dict[str, str] = {}
