@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 from kdiff.llm.common import cut, shuffle_width, whole_text
 
 #: Characters of text that make a block; a longer text is a block of its own.
-BLOCK = 8_000_000
+BLOCK = 14_000_000
 #: Words whose ids a task remembers at once.
 REMEMBERED = 500_000
 #: The tokenizer's way to split normalised text, white space spelled out.

@@ -31,8 +31,8 @@ SLOTS_BITS = 20
 SLOTS, BLOCKS = 1 << SLOTS_BITS, 16
 #: Seeds of the token orders after the first.
 ORDERS = (0x51ED270B0A1FC4D7, 0xA24BAED4963EE407)
-#: Candidate ids up to which their set is broadcast to the scan of the texts (32 MB).
-BROADCAST_IDS = 4_000_000
+#: Candidate ids up to which their set is broadcast to the scan of the texts (some 32 MB).
+BROADCAST_IDS = 2_000_000
 
 
 def _slot(h: np.ndarray) -> np.ndarray:
@@ -200,12 +200,14 @@ class NgramJoin:
     def classes(self) -> DataFrame:
         """(doc_id, n_shingles, component_id) for each row of the input."""
         members = cut(self.members())
-        reps = members.where("doc_id = rep").select("doc_id", "n").distinct()
-        posted = self.signed.join(reps.select("doc_id"), "doc_id", "left_semi").select("doc_id", "n", F.posexplode("p0").alias("pos", "tok")).distinct()
+        reps = cut(members.where("doc_id = rep").select("doc_id").distinct())
+        place = F.shiftleft(F.col("n"), 32).bitwiseOR(F.col("pos"))  # one number a posting besides its token and document
+        posted = self._only(self.signed, reps).select("doc_id", "n", F.posexplode("p0").alias("pos", "tok")).select("tok", "doc_id", place.alias("place"))
+        lists = posted.groupBy("tok").agg(F.count("*").alias("size")).where("size > 1").select("tok")
+        posted = cut(posted.join(lists, "tok").select("tok", "doc_id", F.shiftright("place", 32).alias("n"), F.col("place").bitwiseAND(F.lit(0xFFFFFFFF)).alias("pos")))
         # the pivot has the fewest rarer tokens, so it is the most central member
-        lists = posted.groupBy("tok").agg(F.count("*").alias("size"), F.min(F.struct("pos", "doc_id", "n")).alias("p")).where("size > 1")
-        lists = lists.select("tok", F.col("p.doc_id").alias("pivot"), F.col("p.n").alias("pivot_n"), F.col("p.pos").alias("pivot_pos"))
-        posted = cut(posted.join(lists, "tok"))
+        first = posted.groupBy("tok").agg(F.min(F.struct("pos", "doc_id", "n")).alias("p"))
+        posted = posted.join(first.select("tok", F.col("p.doc_id").alias("pivot"), F.col("p.n").alias("pivot_n"), F.col("p.pos").alias("pivot_pos")), "tok")
         star = posted.where((F.col("pivot") != F.col("doc_id")) & self._reach("n", "pos", "pivot_n") & self._reach("pivot_n", "pivot_pos", "n")).select(F.least("pivot", "doc_id").alias("a"), F.greatest("pivot", "doc_id").alias("b")).distinct()
         links = cut(self.verify(star))
         found = cut(components(links))
@@ -221,3 +223,18 @@ class NgramJoin:
         ids = components(links.union(more))
         classed = members.join(ids, members.rep == ids.id, "left").select("doc_id", F.coalesce("component_id", "rep").alias("component_id")).groupBy("doc_id").agg(F.min("component_id").alias("component_id"))
         return self.signed.select("doc_id", F.col("n").alias("n_shingles")).join(classed, "doc_id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+
+    def representatives(self) -> DataFrame:
+        """Ids of the documents that stay: the least of each component, and those linked with nothing."""
+        return self.classes().where("doc_id = component_id").select("doc_id").distinct()
+
+    def only(self, docs: DataFrame, ids: DataFrame) -> DataFrame:
+        """One row of ``docs`` for each of ``ids``, and those without a doc_id."""
+        named, without = docs.where("doc_id is not null"), docs.where("doc_id is null")
+        kept = self._only(named, cut(ids)).select(*docs.columns)
+        twice = cut(named.groupBy("doc_id").count().where("count > 1").select("doc_id"))
+        if twice.isEmpty():
+            return kept.union(without)
+        first = self._only(kept, twice).select(*docs.columns).dropDuplicates(["doc_id"])
+        side = F.broadcast(twice) if twice.count() <= BROADCAST_IDS else twice
+        return kept.join(side, "doc_id", "left_anti").select(*docs.columns).union(first).union(without)

@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-from kdiff.llm import bpe
+import corpus_pipeline
+from kdiff.llm import bpe, chat
 from kdiff.llm.common import table
 from kdiff.llm.embeddings import GridJoin
 from kdiff.llm.licenses import LicenseScan
@@ -42,6 +43,11 @@ def op4_ngram_jaccard_join(spark, sf_dir):
     return NgramJoin(table(spark, sf_dir, "documents"), n=3, num=90, den=100).classes()
 
 
+def op6_chat_format(spark, sf_dir):
+    turns = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    return chat.digests(chat.format_windows(turns.unionByName(chat.control_conversation(spark))))
+
+
 def op7_bpe(spark, sf_dir):
     return bpe.digests(table(spark, sf_dir, "documents"), bpe.public_path())
 
@@ -60,9 +66,11 @@ QUERIES = {
     "op3_quality_rules": op3_quality_rules,
     "op4_ngram_jaccard_join": op4_ngram_jaccard_join,
     "op5_mixing": op5_mixing,
+    "op6_chat_format": op6_chat_format,
     "op7_bpe": op7_bpe,
     "op8_substring_dedup": op8_substring_dedup,
     "op9_embedding_grid_join": op9_embedding_grid_join,
     "op10_url_filter": op10_url_filter,
+    "pipeline": corpus_pipeline.run,
 }
 ORACLES: dict[str, str] = {}
