@@ -27,7 +27,7 @@ from kdiff.llm.common import cut, whole_text
 from kdiff.llm.components import components
 
 #: Counters of token frequencies; fixed, so the broadcast table has this many bytes.
-SLOTS_BITS = 20
+SLOTS_BITS = 22
 SLOTS, BLOCKS = 1 << SLOTS_BITS, 16
 #: Seeds of the token orders after the first.
 ORDERS = (0x51ED270B0A1FC4D7, 0xA24BAED4963EE407)
@@ -72,14 +72,14 @@ def _add(batches):
 
 
 def token_levels(docs: DataFrame, n: int) -> bytes:
-    """log2 of each counter over all documents, one byte a counter."""
+    """Four times log2 of each counter over all documents, one byte a counter."""
     parts = docs.select("text").mapInArrow(_count(n), "block int, counts binary")
     for width in (256, 1):  # tasks first meet in some hundreds of groups, then in one for each block
         parts = parts.repartition(width * BLOCKS if width == 1 else width, *(["block"] if width == 1 else [])).mapInArrow(_add, "block int, counts binary")
     total = np.zeros((BLOCKS, SLOTS // BLOCKS), np.int64)
     for row in parts.collect():  # BLOCKS rows for each of at most BLOCKS tasks, whatever the input
         total[row.block] += np.frombuffer(zlib.decompress(row.counts), np.int64)
-    return np.log2(total.ravel() + 1).astype(np.uint8).tobytes()
+    return (4 * np.log2(total.ravel() + 1)).astype(np.uint8).tobytes()
 
 
 def _signed(levels, n: int, num: int, den: int):
@@ -189,11 +189,11 @@ class NgramJoin:
     def verify(self, pairs: DataFrame) -> DataFrame:
         """Those of ``pairs(a, b)`` that reach the threshold on their whole sets."""
         pairs = cut(pairs)
-        own = self._only(self.signed.where("n > 0"), self._ids(pairs)).select(F.col("doc_id").alias("b"), "p1", "p2").dropDuplicates(["b"])
+        own = self._only(self.signed.where("n > 0"), self._ids(pairs)).select(F.col("doc_id").alias("b"), "p1", "p2")
         other = own.select(F.col("b").alias("a"), F.col("p1").alias("q1"), F.col("p2").alias("q2"))
         joined = pairs.join(own, "b").join(other, "a")
         pairs = cut(joined.where(F.arrays_overlap("p1", "q1") & F.arrays_overlap("p2", "q2")).select("a", "b"))
-        sets = self._only(self.docs, self._ids(pairs)).mapInArrow(_packed(self.n), "id long, tokens binary").dropDuplicates(["id"])
+        sets = self._only(self.docs, self._ids(pairs)).mapInArrow(_packed(self.n), "id long, tokens binary")
         whole = pairs.join(sets.select(F.col("id").alias("b"), F.col("tokens").alias("y")), "b").join(sets.select(F.col("id").alias("a"), F.col("tokens").alias("x")), "a")
         return whole.select("a", "b", "x", "y").mapInArrow(_verified(self.num, self.den), "a long, b long")
 
