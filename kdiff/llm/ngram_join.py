@@ -50,12 +50,12 @@ def _count(n: int):
     def run(batches):
         import pyarrow as pa
 
-        total = np.zeros(SLOTS, np.int64)
+        total = np.zeros(SLOTS, np.int32)
         for batch in batches:
             for *_, values in _sets(batch.column("text"), n):
-                total += np.bincount(_slot(values), minlength=SLOTS)
+                np.add.at(total, _slot(values), 1)
         parts = total.reshape(BLOCKS, -1)
-        yield pa.RecordBatch.from_pydict({"block": pa.array(range(BLOCKS), pa.int32()), "counts": pa.array([zlib.compress(p.tobytes(), 1) for p in parts], pa.binary())})
+        yield pa.RecordBatch.from_pydict({"block": pa.array(range(BLOCKS), pa.int32()), "counts": pa.array([zlib.compress(p.astype(np.int64).tobytes(), 1) for p in parts], pa.binary())})
 
     return run
 

@@ -16,7 +16,7 @@ U = np.uint64
 BASE, MIX_A, MIX_B, STEP = U(0x9E3779B97F4A7C15), U(0xBF58476D1CE4E5B9), U(0x94D049BB133111EB), U(0xD6E8FEB86659FD93)
 INVERSE = U(pow(int(BASE), -1, 1 << 64))
 #: Bytes handled at once; a longer text makes a slice of its own.
-SLICE = 2_000_000
+SLICE = 500_000
 
 _SPACE = np.zeros(256, bool)
 _SPACE[[0x20, *range(0x09, 0x0E)]] = True
