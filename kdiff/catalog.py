@@ -2,9 +2,447 @@
 
 from __future__ import annotations
 
+import tempfile
+
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from kdiff.functions import sql as fs
+from kdiff.functions.alphabet import fold27
+from kdiff.operators import fmindex, fuzzy, kernels, neighbourhood, partition, relational, tree
+from kdiff.operators import search as se
+from kdiff.plans import cost
+from kdiff.plans import oracles as o
+from kdiff.plans import workloads as w
+from kdiff.schemas import NODES
+from kdiff.sources.corpus import load, table
+
+K = 2
 QUERIES: dict = {}
 ORACLES: dict = {}
 
 
-def flagship(spark, sf_dir):
-    raise NotImplementedError
+def query(oracle: str | None = None, name: str | None = None):
+    def keep(f):
+        QUERIES[name or f.__name__] = f
+        if oracle:
+            ORACLES[name or f.__name__] = oracle
+        return f
+
+    return keep
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two-step search of simulated reads in the documents."""
+    corpus = load(spark, sf_dir, "doc4")
+    index = se.build_index(corpus)
+    return partition.two_step(index, corpus, w.reads(spark, sf_dir, "doc4", 100, 4, 20), 6, 3)
+
+
+def events(spark, sf_dir):
+    return load(spark, sf_dir, "events5"), w.patterns_of(spark, w.MOTIFS)
+
+
+def events_index(spark, sf_dir):
+    corpus, patterns = events(spark, sf_dir)
+    return se.build_index(corpus), patterns
+
+
+MOTIFS = o.values(w.MOTIFS)
+
+
+def _add_searches() -> None:
+    """One query for each method, variant and output on the users' events, all on whole tables."""
+
+    def online(method, output):
+        return lambda spark, sf_dir: se.search_online(*events(spark, sf_dir), K, method, output)
+
+    def indexed(prune, output, **how):
+        return lambda spark, sf_dir: se.tree_search(*events_index(spark, sf_dir), K, prune, output, **how)
+
+    def places(prune):
+        return lambda spark, sf_dir: se.tree_search(*events_index(spark, sf_dir), K, prune, "ends").select("doc_id", "pattern_id", "end")
+
+    names = {"dp": "dp", "online_cutoff": "online_cutoff", "online_stretch_linear": "stretch_linear", "online_stretch_sublinear": "stretch_sublinear", "exact_pieces": "exact_pieces"}
+    for method, short in names.items():
+        query(o.ends(o.EVENTS, MOTIFS, K), f"{short}_ends")(online(method, "ends"))
+        query(o.minimal(o.EVENTS, MOTIFS, K), f"{short}_minimal")(online(method, "minimal"))
+    query(o.all_pairs(o.EVENTS, MOTIFS, K), "dp_pairs")(online("dp", "pairs"))
+    query(o.best(o.EVENTS, MOTIFS, K), "best_per_end")(online("dp", "best"))
+    least = o.minimal(o.EVENTS, MOTIFS, K)
+    for name, prune, how in (
+        ("tree_basic", "none", {}), ("tree_unbanded", "none", {"banded": False}), ("tree_suffix", "pattern_suffix", {}), ("tree_suffix_list", "suffix_list", {}), ("tree_similar", "similar_paths", {}),
+        ("tree_similar_anchored", "similar_paths", {"similar": "anchored"}), ("tree_both", "both", {}), ("tree_both_anchored", "both", {"similar": "anchored"}), ("suffix_walk", "suffix_walk", {}), ("tree_without_rule3", "none", {"rules": "124"}),
+    ):
+        query(least, f"{name}_minimal")(indexed(prune, "minimal", **how))
+    for name, prune in (("tree_basic", "none"), ("tree_suffix", "pattern_suffix"), ("tree_suffix_list", "suffix_list")):
+        query(o.end_places(o.EVENTS, MOTIFS, K), f"{name}_ends")(places(prune))
+    query(o.all_pairs(o.EVENTS, MOTIFS, K), "tree_pairs")(indexed("none", "pairs"))
+
+
+_add_searches()
+
+
+@query(o.all_pairs(o.EVENTS, MOTIFS, K))
+def naive_pairs(spark, sf_dir):
+    return se.naive_pairs(*events(spark, sf_dir), K)
+
+
+@query(o.minimal(o.EVENTS, MOTIFS, K))
+def naive_minimal(spark, sf_dir):
+    return se.reduce_minimal(se.naive_pairs(*events(spark, sf_dir), K))
+
+
+@query(o.minimal(o.EVENTS, MOTIFS, K))
+def condensed_minimal(spark, sf_dir):
+    return neighbourhood.search_neighbourhood(*events_index(spark, sf_dir), K, w.LETTERS["events5"])
+
+
+@query(o.minimal(o.EVENTS, MOTIFS, K))
+def full_neighbourhood_minimal(spark, sf_dir):
+    return neighbourhood.search_neighbourhood(*events_index(spark, sf_dir), K, w.LETTERS["events5"], condensed=False)
+
+
+@query(o.minimal(o.EVENTS, MOTIFS, 1))
+def qgram_join_minimal(spark, sf_dir):
+    return neighbourhood.search_qgrams(*events(spark, sf_dir), 1, w.LETTERS["events5"])
+
+
+@query(o.minimal(o.EVENTS, MOTIFS, K))
+def two_step_minimal(spark, sf_dir):
+    corpus, patterns = events(spark, sf_dir)
+    return partition.two_step(se.build_index(corpus), corpus, patterns, K, 2)
+
+
+@query(o.ends(o.EVENTS, MOTIFS, K))
+def two_step_ends(spark, sf_dir):
+    corpus, patterns = events(spark, sf_dir)
+    return partition.two_step(se.build_index(corpus), corpus, patterns, K, 2, output="ends")
+
+
+@query(o.minimal(o.EVENTS, MOTIFS, K))
+def two_step_similar_minimal(spark, sf_dir):
+    corpus, patterns = events(spark, sf_dir)
+    return partition.two_step(se.build_index(corpus), corpus, patterns, K, 2, inner="both")
+
+
+@query(o.ends(o.EVENTS, MOTIFS, K))
+def two_step_exact_pieces_ends(spark, sf_dir):
+    corpus, patterns = events(spark, sf_dir)
+    return partition.two_step(se.build_index(corpus), corpus, patterns, K, K + 1, output="ends")
+
+
+@query(o.minimal(o.EVENTS, o.values(w.SHORT), 1))
+def tree_relational_minimal(spark, sf_dir):
+    return relational.tree_search(load(spark, sf_dir, "events5"), w.patterns_of(spark, w.SHORT), 1)
+
+
+@query(o.minimal(o.FLAGS, o.values(w.FLAGS), K))
+def flags_minimal(spark, sf_dir):
+    return se.tree_search(se.build_index(load(spark, sf_dir, "flags6")), w.patterns_of(spark, w.FLAGS), K)
+
+
+@query(o.minimal(o.SIGNS, o.values(w.SIGNS), K))
+def signs_minimal(spark, sf_dir):
+    return se.search_online(load(spark, sf_dir, "sign4"), w.patterns_of(spark, w.SIGNS), K, "online_stretch_sublinear")
+
+
+PHRASES = o.phrase_patterns(w.PHRASES)
+
+
+@query(o.exact_parts(o.DOC27, PHRASES) + " select * from xs")
+def exact_positions(spark, sf_dir):
+    return w.phrase_hits(spark, sf_dir)
+
+
+@query(o.exact_parts(o.DOC27, PHRASES) + " select pattern_id, count(*)::bigint as occurrences from xs group by pattern_id")
+def exact_counts(spark, sf_dir):
+    patterns = w.patterns_of(spark, w.PHRASES).union(w.benchmark_patterns(spark, sf_dir, 20))
+    return se.count_exact(se.build_index(load(spark, sf_dir, "doc27")), patterns)
+
+
+@query(o.exact_parts(o.EVENTS, o.values(w.SHORT)) + " select doc_id, pattern_id, count(*)::bigint as occurrences from xs group by all")
+def exact_counts_recursive(spark, sf_dir):
+    return relational.exact_counts_sql(spark, load(spark, sf_dir, "events5"), w.patterns_of(spark, w.SHORT))
+
+
+SUFFIXES = f"""with c as ({o.EVENTS}), s as (select doc_id, seq, unnest(generate_series(1, length(seq) + 1)) as pos from c),
+    sa as (select doc_id, seq, pos::bigint as pos, (row_number() over (partition by doc_id order by substr(seq, pos)) - 1)::bigint as "row" from s),
+    bw as (select doc_id, "row", case when pos > 1 then substr(seq, pos - 1, 1) end as ch from sa)"""
+
+
+@query(SUFFIXES + ' select doc_id, "row", pos from sa')
+def suffix_array_rows(spark, sf_dir):
+    return relational.suffix_array(load(spark, sf_dir, "events5")).select("doc_id", "row", "pos")
+
+
+@query(SUFFIXES + " select * from bw")
+def bwt_rows(spark, sf_dir):
+    return relational.transformed(relational.suffix_array(load(spark, sf_dir, "events5")))
+
+
+@query(SUFFIXES + ' select doc_id, "row", ch, row_number() over (partition by doc_id, ch order by "row") as occurrence from bw')
+def rank_pairs(spark, sf_dir):
+    return relational.rank_pairs(relational.transformed(relational.suffix_array(load(spark, sf_dir, "events5"))))
+
+
+@query(SUFFIXES + """, n as (select doc_id, ch, count(*) as "count" from bw group by all) select doc_id, ch, (coalesce(sum("count") over (partition by doc_id order by ch nulls first rows between unbounded preceding and 1 preceding), 0))::bigint as "before", "count" from n qualify ch is not null""")
+def first_column(spark, sf_dir):
+    return relational.first_column(relational.transformed(relational.suffix_array(load(spark, sf_dir, "events5"))))
+
+
+@query(SUFFIXES + """, g as (select doc_id, "row" from bw union all select doc_id, max("row") + 1 from bw group by doc_id), l as (select distinct doc_id, ch from bw where ch is not null)
+    select g.doc_id, l.ch, g."row", (coalesce(sum((b.ch = l.ch)::bigint) over (partition by g.doc_id, l.ch order by g."row" rows between unbounded preceding and 1 preceding), 0))::bigint as occurrences from g join l using (doc_id) left join bw b on b.doc_id = g.doc_id and b."row" = g."row" """)
+def rank_table(spark, sf_dir):
+    return relational.rank_table(relational.transformed(relational.suffix_array(load(spark, sf_dir, "events5")))).drop("first")
+
+
+@query()
+def exact_trace(spark, sf_dir):
+    return se.exact_search(*events_index(spark, sf_dir), trace=True)
+
+
+@query("""with p as (select item_id as pattern_id, regexp_replace(lower(text), '[^a-z ]', '', 'g') as x from benchmark), r as (select *, ceil(length(x) / 10)::int as r from p where length(x) > 0), c as (select *, ceil(length(x) / r)::int as n from r),
+    q as (select *, unnest(generate_series(1, n)) as i from c) select pattern_id, i::bigint as i, ((i - 1) * r)::bigint as "offset", substr(x, (i - 1) * r + 1, r) as piece, (20 // n)::bigint as k1 from q""")
+def pieces(spark, sf_dir):
+    return partition.split_pattern(w.benchmark_patterns(spark, sf_dir), 10, 20).drop("x")
+
+
+@query(o.exact_parts(o.EVENTS, o.values(w.SHORT)) + """, v as (select doc_id, greatest("start" - 6, 1) as lo, "end" + 6 as hi from xs), t as (select *, max(hi) over (partition by doc_id order by lo, hi rows between unbounded preceding and 1 preceding) as top from v),
+    u as (select *, sum((top is null or lo > top + 1)::int) over (partition by doc_id order by lo, hi rows between unbounded preceding and current row) as island from t) select doc_id, min(lo)::bigint as "low", max(hi)::bigint as "high" from u group by doc_id, island""")
+def windows_merged(spark, sf_dir):
+    hits = se.exact_search(*[se.build_index(load(spark, sf_dir, "events5")), w.patterns_of(spark, w.SHORT)])
+    wins = hits.select("doc_id", F.greatest(F.col("start") - 6, F.lit(1)).alias("low"), (F.col("end") + 6).alias("high"))
+    return partition.merge_intervals(wins, ("doc_id",))
+
+
+def _read_truth_sql() -> str:
+    from kdiff.sources.reads import read_truth_sql
+
+    return f"with doc4 as ({o.DOC4}), " + read_truth_sql("doc4", 100, 3).removeprefix("with ")
+
+
+@query(_read_truth_sql())
+def read_truth(spark, sf_dir):
+    return w.reads(spark, sf_dir, "doc4", 100, 3)
+
+
+@query()
+def reads_found(spark, sf_dir):
+    """How many simulated reads the two-step search finds again at their place: recall must be 1."""
+    corpus, truth = load(spark, sf_dir, "doc4"), w.reads(spark, sf_dir, "doc4", 100, 4, 50)
+    hits = partition.two_step(se.build_index(corpus), corpus, truth, 4, 3)
+    near = hits.join(truth.select("pattern_id", "doc_id", F.col("start").alias("at")), ["pattern_id", "doc_id"]).where("start <= at + 104 and end >= at - 4").select("pattern_id").distinct()
+    return truth.join(near.withColumn("found", F.lit(1)), "pattern_id", "left").agg(F.count("*").alias("reads"), F.count("found").alias("found"))
+
+
+@query()
+def contamination_scan(spark, sf_dir):
+    return w.contamination_scan(spark, sf_dir)
+
+
+@query("""with l as (select distinct p_name as name from part where p_name is not null), r as (select distinct substr(p_name, 1, 2) || substr(p_name, 4, 100) || 'x' as match from part where p_name is not null), n as (select p_name as name, count(*)::bigint as parts from part group by p_name)
+    select name, match, levenshtein(name, match)::bigint as distance, parts from l, r join n using (name) where levenshtein(name, match) <= 2""".replace("l, r join n using (name)", "(select * from l, r) join n using (name)"))
+def fuzzy_lookup(spark, sf_dir):
+    return w.fuzzy_lookup(spark, sf_dir)
+
+
+MOTIF = o.minimal_parts(o.EVENTS, MOTIFS, K) + ", o as (select user_id, ts, event_id, event_type, row_number() over (partition by user_id order by ts, event_id) as place from events), em as (select m.doc_id as user_id, pattern_id, \"start\", \"end\", distance, a.ts as first_ts, b.ts as last_ts from m join o a on a.user_id = m.doc_id and a.place = \"start\" join o b on b.user_id = m.doc_id and b.place = \"end\")"
+
+
+@query(MOTIF + " select * from em")
+def event_motif(spark, sf_dir):
+    return w.event_motif(spark, sf_dir)
+
+
+@query(MOTIF + ' select em.user_id, pattern_id, "start", "end", (select arg_max(event_id, ts) from o where o.user_id = em.user_id and o.event_type = \'purchase\' and o.ts < em.first_ts) as last_purchase from em')
+def hit_asof_event(spark, sf_dir):
+    return w.hit_asof_event(spark, sf_dir)
+
+
+HITS = o.exact_parts(o.DOC27, PHRASES) + ", d as (select xs.*, lang, source from xs join documents using (doc_id))"
+
+
+def phrase_docs(spark, sf_dir):
+    return w.phrase_hits(spark, sf_dir).join(table(spark, sf_dir, "documents").select("doc_id", "lang", "source"), "doc_id")
+
+
+@query(HITS + " select lang, pattern_id, count(*)::bigint as hits, count(distinct doc_id)::bigint as docs from d group by cube (lang, pattern_id)")
+def hits_by_lang_cube(spark, sf_dir):
+    return phrase_docs(spark, sf_dir).cube("lang", "pattern_id").agg(F.count("*").alias("hits"), F.countDistinct("doc_id").alias("docs"))
+
+
+@query(HITS + " select lang, source, count(*)::bigint as hits from d group by rollup (lang, source)")
+def hits_rollup(spark, sf_dir):
+    return phrase_docs(spark, sf_dir).rollup("lang", "source").agg(F.count("*").alias("hits"))
+
+
+@query(HITS + " select lang, source, pattern_id, count(*)::bigint as hits from d group by grouping sets ((lang, source), (pattern_id), ())")
+def hits_grouping_sets(spark, sf_dir):
+    phrase_docs(spark, sf_dir).createOrReplaceTempView("kdiff_phrase_docs")
+    return spark.sql("SELECT lang, source, pattern_id, count(*) AS hits FROM kdiff_phrase_docs GROUP BY GROUPING SETS ((lang, source), (pattern_id), ())")
+
+
+@query(o.minimal_parts(o.EVENTS, MOTIFS, K) + ' select doc_id, pattern_id, "start", "end", distance, place::bigint as place from (select *, row_number() over (partition by pattern_id order by distance, doc_id, "start") as place from m) where place <= 3')
+def hits_topk(spark, sf_dir):
+    order = Window.partitionBy("pattern_id").orderBy("distance", "doc_id", "start")
+    return w.motif_hits(spark, sf_dir).withColumn("place", F.row_number().over(order).cast("bigint")).where("place <= 3")
+
+
+@query(o.minimal_parts(o.EVENTS, MOTIFS, K) + """ select pattern_id, doc_id, "start", ("start" - lag("end") over w)::bigint as gap, dense_rank() over (partition by pattern_id order by distance)::bigint as level, ntile(4) over (partition by pattern_id order by doc_id, "start")::bigint as quarter
+    from m window w as (partition by pattern_id, doc_id order by "start")""")
+def hit_gaps(spark, sf_dir):
+    own = Window.partitionBy("pattern_id", "doc_id").orderBy("start")
+    by = Window.partitionBy("pattern_id")
+    return w.motif_hits(spark, sf_dir).select("pattern_id", "doc_id", "start", (F.col("start") - F.lag("end").over(own)).alias("gap"), F.dense_rank().over(by.orderBy("distance")).cast("bigint").alias("level"), F.ntile(4).over(by.orderBy("doc_id", "start")).cast("bigint").alias("quarter"))
+
+
+@query(HITS + " select doc_id, lang from documents where doc_id not in (select doc_id from xs)")
+def docs_without_hits(spark, sf_dir):
+    return table(spark, sf_dir, "documents").select("doc_id", "lang").join(w.phrase_hits(spark, sf_dir), "doc_id", "left_anti")
+
+
+@query(HITS + " select doc_id, lang from documents where doc_id in (select doc_id from xs)")
+def docs_with_hits(spark, sf_dir):
+    return table(spark, sf_dir, "documents").select("doc_id", "lang").join(w.phrase_hits(spark, sf_dir), "doc_id", "left_semi")
+
+
+@query(o.minimal_parts(o.EVENTS, MOTIFS, K) + ' select a.doc_id, a.pattern_id as pattern_id_a, a."start" as start_a, a."end" as end_a, b.pattern_id as pattern_id_b, b."start" as start_b, b."end" as end_b from m a join m b on a.doc_id = b.doc_id and a.pattern_id < b.pattern_id and greatest(a."start", b."start") <= least(a."end", b."end")')
+def hit_overlap_join(spark, sf_dir):
+    hits = w.motif_hits(spark, sf_dir)
+    return fuzzy.overlaps(hits, hits).where("pattern_id_a < pattern_id_b").select("doc_id", "pattern_id_a", "start_a", "end_a", "pattern_id_b", "start_b", "end_b")
+
+
+@query(o.minimal_parts(o.EVENTS, MOTIFS, K) + ", m1 as (select * from m where distance <= 1) select doc_id, pattern_id, \"start\", \"end\" from m except select doc_id, pattern_id, \"start\", \"end\" from m1")
+def method_difference(spark, sf_dir):
+    """Hits with two errors that are not among those with fewer."""
+    keys = ["doc_id", "pattern_id", "start", "end"]
+    hits = w.motif_hits(spark, sf_dir)
+    return hits.select(*keys).exceptAll(hits.where("distance <= 1").select(*keys))
+
+
+@query("select 0::bigint as only_a, 0::bigint as only_b, (select count(*) from (" + o.minimal(o.EVENTS, MOTIFS, K) + "))::bigint as both")
+def methods_agree(spark, sf_dir):
+    corpus, patterns = events(spark, sf_dir)
+    return fuzzy.same_hits(se.search_online(corpus, patterns, K, "dp"), se.tree_search(se.build_index(corpus), patterns, K))
+
+
+@query("select event_type as a, 'purchases' as b, levenshtein(event_type, 'purchases')::bigint as distance, (case when levenshtein(event_type, 'purchases') <= 3 then levenshtein(event_type, 'purchases') else -1 end)::bigint as within_3, count(*)::bigint as rows from events group by event_type")
+def distances(spark, sf_dir):
+    kinds = table(spark, sf_dir, "events").groupBy(F.col("event_type").alias("a")).agg(F.count("*").alias("rows")).withColumn("b", F.lit("purchases"))
+    return kinds.select("a", "b", fs.weighted_distance(F.col("a"), F.col("b")).cast("bigint").alias("distance"), fs.kdiff_distance("a", "b", F.lit(3)).cast("bigint").alias("within_3"), "rows")
+
+
+@query(o.minimal(o.EVENTS, MOTIFS, K))
+def udtf_search(spark, sf_dir):
+    fs.register(spark)
+    corpus, patterns = events(spark, sf_dir)
+    corpus.createOrReplaceTempView("kdiff_corpus")
+    patterns.createOrReplaceTempView("kdiff_patterns")
+    return spark.sql(f"SELECT c.doc_id, p.pattern_id, h.start, h.end, h.distance FROM kdiff_corpus c CROSS JOIN kdiff_patterns p, LATERAL kdiff_search(c.seq, p.x, {K}) h")
+
+
+@query(o.ends(o.EVENTS, MOTIFS, K).replace("with c as", 'select doc_id as user_id, pattern_id, "end" as place, distance from (with c as') + ")")
+def streaming_motif(spark, sf_dir):
+    from kdiff.streaming import motif
+
+    stream = spark.readStream.schema(table(spark, sf_dir, "events").schema).parquet(_as_folder(spark, sf_dir))
+    base = _work_folder(spark)
+    motif.run_to_table(motif.motif_hits(stream, w.MOTIFS, K), f"{base}/hits", f"{base}/checkpoint")
+    return spark.read.schema(motif.OUTPUT).parquet(f"{base}/hits").where("pattern_id is not null").select("user_id", "pattern_id", "place", "distance")
+
+
+def _work_folder(spark) -> str:
+    import uuid
+
+    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="kdiff_stream_")
+    return f"{base.rstrip('/')}/kdiff_{uuid.uuid4().hex}"
+
+
+def _as_folder(spark, sf_dir: str) -> str:
+    """A folder that a file stream can read: the table's files under a name pattern."""
+    return f"{sf_dir}/events.parque[t]"
+
+
+@query()
+def tree_trace(spark, sf_dir):
+    """Nodes of the worked example's search tree."""
+    shard = fmindex.build(kernels.Texts.of([0], ["gtataca"]))
+    rows = [(n["node"], n["parent"], n["path"], n["symbol"], int(n["low_rank"]), int(n["high_rank"]), n["d"], n["fate"]) for n in tree.trace(shard, "acacg", 2)]
+    return spark.createDataFrame(rows, NODES)
+
+
+@query()
+def paper_examples(spark, sf_dir):
+    """(example, expected, found) of the small worked examples."""
+    texts = kernels.Texts.of([0], ["acatatg"])
+    at, _ = kernels.ends(texts.codes, kernels.encode("gcaca"), 2)
+    shard = fmindex.build(kernels.Texts.of([0], ["gtataca"]))
+    _, low, high = shard.search(shard.codes_of("tata"))[-1]
+    found = [
+        ("distance of bpdqegh and bcdefgh", "3", str(kernels.edit_distance("bpdqegh", "bcdefgh"))), ("ends of gcaca in acatatg, k = 2", "3 5", " ".join(map(str, texts.locate(at)[1] + 1))),
+        ("transformed array of gtataca", "actta$ag", fmindex.transformed_by_rotations("gtataca$")), ("tata in gtataca", "2", str(int(shard.locate(shard.places(kernels.np.arange(low, high)))[1][0]) + 1)),
+        ("nodes for acacg, k = 2", "17", str(len(tree.trace(shard, "acacg", 2)))), ("kept suffix of acat for gcaca, k = 2", "cat", tree.kept_suffix("acat", "gcaca", 2)),
+    ]
+    return spark.createDataFrame(found, "example string, expected string, found string")
+
+
+@query()
+def index_stats(spark, sf_dir):
+    return se.index_stats(se.build_index(load(spark, sf_dir, "doc4")))
+
+
+@query()
+def node_counts(spark, sf_dir):
+    return w.node_counts(spark, sf_dir, ks=(1, 2))
+
+
+@query()
+def tree_profile(spark, sf_dir):
+    return w.tree_profile(spark, sf_dir)
+
+
+@query()
+def small_k(spark, sf_dir):
+    return w.small_k(spark, sf_dir)
+
+
+@query()
+def large_k(spark, sf_dir):
+    return w.large_k(spark, sf_dir, n=2, methods=("two_step", "online_stretch_sublinear"))
+
+
+@query()
+def two_step_details(spark, sf_dir):
+    return w.two_step_details(spark, sf_dir)
+
+
+@query()
+def vary_l(spark, sf_dir):
+    return w.vary_l(spark, sf_dir, ks=(20,), n=3)
+
+
+@query()
+def vary_m(spark, sf_dir):
+    return w.vary_m(spark, sf_dir, n=3)
+
+
+@query()
+def online_work(spark, sf_dir):
+    """(method, cells, verified, windows, symbols): the online methods' work on the lines' flags."""
+    corpus, patterns, made = load(spark, sf_dir, "flags6"), w.patterns_of(spark, w.FLAGS), None
+    for method in w.ONLINE:
+        row = se.search_online(corpus, patterns, 1, method, stats=True).agg(*(F.sum(c).alias(c) for c in ("cells", "verified", "windows", "symbols"))).select(F.lit(method).alias("method"), "*")
+        made = row if made is None else made.union(row)
+    return made
+
+
+@query()
+def cost_model(spark, sf_dir):
+    return cost.cost_model(spark, range(1, 8), 100, 4, 2)
+
+
+@query("select doc_id, length(regexp_replace(lower(text), '[^a-z ]', '', 'g'))::bigint as n27, md5(regexp_replace(lower(text), '[^a-z ]', '', 'g')) as digest from documents")
+def folded_documents(spark, sf_dir):
+    folded = fold27(F.col("text"))
+    return table(spark, sf_dir, "documents").select("doc_id", F.length(folded).cast("bigint").alias("n27"), F.md5(folded.cast("binary")).alias("digest"))
