@@ -24,21 +24,30 @@ def suffix_array(codes: np.ndarray) -> np.ndarray:
         shifted[: n - step] = packed[step:]
         packed = packed * width**step + shifted
         step *= 2
-    order = np.argsort(packed, kind="stable")
+    order = np.argsort(packed)
     key = packed[order]
-    while True:
-        new = np.ones(n, np.int64)
+    new = np.ones(n, bool)
+    new[1:] = key[1:] != key[:-1]
+    rank = np.empty(n, np.int64)
+    head = np.flatnonzero(new)  # a group's rank is the place of its first entry
+    rank[order] = np.repeat(head, np.diff(np.append(head, n)))
+    open_ = np.flatnonzero(~(new & np.append(new[1:], True)))  # places in groups of more than one
+    while len(open_) and step < n:
+        own = order[open_]
+        second = np.full(len(own), -1, np.int64)
+        inside = own + step < n
+        second[inside] = rank[own[inside] + step]
+        key = rank[own] * (n + 1) + second + 1
+        turn = np.argsort(key)
+        own, key = own[turn], key[turn]
+        order[open_] = own
+        new = np.ones(len(own), bool)
         new[1:] = key[1:] != key[:-1]
-        rank = np.empty(n, np.int64)
-        rank[order] = np.cumsum(new) - 1
-        if new.all() or step >= n:
-            return order
-        second = np.full(n, -1, np.int64)
-        second[: n - step] = rank[step:]
-        packed = rank * (n + 1) + second + 1
-        order = np.argsort(packed, kind="stable")
-        key = packed[order]
+        head = np.flatnonzero(new)
+        rank[own] = np.repeat(open_[head], np.diff(np.append(head, len(own))))
+        open_ = open_[~(new & np.append(new[1:], True))]
         step *= 2
+    return order
 
 
 def transformed(codes: np.ndarray, order: np.ndarray) -> np.ndarray:

@@ -127,6 +127,12 @@ def _union(frames: list[DataFrame]) -> DataFrame:
     return out
 
 
+def spread(df: DataFrame) -> DataFrame:
+    """``df`` in a task for each core at least; input of many files is left as it is, without a shuffle."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return df.repartition(cores) if not df.isStreaming and df.rdd.getNumPartitions() < cores else df
+
+
 def search_online(corpus: DataFrame, patterns: DataFrame, k: int, method: str = "online_cutoff", output: str = "minimal", stats: bool = False, stretch: int = STRETCH) -> DataFrame:
     """Hits of ``patterns(pattern_id, x)`` in ``corpus(doc_id, seq)`` by a scan; nothing is shuffled.
 
@@ -140,7 +146,7 @@ def search_online(corpus: DataFrame, patterns: DataFrame, k: int, method: str =
     for some in pattern_passes(patterns, k):
         longest = max(len(x) for _, x in some)
         cut = chunks(corpus, max(stretch, 4 * longest), longest + k + (longest + k if output in ("minimal", "pairs") else 0))
-        made.append(cut.mapInArrow(_scan(method, some, k, output, stats), WORK if stats else HITS))
+        made.append(spread(cut).mapInArrow(_scan(method, some, k, output, stats), WORK if stats else HITS))
     out = _union(made) if made else _empty(corpus, WORK if stats else HITS)
     if stats:
         return out.groupBy("pattern_id").agg(*(F.sum(c).alias(c) for c in ("cells", "verified", "windows", "symbols")))

@@ -24,16 +24,19 @@ def simulate_reads(corpus: DataFrame, n_reads: int, length: int, errors: int, se
     start = draw(seed, "start", F.col("doc_id")) % (F.length("seq") - length + 1) + 1
     reads = chosen.select("doc_id", start.alias("start"), F.substring("seq", start.cast("int"), F.lit(length)).alias("x"))
 
-    def edit(x: Column, i: int) -> Column:
-        at = (draw(seed, "at", i, F.col("doc_id")) % F.length(x) + 1).cast("int")
-        kind = draw(seed, "kind", i, F.col("doc_id")) % 4
-        letter = F.substring(F.lit(letters), (draw(seed, "letter", i, F.col("doc_id")) % len(letters) + 1).cast("int"), F.lit(1))
+    def edit(x: Column, e: Column) -> Column:
+        at = (e["at"] % F.length(x) + 1).cast("int")
         before, after = F.substring(x, F.lit(1), at - 1), F.substring(x, at + 1, F.length(x))
-        own = F.substring(x, at, F.lit(1))
-        return F.when((kind == 0) & (F.lit(indels) > 0), F.concat(before, letter, own, after)).when((kind == 1) & (F.lit(indels) > 1), F.concat(before, after)).otherwise(F.concat(before, letter, after))
+        letter = F.substring(F.lit(letters), e["letter"], F.lit(1))
+        inserted, deleted = (e["kind"] == 0) & F.lit(indels > 0), (e["kind"] == 1) & F.lit(indels > 1)
+        return F.when(inserted, F.concat(before, letter, F.substring(x, at, F.lit(1)), after)).when(deleted, F.concat(before, after)).otherwise(F.concat(before, letter, after))
 
-    for i in range(errors):
-        reads = reads.withColumn("x", edit(F.col("x"), i))
+    def drawn(i: int) -> Column:
+        letter = (draw(seed, "letter", i, F.col("doc_id")) % len(letters) + 1).cast("int")
+        return F.struct(draw(seed, "at", i, F.col("doc_id")).alias("at"), (draw(seed, "kind", i, F.col("doc_id")) % 4).alias("kind"), letter.alias("letter"))
+
+    if errors:
+        reads = reads.withColumn("x", F.aggregate(F.array(*map(drawn, range(errors))), F.col("x"), edit))
     return reads.select(F.col("doc_id").alias("pattern_id"), "x", "doc_id", "start", F.lit(errors).cast("bigint").alias("edits"))
 
 

@@ -54,7 +54,7 @@ def motif_hits(events: DataFrame, patterns: list[tuple[int, str]], k: int, water
         frame = pd.DataFrame(out, columns=["user_id", "pattern_id", "ts", "place", "distance", "late"])
         yield frame.astype({"pattern_id": "Int64", "place": "Int64", "distance": "Int64", "late": "Int64"})
 
-    source = events.where("user_id is not null and ts is not null").withWatermark("ts", watermark)
+    source = events.withColumn("ts", F.col("ts").cast("timestamp")).where("user_id is not null and ts is not null").withWatermark("ts", watermark)
     rows = source.select("user_id", "ts", "event_id", F.substring("event_type", 1, 1).alias("letter"))
     return rows.groupBy("user_id").applyInPandasWithState(step, OUTPUT, STATE, "append", GroupStateTimeout.NoTimeout)
 
