@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kdiff import schemas
+from kdiff.functions.session import bounded_batches
 from kdiff.operators import fmindex, kernels, online, tree
 from kdiff.operators.kernels import Texts
 from kdiff.sources.corpus import chunks
@@ -28,6 +29,7 @@ WORK = "pattern_id bigint, cells bigint, verified bigint, windows bigint, symbol
 
 def pattern_passes(patterns: DataFrame, k: int) -> list[list[tuple[int, str]]]:
     """Patterns in passes of bounded size; equal ones are together. Null and empty ones, and those with k >= m, are errors."""
+    bounded_batches(patterns.sparkSession)
     passes, held, size = [], [], 0
     for row in patterns.select(F.col("pattern_id").cast("bigint"), "x").orderBy("x", "pattern_id").toLocalIterator():
         if not row.x:
