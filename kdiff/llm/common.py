@@ -7,6 +7,8 @@ import tempfile
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from kdiff.functions.session import bounded_batches
+
 #: White space that separates words in every word-based operator here.
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -37,6 +39,7 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
 
 def whole_text(df: DataFrame, *keep: str) -> DataFrame:
     """Only ``keep`` and ``text``, null texts as empty ones; drops clashing extra columns early."""
+    bounded_batches(df.sparkSession)
     return df.select(*keep, F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 

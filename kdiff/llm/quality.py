@@ -14,6 +14,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from kdiff.functions.session import bounded_batches
 from kdiff.llm import wordhash as wh
 
 ORDER, BITS = 4, 6
@@ -251,6 +252,7 @@ class QualityRules:
     """
 
     def __init__(self, docs: DataFrame, low: float = 8.0, high: float = 12.0, least: tuple[float, float] = (0.13, 0.25)):
+        bounded_batches(docs.sparkSession)
         self.docs = docs
         narrow = docs.select("lang", F.coalesce("text", F.lit("")).alias("text"))
         self.models = docs.sparkSession.sparkContext.broadcast(train(narrow))
