@@ -11,6 +11,6 @@ _KEY = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 def bounded_batches(spark: SparkSession) -> None:
     """Record batches are bounded by bytes and not by rows alone, since rows here can be long texts or index shards."""
-    now = str(spark.conf.get(_KEY, str(1 << 40)))
+    now = spark.conf.get(_KEY).removesuffix("b")
     if not now.isdigit() or int(now) > BATCH_BYTES:
         spark.conf.set(_KEY, str(BATCH_BYTES))
