@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 import corpus_pipeline
-from kdiff.llm import bpe, chat
+from kdiff.llm import bpe, chat, oracles
 from kdiff.llm.common import table
 from kdiff.llm.embeddings import GridJoin
 from kdiff.llm.licenses import LicenseScan
@@ -73,4 +73,9 @@ QUERIES = {
     "op10_url_filter": op10_url_filter,
     "pipeline": corpus_pipeline.run,
 }
-ORACLES: dict[str, str] = {}
+#: Trained models and tokenizers have no SQL; those queries are tested against brute force and held-out data.
+ORACLES: dict[str, str] = {
+    "op1_license_scan": oracles.license_scan(),
+    "op4_ngram_jaccard_join": oracles.ngram_join(3, 90),
+    "op5_mixing": oracles.mixing(MIX_WEIGHTS),
+}
