@@ -7,6 +7,10 @@ from collections.abc import Iterator
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
+
+_EDITS = T.ArrayType(T.StructType([T.StructField("op", T.StringType()), T.StructField("p", T.IntegerType()), T.StructField("t", T.IntegerType())]))
+_HITS = T.StructType([T.StructField(c, T.LongType()) for c in ("start", "end", "distance")])
 
 
 def within(a: Column, b: Column, k: int) -> Column:
@@ -29,7 +33,7 @@ def weighted_distance(a: Column, b: Column, sub: float = 1.0, ins: float = 1.0,
     return F.element_at(last, -1)
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def kdiff_distance(a: pd.Series, b: pd.Series, k: pd.Series) -> pd.Series:
     """Distance within k, in a band of 2k + 1 entries a row; -1 beyond it, null for null."""
 
@@ -53,7 +57,7 @@ def kdiff_distance(a: pd.Series, b: pd.Series, k: pd.Series) -> pd.Series:
     return pd.Series([one(*r) for r in zip(a, b, k, strict=True)], dtype="Int32")
 
 
-@F.pandas_udf("array<struct<op:string,p:int,t:int>>")
+@F.pandas_udf(_EDITS)
 def kdiff_align(a: pd.Series, b: pd.Series) -> pd.Series:
     """A cheapest list of edits from one string to the other, with 1-based places in both."""
     from kdiff.operators.kernels import align
@@ -61,7 +65,7 @@ def kdiff_align(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series([None if x is None or y is None else [{"op": o, "p": i, "t": j} for o, i, j in align(x, y)] for x, y in zip(a, b, strict=True)])
 
 
-@F.udtf(returnType="start bigint, end bigint, distance bigint")
+@F.udtf(returnType=_HITS)
 class KdiffSearch:
     """Minimal hits of a pattern in a text with at most k errors: ``LATERAL kdiff_search(text, x, k)``."""
 
