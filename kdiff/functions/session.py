@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import SparkSession
 
 #: Bytes of a record batch between the JVM and Python; a row above it makes a batch of its own.
-BATCH_BYTES = 8 << 20
+BATCH_BYTES = 2 << 20
 _KEY = "spark.sql.execution.arrow.maxBytesPerBatch"
 
 
