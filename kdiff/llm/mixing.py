@@ -21,6 +21,8 @@ from kdiff.llm.common import WORD, cut
 LEVELS = ("domain", "lang", "source")
 #: Documents of a leaf that share a bucket, about.
 PER_BUCKET = 2_000
+#: Leaves whose plan is broadcast (some 20 MB); more of them are joined with salted copies, so a hot leaf is many tasks.
+BROADCAST_LEAVES, SALTS = 100_000, 64
 #: Hexadecimal digits of a digest that make a document's place in an epoch.
 DIGITS = 12
 
@@ -95,6 +97,14 @@ class Mixture:
         buckets = F.greatest(F.ceil(F.col("docs") / F.lit(PER_BUCKET)), F.lit(1)).cast("long")
         return b.select(F.struct(*LEVELS).alias("leaf"), "budget", "supply", whole.alias("whole"), (F.col("budget") - whole * F.col("supply")).alias("rest"), buckets.alias("buckets"))
 
+    def _with(self, rows: DataFrame, plan: DataFrame, few: bool) -> DataFrame:
+        """``rows`` with their leaf's plan."""
+        if few:
+            return rows.join(F.broadcast(plan), "leaf")
+        salted = plan.withColumn("salt_", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+        own = F.pmod(F.xxhash64("doc_id_" if "doc_id_" in rows.columns else "doc_id"), F.lit(SALTS)).cast("int")
+        return rows.withColumn("salt_", own).join(salted, ["leaf", "salt_"]).drop("salt_")
+
     def chosen(self, *keep: str) -> DataFrame:
         """Rows of the mixture: ``keep`` columns, domain, n_tokens, epoch, and taken, the tokens within the budget.
 
@@ -102,12 +112,13 @@ class Mixture:
         """
         plan = cut(self.plan())
         bucket = lambda: F.floor(F.col("place_") * F.col("buckets") / F.lit(float(16**DIGITS))).cast("long")
-        placed = self.sized.join(plan.where("rest > 0"), "leaf").withColumn("place_", place(self.seed, F.col("whole"), F.col("doc_id"))).withColumn("bucket_", bucket())
+        few = plan.count() <= BROADCAST_LEAVES
+        placed = self._with(self.sized, plan.where("rest > 0"), few).withColumn("place_", place(self.seed, F.col("whole"), F.col("doc_id"))).withColumn("bucket_", bucket())
         sums = placed.groupBy("leaf", "bucket_", "rest").agg(F.sum("n_tokens").alias("t"))
         w = Window.partitionBy("leaf").orderBy("bucket_").rowsBetween(Window.unboundedPreceding, -1)
         edge = sums.withColumn("before_", F.coalesce(F.sum("t").over(w), F.lit(0))).where("before_ < rest").groupBy("leaf").agg(F.max("bucket_").alias("edge"), F.max("before_").alias("before_"))
         full = self.docs.select(*keep, F.col("doc_id").alias("doc_id_"), self.key.alias("leaf"), self.n_tokens.alias("n_tokens"))
-        joined = full.join(plan.join(edge, "leaf", "left"), "leaf")
+        joined = self._with(full, plan.join(edge, "leaf", "left"), few)
         joined = joined.withColumn("place_", place(self.seed, F.col("whole"), F.col("doc_id_"))).withColumn("bucket_", bucket())
         made = [F.col(c) for c in keep] + [F.col("leaf.domain").alias("domain"), F.col("n_tokens")]
         last = F.when(F.col("bucket_") < F.col("edge"), F.array(F.col("whole"))).otherwise(F.array().cast("array<int>"))

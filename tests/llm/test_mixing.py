@@ -55,8 +55,9 @@ def brute(rows, domain, weights, budget, epochs, seed):
     return sorted(out)
 
 
-@pytest.mark.parametrize("budget,per", [(None, 3), (500, 2000), (40_000, 5), (0, 5)])
-def test_against_brute_force(spark, monkeypatch, budget, per):
+@pytest.mark.parametrize("budget,per,few", [(None, 3, 100), (500, 2000, 0), (40_000, 5, 100), (0, 5, 100)])
+def test_against_brute_force(spark, monkeypatch, budget, per, few):
+    monkeypatch.setattr(mixing, "BROADCAST_LEAVES", few)
     monkeypatch.setattr(mixing, "PER_BUCKET", per)
     rng = random.Random(8)
     rows = [(i, " ".join("w" for _ in range(rng.choice([0, 1, 5, 40]))) or None, rng.choice(["en", "en", "fr", None]), rng.choice(["src0", "src0", "src1", "src6", "src7", None]), 1.0) for i in range(200)]
