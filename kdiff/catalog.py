@@ -137,6 +137,11 @@ def tree_relational_minimal(spark, sf_dir):
     return relational.tree_search(load(spark, sf_dir, "events5"), w.patterns_of(spark, w.SHORT), 1)
 
 
+@query(o.ends(o.EVENTS, MOTIFS, K))
+def dp_relational_ends(spark, sf_dir):
+    return relational.dp_ends(*events(spark, sf_dir), K)
+
+
 @query(o.minimal(o.FLAGS, o.values(w.FLAGS), K))
 def flags_minimal(spark, sf_dir):
     return se.tree_search(se.build_index(load(spark, sf_dir, "flags6")), w.patterns_of(spark, w.FLAGS), K)

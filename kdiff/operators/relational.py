@@ -137,3 +137,25 @@ def exact_counts_sql(spark: SparkSession, corpus: DataFrame, patterns: DataFrame
         SELECT doc_id, CAST(pattern_id AS BIGINT) AS pattern_id, high - low AS occurrences FROM walk WHERE done = length(x)
         """
     )
+
+
+def dp_ends(corpus: DataFrame, patterns: DataFrame, k: int) -> DataFrame:
+    """(doc_id, pattern_id, end, distance) by the free-start matrix as one expression, a column of it for each text symbol."""
+    texts = check_corpus(corpus).where(F.length("seq") > 0)
+    both = texts.join(F.broadcast(patterns.select(F.col("pattern_id").cast("bigint").alias("pattern_id"), "x")))
+    x, m = F.col("x"), F.length("x")
+
+    def column(acc, ch):
+        d = acc["d"]
+
+        def entry(new, i):
+            across = F.get(d, i - 1) + (F.substring(x, i, F.lit(1)) != ch).cast("int")
+            return F.concat(new, F.array(F.least(F.get(d, i) + 1, across, F.get(new, i - 1) + 1)))
+
+        now = F.aggregate(F.sequence(F.lit(1), m), F.array(F.lit(0)), entry)
+        return F.struct(now.alias("d"), (acc["j"] + 1).alias("j"), F.concat(acc["out"], F.array(F.struct((acc["j"] + 1).alias("end"), F.element_at(now, -1).alias("distance")))).alias("out"))
+
+    first = F.struct(F.transform(F.sequence(F.lit(0), m), lambda i: i).alias("d"), F.lit(0).alias("j"), F.array().cast("array<struct<end:int,distance:int>>").alias("out"))
+    found = F.filter(F.aggregate(F.split("seq", ""), first, column, lambda acc: acc["out"]), lambda h: h["distance"] <= k)
+    hits = both.select("doc_id", "pattern_id", F.explode(found).alias("h"))
+    return hits.select("doc_id", "pattern_id", F.col("h.end").cast("bigint").alias("end"), F.col("h.distance").cast("bigint").alias("distance"))
