@@ -52,7 +52,7 @@ def _by_text(some: list[tuple[int, str]]) -> tuple[list[str], list[list[int]]]:
     return list(ids), list(ids.values())
 
 
-def _rows(batch, of, pattern_ids, columns):
+def _rows(of, columns):
     import pyarrow as pa
 
     arrays = [np.concatenate(c) if c else np.zeros(0, np.int64) for c in columns]
@@ -93,7 +93,7 @@ def _scan(method: str, some, k: int, output: str, stats: bool):
             if not batch.num_rows:
                 continue
             docs, base, own = (np.asarray(batch.column(c)) for c in ("doc_id", "base", "own"))
-            sizes = np.asarray(pa.compute.utf8_length(batch.column("text"))) if hasattr(pa, "compute") else np.array([len(t.as_py()) for t in batch.column("text")])
+            sizes = np.array([len(t.as_py()) for t in batch.column("text")])
             parts = np.cumsum(sizes) // AT_ONCE
             for part in np.unique(parts):
                 rows = np.flatnonzero(parts == part)
@@ -113,7 +113,7 @@ def _scan(method: str, some, k: int, output: str, stats: bool):
                     lists = [[ids[n][0] for n, _ in work], *([w[c] for _, w in work] for c in ("cells", "verified", "windows")), [int(texts.sizes.sum())] * len(work)]
                     yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in lists], names=["pattern_id", "cells", "verified", "windows", "symbols"])
                 else:
-                    yield _rows(batch, ["doc_id", "pattern_id", "start", "end", "distance"], ids, columns)
+                    yield _rows(["doc_id", "pattern_id", "start", "end", "distance"], columns)
 
     return run
 
@@ -211,6 +211,12 @@ def _shards(batches):
             yield (row["shard_id"], *load_shard(row))
 
 
+def _check_context(base, own, size: int) -> None:
+    """A stretch that begins inside its document must hold enough symbols before what it owns."""
+    if ((base > 0) & (own - base < size)).any():
+        raise ValueError(f"the index has {int((own - base)[base > 0].min())} symbols of context; matches of {size} symbols need an index built with a larger overlap")
+
+
 def _located(shard, docs, base, own, pattern, low, high, depth, distance, output):
     """(pattern, doc, start, end, distance) of hits, 1-based, of owned ends; reduced to minimal intervals on demand."""
     many = high - low
@@ -233,7 +239,7 @@ def _located(shard, docs, base, own, pattern, low, high, depth, distance, output
     return pattern, docs[text], base[text] + start + 1, base[text] + end + 1, distance
 
 
-def _tree(some, k: int, output: str, stats: bool, how: dict, overlap_needed: int):
+def _tree(some, k: int, output: str, stats: bool, how: dict):
     def run(batches):
         import pyarrow as pa
 
@@ -243,6 +249,7 @@ def _tree(some, k: int, output: str, stats: bool, how: dict, overlap_needed: int
             by_size[len(x)].append(number)
         for shard_id, shard, docs, base, own in _shards(batches):
             for size, numbers in sorted(by_size.items()):
+                _check_context(base, own, size + k)
                 codes = np.array([shard.codes_of(patterns[n]) for n in numbers])
                 found = tree.TreeSearch(shard, codes, k, stop_at_hit=output != "pairs", **how).run()
                 if stats:
@@ -277,7 +284,7 @@ def tree_search(index: DataFrame, patterns: DataFrame, k: int, prune: str = "bot
         raise ValueError(f"prune={prune!r} keeps the minimal intervals, not every end")
     if output == "pairs" and prune != "none":
         raise ValueError("all pairs need prune='none'")
-    made = [index.mapInArrow(_tree(some, k, output, stats, {"prune": prune, **how}, 0), STATS if stats else HITS) for some in pattern_passes(patterns, k)]
+    made = [index.mapInArrow(_tree(some, k, output, stats, {"prune": prune, **how}), STATS if stats else HITS) for some in pattern_passes(patterns, k)]
     out = _union(made) if made else _empty(index, STATS if stats else HITS)
     if stats:
         return out
@@ -294,6 +301,7 @@ def _exact(some, trace: bool):
         for shard_id, shard, docs, base, own in _shards(batches):
             out = [[] for _ in range(5)]
             for x, own_ids in zip(patterns, ids, strict=True):
+                _check_context(base, own, len(x))
                 steps = shard.search(shard.codes_of(x))
                 if trace:
                     for level, (symbol, low, high) in enumerate(steps, 1):

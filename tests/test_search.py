@@ -122,6 +122,8 @@ def test_bad_input(data, spark):
         se.tree_search(index, patterns, 2, "similar_paths", "ends")
     with pytest.raises(ValueError):
         se.search_online(corpus.withColumnRenamed("seq", "s"), patterns, 2)
+    with pytest.raises(Exception, match="larger overlap"):
+        se.exact_search(se.build_index(corpus, shard_symbols=80, overlap=4), patterns).collect()
     none = spark.createDataFrame([], PATTERNS)
     assert se.search_online(corpus, none, 2).collect() == [] and se.tree_search(index, none, 2).collect() == []
     assert se.search_online(spark.createDataFrame([], CORPUS), patterns, 2).collect() == []
