@@ -137,3 +137,16 @@ def test_choice_of_pieces_and_pigeonhole():
         x = "".join(rng.choice("ab") for _ in range(rng.randrange(4, 12)))
         s = "".join(rng.choice("ab") for _ in range(rng.randrange(1, 14)))
         assert partition.pigeonhole_holds(x, s, rng.randrange(1, 5), rng.randrange(0, 5))
+
+
+def test_a_scan_is_not_shuffled_and_the_index_is_searched_in_place(data, spark, tmp_path, capsys):
+    _, patterns, index, _ = data
+    wide = spark.range(64).selectExpr("id as doc_id", "repeat('acgt', 20) as seq").repartition(32)
+    wide.write.parquet(f"{tmp_path}/wide")
+    source = spark.read.option("maxPartitionBytes", "1").parquet(f"{tmp_path}/wide")
+    if source.rdd.getNumPartitions() >= spark.sparkContext.defaultParallelism:
+        se.search_online(source, patterns, 2, "exact_pieces").explain()
+        assert "Exchange" not in capsys.readouterr().out
+    se.write_index(index, f"{tmp_path}/index")
+    se.tree_search(spark.read.parquet(f"{tmp_path}/index"), patterns, 2).explain()
+    assert "Exchange" not in capsys.readouterr().out
