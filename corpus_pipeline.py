@@ -38,7 +38,7 @@ def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def mix(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """As many tokens as there are, by target weights; a document of a raised source may come once an epoch."""
-    return Mixture(docs, default_domain(), WEIGHTS).chosen(*docs.columns).select(*docs.columns)
+    return Mixture(docs, default_domain(), WEIGHTS).documents()
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -19,6 +19,7 @@ from pyspark.sql import functions as F
 from kdiff.llm.common import WORD, cut
 
 LEVELS = ("domain", "lang", "source")
+MADE = ("domain", "n_tokens", "epoch", "taken")
 #: Documents of a leaf that share a bucket, about.
 PER_BUCKET = 2_000
 #: Leaves whose plan is broadcast (some 20 MB); more of them are joined with salted copies, so a hot leaf is many tasks.
@@ -108,8 +109,17 @@ class Mixture:
     def chosen(self, *keep: str) -> DataFrame:
         """Rows of the mixture: ``keep`` columns, domain, n_tokens, epoch, and taken, the tokens within the budget.
 
-        A document comes once for each epoch that reaches it; the last of a leaf may be taken in part.
+        A document comes once for each epoch that reaches it; the last of a leaf may be taken in part. A
+        column of ``docs`` that has one of these names can't be kept along; ``documents`` keeps any.
         """
+        return self._chosen(keep).toDF(*keep, *MADE)
+
+    def documents(self) -> DataFrame:
+        """The rows of ``docs`` in the mixture, all columns as they were, once for each epoch that reaches them."""
+        out = self._chosen(self.docs.columns)
+        return out.select(*out.columns[: len(self.docs.columns)]).toDF(*self.docs.columns)
+
+    def _chosen(self, keep) -> DataFrame:
         plan = cut(self.plan())
         bucket = lambda: F.floor(F.col("place_") * F.col("buckets") / F.lit(float(16**DIGITS))).cast("long")
         few = plan.count() <= BROADCAST_LEAVES
@@ -117,10 +127,10 @@ class Mixture:
         sums = placed.groupBy("leaf", "bucket_", "rest").agg(F.sum("n_tokens").alias("t"))
         w = Window.partitionBy("leaf").orderBy("bucket_").rowsBetween(Window.unboundedPreceding, -1)
         edge = sums.withColumn("before_", F.coalesce(F.sum("t").over(w), F.lit(0))).where("before_ < rest").groupBy("leaf").agg(F.max("bucket_").alias("edge"), F.max("before_").alias("before_"))
-        full = self.docs.select(*keep, F.col("doc_id").alias("doc_id_"), self.key.alias("leaf"), self.n_tokens.alias("n_tokens"))
+        full = self.docs.select(*(F.col(c).alias(f"own_{i}") for i, c in enumerate(keep)), F.col("doc_id").alias("doc_id_"), self.key.alias("leaf"), self.n_tokens.alias("n_tokens"))
         joined = self._with(full, plan.join(edge, "leaf", "left"), few)
         joined = joined.withColumn("place_", place(self.seed, F.col("whole"), F.col("doc_id_"))).withColumn("bucket_", bucket())
-        made = [F.col(c) for c in keep] + [F.col("leaf.domain").alias("domain"), F.col("n_tokens")]
+        made = [F.col(f"own_{i}") for i in range(len(keep))] + [F.col("leaf.domain").alias("domain"), F.col("n_tokens")]
         last = F.when(F.col("bucket_") < F.col("edge"), F.array(F.col("whole"))).otherwise(F.array().cast("array<int>"))
         earlier = F.when(F.col("whole") > 0, F.sequence(F.lit(0), F.col("whole") - 1)).otherwise(F.array().cast("array<int>"))
         sure = joined.withColumn("epoch", F.explode(F.concat(earlier, last))).select(*made, "epoch", F.col("n_tokens").alias("taken"))

@@ -125,22 +125,22 @@ class SecretScan:
         return base, runs
 
     def found(self, docs: DataFrame) -> DataFrame:
-        """``docs`` with ``secret_spans``; a random run inside a base span is not listed again."""
+        """``docs`` with ``kdiff_secret_spans_``; a random run inside a base span is not listed again."""
         text = F.coalesce(F.col("text"), F.lit(""))
         base, runs = self.spans(text)
-        held = docs.withColumns({"secret_base": base, "secret_runs": runs})
-        inside = lambda r: F.exists("secret_base", lambda b: (b["start"] <= r["start"]) & (r["end"] <= b["end"]))
-        new = F.filter("secret_runs", lambda r: ~inside(r))
-        return held.withColumn("secret_spans", F.array_sort(F.concat("secret_base", new))).drop("secret_base", "secret_runs")
+        held = docs.withColumns({"kdiff_secret_base_": base, "kdiff_secret_runs_": runs})
+        inside = lambda r: F.exists("kdiff_secret_base_", lambda b: (b["start"] <= r["start"]) & (r["end"] <= b["end"]))
+        new = F.filter("kdiff_secret_runs_", lambda r: ~inside(r))
+        return held.withColumn("kdiff_secret_spans_", F.array_sort(F.concat("kdiff_secret_base_", new))).drop("kdiff_secret_base_", "kdiff_secret_runs_")
 
     def report(self, docs: DataFrame) -> DataFrame:
         """(doc_id, n_assign, n_access, n_hex, base_sha256, spans, n_random) for each row."""
         kind = lambda x: F.element_at(F.array(*map(F.lit, KINDS)), x["rank"] + 1)
         named = lambda found: F.array_join(F.transform(found, lambda x: F.concat_ws(":", kind(x), x["start"].cast("string"), x["end"].cast("string"))), ",")
-        many = lambda k: F.size(F.filter("secret_spans", lambda x: x["rank"] == k)).cast("long")
-        held = self.found(docs.select("doc_id", "text")).select("doc_id", "secret_spans")
-        base = F.filter("secret_spans", lambda x: x["rank"] < 3)
-        return held.select("doc_id", many(0).alias("n_assign"), many(1).alias("n_access"), many(2).alias("n_hex"), F.sha2(named(base).cast("binary"), 256).alias("base_sha256"), named(F.col("secret_spans")).alias("spans"), many(3).alias("n_random"))
+        many = lambda k: F.size(F.filter("kdiff_secret_spans_", lambda x: x["rank"] == k)).cast("long")
+        held = self.found(docs.select("doc_id", "text")).select("doc_id", "kdiff_secret_spans_")
+        base = F.filter("kdiff_secret_spans_", lambda x: x["rank"] < 3)
+        return held.select("doc_id", many(0).alias("n_assign"), many(1).alias("n_access"), many(2).alias("n_hex"), F.sha2(named(base).cast("binary"), 256).alias("base_sha256"), named(F.col("kdiff_secret_spans_")).alias("spans"), many(3).alias("n_random"))
 
     def redacted(self, docs: DataFrame, mark: str = "[secret]") -> DataFrame:
         """``docs`` with each stretch of secrets in ``text`` replaced by ``mark``, and n_chars, if any, counted anew."""
@@ -153,6 +153,6 @@ class SecretScan:
             new = (x["start"] >= acc["at"]) & ((x["start"] > acc["at"]) | (acc["at"] == 0))
             return F.struct(F.greatest(acc["at"], x["end"]).alias("at"), F.concat(acc["out"], before, F.when(new, F.lit(mark)).otherwise(F.lit(""))).alias("out"))
 
-        rebuilt = F.aggregate("secret_spans", start, step, lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.length(text))))
-        clean = held.withColumn("text", F.when(F.size("secret_spans") > 0, rebuilt).otherwise(text)).drop("secret_spans")
+        rebuilt = F.aggregate("kdiff_secret_spans_", start, step, lambda acc: F.concat(acc["out"], F.substring(text, acc["at"] + 1, F.length(text))))
+        clean = held.withColumn("text", F.when(F.size("kdiff_secret_spans_") > 0, rebuilt).otherwise(text)).drop("kdiff_secret_spans_")
         return clean.withColumn("n_chars", F.length("text").cast("long")) if "n_chars" in docs.columns else clean

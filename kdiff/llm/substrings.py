@@ -133,11 +133,11 @@ class SubstringDedup:
     def deduplicated(self) -> DataFrame:
         """``docs`` with the chunks taken out of ``text`` that an earlier document holds, where they stand in passages' chunks of ``passage`` words or more together."""
         gone = self.repeated().where("first_doc_id <> doc_id")
-        spans = gone.groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("seq", "start", "end", "words"))).alias("gone_"))
+        spans = gone.groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("seq", "start", "end", "words"))).alias("kdiff_gone_"))
         start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
         text = F.col("text")
         step = lambda acc, x: F.struct(x["end"].alias("at"), F.concat(acc["out"], F.array(F.substring(text, acc["at"] + 1, x["start"] - acc["at"]))).alias("out"))
-        rest = F.aggregate("gone_", start, step, lambda acc: F.array_join(F.concat(acc["out"], F.array(F.substring(text, acc["at"] + 1, F.length(text)))), ""))
-        words = F.aggregate("gone_", F.lit(0), lambda acc, x: acc + x["words"])
+        rest = F.aggregate("kdiff_gone_", start, step, lambda acc: F.array_join(F.concat(acc["out"], F.array(F.substring(text, acc["at"] + 1, F.length(text)))), ""))
+        words = F.aggregate("kdiff_gone_", F.lit(0), lambda acc, x: acc + x["words"])
         joined = self.docs.join(spans, "doc_id", "left")
-        return joined.withColumn("text", F.when(F.col("gone_").isNotNull() & (words >= self.passage), rest).otherwise(text)).select(*self.docs.columns)
+        return joined.withColumn("text", F.when(F.col("kdiff_gone_").isNotNull() & (words >= self.passage), rest).otherwise(text)).select(*self.docs.columns)

@@ -73,3 +73,11 @@ def test_against_brute_force(spark, monkeypatch, budget, per, few):
 def test_empty_table(spark):
     mix = mixing.Mixture(spark.createDataFrame([], SCHEMA), F.lit("d"))
     assert mix.chosen("doc_id").collect() == []
+
+
+def test_all_columns_are_kept_whatever_their_names(spark):
+    rows = [(i, "a b c", "en", "src1", 1.0, 7, "x", 3, 4) for i in range(6)]
+    names = ["doc_id", "text", "lang", "source", "leaf", "n_tokens", "domain", "epoch", "taken"]
+    docs = spark.createDataFrame(rows, names)
+    out = mixing.Mixture(docs, F.lit("d"), budget=9).documents()
+    assert out.columns == names and out.count() == 3 and {r.n_tokens for r in out.collect()} == {7}
