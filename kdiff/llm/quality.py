@@ -1,167 +1,38 @@
 """Quality rules: text statistics and a perplexity band for each language.
 
-The language model is a modified Kneser-Ney model of characters, ``ORDER`` long, one for
-each language. Characters fall into ``1 << BITS`` classes (letters of the base alphabet
-have their own, others are hashed), so a gram is a number below ``1 << (BITS * ORDER)``.
-Spark counts the grams of all documents; the counts become sorted arrays of gram numbers
-with their log-probabilities, and dense tables of the shorter orders. The number of
-classes bounds the model, whatever the input.
+The language model is a modified Kneser-Ney model of word pairs for each language, and grows
+with the corpus. Words (between white space, A-Z lower-cased) are numbers of ``WORD_BITS``
+bits. Blocks of texts send their sorted pairs, each with the places of its texts, to the
+parts that hold the pair's first word; parts add up the pairs of all blocks, get the
+probabilities of second words from the parts that count those, and return sums for each text.
+Of texts with one least hash of five-word runs (copies and most near copies) the first is
+counted, so copies do not vouch for each other; pairs that only the others hold count once,
+and all texts are judged. No text is read twice and no part of the model is gathered in one place: the driver has
+counts of counts for each language and totals of the sampled frequent words.
 """
 
 from __future__ import annotations
 
+import pickle
+import zlib
+
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from kdiff.functions.session import bounded_batches
 from kdiff.llm import wordhash as wh
-
-ORDER, BITS = 4, 6
-CLASSES, MASK = 1 << BITS, (1 << BITS) - 1
-#: Languages with a model of their own, by characters counted; all others share one.
-LANGUAGES = 64
+from kdiff.llm.common import shuffle_width
+
+#: Bits of a word's number: of ten million words about one in 100,000 shares its number.
+WORD_BITS = 40
+#: Words of a block, which is counted at once; a longer text makes a block of its own.
+BLOCK = 1_000_000
+#: So many words are the most frequent of a sample; pairs that begin with one are dealt over all parts.
+FREQUENT = 1000
 SYMBOLS = "#*$%&|<>"
-
-
-def _classes() -> np.ndarray:
-    """Class of each code point below 65,536; 0 stands before a text's first character."""
-    table = np.arange(65536) % 24 + 40
-    for x in range(65536):
-        c = chr(x) if not 0xD800 <= x < 0xE000 else " "
-        if len(low := c.lower()) == 1 and low != c:
-            table[x] = ord(low) % 24 + 40 if ord(low) < 65536 else 40
-            c = low
-        if c.isspace():
-            table[x] = 1
-        elif "a" <= c <= "z":
-            table[x] = 2 + ord(c) - ord("a")
-        elif c.isdigit():
-            table[x] = 28
-        elif c in ".,!?:;-'\"()":
-            table[x] = 29 + ".,!?:;-'\"()".index(c) % 10
-        elif x < 128:
-            table[x] = 39
-    return table.astype(np.uint8)
-
-
-_table: list[np.ndarray] = []
-
-
-def grams(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """(gram number of each character with those before it in its text, characters of each text)."""
-    if not _table:
-        _table.append(_classes())
-    points = np.frombuffer(raw.tobytes().decode("utf-8", "replace").encode("utf-32-le"), np.uint32)
-    lead = np.concatenate([[0], np.cumsum((raw & 0xC0) != 0x80)])
-    bounds = lead[offsets]
-    size = np.diff(bounds)
-    doc = np.repeat(np.arange(len(size)), size)
-    at = np.arange(len(points)) + (ORDER - 1) * (doc + 1)
-    line = np.zeros(len(points) + (ORDER - 1) * (len(size) + 1), np.uint32)
-    line[at] = _table[0][np.minimum(points, 65535)]
-    codes = line[at]
-    for k in range(1, ORDER):
-        codes |= line[at - k] << np.uint32(BITS * k)
-    return codes, size
-
-
-def _tongues(column) -> list[str]:
-    return [x or "" for x in column.to_pylist()]
-
-
-def _counted(batches):
-    import pyarrow as pa
-
-    held: dict[str, tuple[np.ndarray, np.ndarray]] = {}
-
-    def merge(lang, codes, counts):
-        if lang in held:
-            codes, counts = np.concatenate([held[lang][0], codes]), np.concatenate([held[lang][1], counts])
-            order = np.argsort(codes, kind="stable")
-            codes, counts = codes[order], counts[order]
-            first = np.flatnonzero(np.concatenate([[True], codes[1:] != codes[:-1]]))
-            codes, counts = codes[first], np.add.reduceat(counts, first)
-        held[lang] = codes, counts
-
-    for batch in batches:
-        langs = _tongues(batch.column("lang"))
-        for row, end, raw, offsets in wh.text_slices(batch.column("text")):
-            codes, size = grams(raw, offsets)
-            names = sorted({*langs[row:end]})
-            number = {x: i for i, x in enumerate(names)}
-            keys = (np.repeat(np.array([number[x] for x in langs[row:end]], np.uint64), size) << np.uint64(32)) | codes
-            keys, counts = np.unique(keys, return_counts=True)
-            bounds = np.searchsorted(keys, np.arange(len(names) + 1, dtype=np.uint64) << np.uint64(32))
-            for x, a, b in zip(names, bounds[:-1], bounds[1:], strict=True):
-                if b > a:
-                    merge(x, (keys[a:b] & np.uint64(0xFFFFFFFF)).astype(np.int32), counts[a:b])
-    for lang, (codes, counts) in held.items():
-        yield pa.RecordBatch.from_arrays([pa.array([lang] * len(codes), pa.string()), pa.array(codes, pa.int32()), pa.array(counts, pa.int64())], names=["lang", "gram", "count"])
-
-
-def gram_counts(docs: DataFrame) -> DataFrame:
-    """(lang, gram, count) over all documents, added up by Spark."""
-    return docs.select("lang", "text").mapInArrow(_counted, "lang string, gram int, count long").groupBy("lang", "gram").agg(F.sum("count").alias("count"))
-
-
-class Model:
-    """Modified Kneser-Ney probabilities from the sorted grams of the highest order and their counts."""
-
-    def __init__(self, codes: np.ndarray, counts: np.ndarray):
-        lower = np.full(1, 1 / CLASSES)  # one class is as likely as another
-        types, levels = codes, [(codes, counts.astype(np.float64))]
-        for k in range(ORDER - 1, 0, -1):  # below the highest order count what may stand before
-            types, continued = np.unique(types & ((1 << (BITS * k)) - 1), return_counts=True)
-            levels.append((types, continued.astype(np.float64)))
-        for k, (types, count) in enumerate(reversed(levels)):
-            cut = self._discounts(count)
-            context = types >> BITS
-            total = np.bincount(context, count, minlength=1 << (BITS * k))
-            taken = np.where(count == 1, cut[0], np.where(count == 2, cut[1], cut[2]))
-            spare = np.where(total > 0, np.bincount(context, taken, minlength=1 << (BITS * k)) / np.maximum(total, 1), 1.0)
-            seen = (count - taken) / total[context] + spare[context] * lower[types & ((1 << (BITS * k)) - 1)]
-            if k < ORDER - 1:
-                wide = np.arange(1 << (BITS * (k + 1)))
-                lower = spare[wide >> BITS] * lower[wide & ((1 << (BITS * k)) - 1)]
-                lower[types] = seen
-        self.grams, self.seen = types.astype(np.uint32), np.log(seen).astype(np.float32)
-        self.lower, self.spare = np.log(lower).astype(np.float32), np.log(np.maximum(spare, 1e-9)).astype(np.float32)
-
-    @staticmethod
-    def _discounts(count: np.ndarray) -> tuple[float, float, float]:
-        n = [int((count == i).sum()) for i in range(1, 5)]
-        if not all(n):
-            return 0.5, 0.75, 0.9
-        y = n[0] / (n[0] + 2 * n[1])
-        return tuple(min(max(i - (i + 1) * y * n[i] / n[i - 1], 0.05), i - 0.05) for i in (1, 2, 3))
-
-    def logs(self, codes: np.ndarray) -> np.ndarray:
-        """Natural log-probability of each gram's last character after the others."""
-        at = np.searchsorted(self.grams, codes)
-        at[at == len(self.grams)] = 0
-        known = self.grams[at] == codes
-        out = self.seen[at]
-        rest = codes[~known]
-        out[~known] = self.spare[rest >> np.uint32(BITS)] + self.lower[rest & np.uint32((1 << (BITS * (ORDER - 1))) - 1)]
-        return out
-
-
-def train(docs: DataFrame) -> dict[str, Model]:
-    """A model for each of the ``LANGUAGES`` largest languages, and one under None for all the rest.
-
-    The driver gets the grams themselves: at most ``1 << (BITS * ORDER)`` a language.
-    """
-    from kdiff.llm.common import cut
-
-    counts = cut(gram_counts(docs))
-    most = [r.lang for r in counts.groupBy("lang").agg(F.sum("count").alias("c")).orderBy(F.desc("c"), "lang").limit(LANGUAGES).collect()]
-    grouped = counts.withColumn("lang", F.when(F.col("lang").isin(most), F.col("lang"))).groupBy("lang", "gram").agg(F.sum("count").alias("count"))
-    rows = grouped.toArrow().to_pandas()
-    models = {}
-    for lang, own in rows.sort_values("gram").groupby("lang", dropna=False):
-        models[lang if isinstance(lang, str) else None] = Model(own["gram"].to_numpy(np.int64), own["count"].to_numpy())
-    return models
+COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+NONE = np.zeros(0, np.int64)
 
 
 def _sums(values: np.ndarray, doc: np.ndarray, rows: int) -> np.ndarray:
@@ -208,69 +79,405 @@ def statistics(raw: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarray]:
     }
 
 
-COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
+def _packed(values: np.ndarray) -> tuple[int, int, bytes]:
+    """Numbers below 2^40 by planes of bytes, compressed."""
+    import pyarrow as pa
+
+    width = (int(values.max(initial=0)).bit_length() + 7) // 8
+    planes = np.ascontiguousarray(values.astype("<u8").view(np.uint8).reshape(-1, 8)[:, :width].T)
+    return len(values), width, pa.compress(planes.tobytes(), codec="zstd", asbytes=True)
 
 
-def _judged(models, bands, names: list[str], full: bool):
+def _unpacked(held: tuple[int, int, bytes]) -> np.ndarray:
+    import pyarrow as pa
+
+    n, width, body = held
+    wide = np.zeros((n, 8), np.uint8)
+    if n * width:
+        wide[:, :width] = np.frombuffer(pa.decompress(body, n * width, codec="zstd", asbytes=True), np.uint8).reshape(width, n).T
+    return wide.view("<u8").reshape(-1).astype(np.int64)
+
+
+def _starts(*keys: np.ndarray) -> np.ndarray:
+    """Places where a run of equal keys begins."""
+    new = np.zeros(len(keys[0]), bool)
+    new[:1] = True
+    for k in keys:
+        new[1:] |= k[1:] != k[:-1]
+    return np.flatnonzero(new)
+
+
+def _ends(starts: np.ndarray, size: int) -> np.ndarray:
+    return np.append(starts[1:], size)[: len(starts)]
+
+
+def _numbers(hashes: np.ndarray) -> np.ndarray:
+    return (hashes >> np.uint64(64 - WORD_BITS)).astype(np.int64)
+
+
+def _parts(first: np.ndarray, second: np.ndarray, frequent: np.ndarray, parts: int) -> np.ndarray:
+    """The part of each pair: by its first word, or by both where that is frequent."""
+    with np.errstate(over="ignore"):
+        one = wh.mix(first.astype(np.uint64) + wh.STEP)
+        both = wh.mix(one + second.astype(np.uint64))
+    return (np.where(np.isin(first, frequent), both, one) % np.uint64(parts)).astype(np.int32)
+
+
+def _pairs(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(text, word before or 0, word) of each word, and each text's least hash of five words, 0 without words."""
+    doc, hashes, _, _ = wh.words(raw, offsets, fold=True)
+    owner, runs = wh.shingles(doc, hashes, 5)
+    least, at = np.zeros(len(offsets) - 1, np.uint64), _starts(owner)
+    if len(at):
+        least[owner[at]] = np.minimum.reduceat(wh.mix(runs ^ wh.BASE), at)
+    second = _numbers(hashes)
+    first = np.concatenate([[0], second[:-1]])[: len(second)]
+    first[_starts(doc)] = 0
+    return doc, first, second, least
+
+
+def _frequent(docs: DataFrame) -> np.ndarray:
+    """Frequent words of a sample; they decide where pairs are counted, not what is counted."""
+
+    def counted(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            for _, _, raw, offsets in wh.text_slices(batch.column("text")):
+                words, counts = np.unique(_pairs(raw, offsets)[1], return_counts=True)
+                yield pa.RecordBatch.from_arrays([pa.array(words), pa.array(counts)], names=["word", "n"])
+
+    counts = docs.sample(0.01, seed=1).select("text").mapInArrow(counted, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return np.array(sorted(r.word for r in counts.orderBy(F.desc("n"), "word").limit(FREQUENT).collect()), np.int64)
+
+
+def _sent(names: list[str], frequent: np.ndarray, parts: int):
+    """Blocks as (part, body): a block's rows with their counts, and its pairs for each part."""
+
     def run(batches):
         import pyarrow as pa
+        from pyspark import TaskContext
+
+        task, number, rows, held, marks, size, words = TaskContext.get().partitionId(), 0, [], [], [], 0, 0
+
+        def block():
+            doc, first, second = (np.concatenate(x) for x in zip(*held, strict=True))
+            table = pa.Table.from_batches(rows)
+            tongues = sorted({*(x for x in table.column("lang").unique().to_pylist() if x is not None)}) + [None]
+            code = {x: i for i, x in enumerate(tongues)}
+            tongue = np.array([code[x] for x in table.column("lang").to_pylist()], np.int32)
+            sink = pa.BufferOutputStream()
+            with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
+                out.write_table(table)
+            name = (task, number)
+            with np.errstate(over="ignore"):
+                own = np.array([zlib.crc32((x or "").encode()) + (x is None) for x in tongues], np.uint64)[tongue]
+                least = np.concatenate(marks)
+                yield (task * 7919 + number) % parts, b"S" + pickle.dumps((name, np.where(least > 0, wh.mix(least + own * wh.STEP), 0).astype(np.uint64)))
+            yield (task * 7919 + number) % parts, b"R" + pickle.dumps((name, sink.getvalue().to_pybytes()))
+            lang, part = tongue[doc], _parts(first, second, frequent, parts)
+            order = np.lexsort((second, first, lang, part))
+            doc, first, second, lang, part = (x[order] for x in (doc, first, second, lang, part))
+            gram = _starts(part, lang, first, second)
+            to = np.append(gram, len(doc))
+            many = np.diff(to)
+            first, second, lang, part = (x[gram] for x in (first, second, lang, part))
+            cuts = _starts(part)
+            for a, b in zip(cuts, _ends(cuts, len(part)), strict=True):
+                head = _starts(lang[a:b], first[a:b])
+                v, own = first[a:b][head], lang[a:b][head]
+                step = np.diff(v, prepend=0)
+                step[_starts(own)] = v[_starts(own)]
+                used = np.unique(own)
+                yield int(part[a]), b"P" + pickle.dumps((name, [tongues[i] for i in used], table.num_rows, _packed(np.searchsorted(used, own)), _packed(step), _packed(_ends(head, b - a) - head), _packed(second[a:b]), _packed(many[a:b]), _packed(doc[to[a] : to[b]])))
+
+        def bodies():
+            nonlocal number, rows, held, marks, size, words
+            out = list(block())
+            number, rows, held, marks, size, words = number + 1, [], [], [], 0, 0
+            return pa.RecordBatch.from_arrays([pa.array([k for k, _ in out], pa.int32()), pa.array([b for _, b in out], pa.binary())], names=["part", "body"])
 
-        known = models.value
         for batch in batches:
-            langs = _tongues(batch.column("lang"))
             for row, end, raw, offsets in wh.text_slices(batch.column("text")):
-                codes, size = grams(raw, offsets)
-                bounds = np.concatenate([[0], size.cumsum()])
-                logs = np.zeros(len(codes), np.float32)
-                own = [x if x in known else None for x in langs[row:end]]
-                doc = np.repeat(np.array([hash(x) for x in own], np.int64), size)
-                for lang in set(own):
-                    if (mine := doc == hash(lang)).any():
-                        logs[mine] = known[lang].logs(codes[mine])
-                total = np.concatenate([[0.0], np.cumsum(logs, dtype=np.float64)])
-                mean = np.where(size > 0, (total[bounds[:-1]] - total[bounds[1:]]) / np.maximum(size, 1), 0.0).round(6)
+                doc, first, second, least = _pairs(raw, offsets)
+                if words and words + len(doc) > BLOCK:
+                    yield bodies()
                 stats = statistics(raw, offsets)
                 failed = (stats["n_words"] < 50) | (100 * stats["n_repeat_words"] > 50 * stats["n_words"])
-                if not full:
-                    yield pa.RecordBatch.from_arrays([pa.array([x or "" for x in own]), pa.array(mean.round(3)), pa.array(failed)], names=["lang", "log_perplexity", "failed"])
-                    continue
-                low, high = (np.array([bands.get(x or "", (0.0, np.inf))[i] for x in own]) for i in (0, 1))
-                kept = ~failed & (mean >= low) & (mean <= high)
-                values = [*(pa.array(stats[c].astype(np.int64)) for c in COUNTS), pa.array(mean), pa.array(failed), pa.array(kept)]
-                yield pa.RecordBatch.from_arrays([*(batch.column(c).slice(row, end - row) for c in names), *values], names=[*(f"own_{i}" for i in range(len(names))), *COUNTS, "log_perplexity", "base_failed", "kept"])
+                values = [*(pa.array(stats[c].astype(np.int64)) for c in COUNTS), pa.array(failed), batch.column("lang").slice(row, end - row)]
+                rows.append(pa.RecordBatch.from_arrays([*(batch.column(c).slice(row, end - row) for c in names), *values], names=[*names, *COUNTS, "base_failed", "lang"]))
+                held.append(((doc + size).astype(np.int32), first, second))
+                marks.append(least)
+                size, words = size + end - row, words + len(doc)
+        if rows:
+            yield bodies()
+
+    return run
+
+
+class _Part:
+    """The pairs of one part, added up over all blocks."""
+
+    def __init__(self, messages: list):
+        self.blocks, self.tongues, cols = [], {}, [[], [], [], []]
+        copies = {x[1]: _unpacked(x[2]).cumsum() for x in messages if x[0] == "copies"}
+        for body in (x for x in messages if x[:1] == b"P"):
+            name, tongues, rows, own, step, width, second, many, docs = pickle.loads(body[1:])
+            own, width = _unpacked(own), _unpacked(width)
+            step, head = _unpacked(step), _starts(own)
+            total = step.cumsum()
+            first = total - np.repeat(total[head] - step[head], _ends(head, len(own)) - head)
+            code = np.array([self.tongues.setdefault(x, len(self.tongues)) for x in tongues], np.int64)
+            many = _unpacked(many)
+            self.blocks.append((name, rows, len(many), many, docs))
+            counted = many
+            if name in copies:
+                once = np.ones(rows, np.int64)
+                once[copies[name]] = 0
+                counted = np.add.reduceat(once[_unpacked(docs)], many.cumsum() - many)
+            for col, x in zip(cols, (np.repeat(code[own], width), np.repeat(first, width), _unpacked(second), counted), strict=True):
+                col.append(x)
+        lang, first, second, many = (np.concatenate(c) if c else NONE for c in cols)
+        order = np.lexsort((second, first, lang))
+        at = _starts(lang[order], first[order], second[order])
+        #: For each pair of a block its place among the part's pairs.
+        self.place = np.empty(len(order), np.int64)
+        self.place[order] = np.repeat(np.arange(len(at)), _ends(at, len(order)) - at)
+        self.count = np.maximum(np.bincount(self.place, many, len(at)), 1).astype(np.int64)
+        self.lang, self.first, self.second = lang[order][at], first[order][at], second[order][at]
+        self.names = [*self.tongues]
+        order = np.lexsort((self.second, self.lang))
+        at = _starts(self.lang[order], self.second[order])
+        #: Distinct second words, by language and number; for each pair its word's place; pairs of each word.
+        self.word = np.empty(len(order), np.int64)
+        self.word[order] = np.repeat(np.arange(len(at)), _ends(at, len(order)) - at)
+        self.before = _ends(at, len(order)) - at
+        self.words, self.word_lang = self.second[order][at], self.lang[order][at]
+
+    def asked(self, parts: int):
+        """(language, part that counts the words, slice of the words)."""
+        to = (self.words * parts) >> WORD_BITS
+        cuts = _starts(self.word_lang, to)
+        for a, b in zip(cuts, _ends(cuts, len(to)), strict=True):
+            yield self.names[self.word_lang[a]], int(to[a]), slice(int(a), int(b))
+
+
+def _of_counts(count: np.ndarray) -> np.ndarray:
+    """How many are 1, 2, 3, 4, how many there are, and their sum."""
+    return np.array([*((count == i).sum() for i in (1, 2, 3, 4)), len(count), count.sum()], np.int64)
+
+
+def _discounts(n: np.ndarray) -> np.ndarray:
+    """Discounts of counts 1, 2, and 3 and more, from place 1 on."""
+    if not all(n[:4]):
+        return np.array([0, 0.5, 0.75, 0.9])
+    y = n[0] / (n[0] + 2 * n[1])
+    return np.array([0, *(min(max(i - (i + 1) * y * n[i] / n[i - 1], 0.05), i - 0.05) for i in (1, 2, 3))])
+
+
+def _copies(messages):
+    """For each block the places of texts whose mark an earlier text has."""
+    found = [(mark, name, row) for _, (name, rows, marks) in messages for row, mark in zip(rows.tolist(), marks.tolist(), strict=True)]
+    found.sort()
+    held: dict = {}
+    for (mark, name, row), before in zip(found, [(None, None, None), *found], strict=False):
+        if mark == before[0]:
+            held.setdefault(name, []).append(row)
+    for name, rows in held.items():
+        yield name, rows
+
+
+def _marked(parts: int):
+    def run(messages):
+        for _, body in messages:
+            if body[:1] == b"S":
+                name, marks = pickle.loads(body[1:])
+                to, some = (marks % np.uint64(parts)).astype(np.int64), np.flatnonzero(marks)
+                for k in np.unique(to[some]):
+                    rows = some[to[some] == k]
+                    yield int(k), (name, rows, marks[rows])
+
+    return run
+
+
+def _told(parts: int):
+    def run(held):
+        for name, rows in held:
+            rows = _packed(np.diff(np.sort(np.concatenate([np.array(x, np.int64) for x in rows])), prepend=0))
+            for k in range(parts):
+                yield k, ("copies", name, rows)
+
+    return run
+
+
+def _asked(frequent: np.ndarray, parts: int):
+    """Of a part: its second words for the parts that count them, and what the driver adds up."""
+
+    def run(index, messages):
+        part = _Part([x for _, x in messages])
+        for lang, to, at in part.asked(parts):
+            yield to, (index, lang, _packed(np.diff(part.words[at], prepend=0)), _packed(part.before[at]))
+        told = {}
+        for i, lang in enumerate(part.names):
+            told[lang, None] = _of_counts(part.count[part.lang == i])
+        some = np.flatnonzero(np.isin(part.first, frequent))
+        heads = _starts(part.lang[some], part.first[some])
+        for a, b in zip(heads, _ends(heads, len(some)), strict=True):
+            told[part.names[part.lang[some[a]]], int(part.first[some[a]])] = _of_counts(part.count[some[a:b]])
+        if told:
+            yield index, (None, pickle.dumps(told))
+
+    return run
+
+
+def _counted_words(asked: list) -> dict:
+    """For each language: (its words, the number of pairs that end in each) of one part."""
+    held: dict = {}
+    for _, lang, words, before in (x for x in asked if x[0] is not None):
+        held.setdefault(lang, []).append((_unpacked(words).cumsum(), _unpacked(before)))
+    out = {}
+    for lang, found in held.items():
+        words, place = np.unique(np.concatenate([w for w, _ in found]), return_inverse=True)
+        out[lang] = words, np.bincount(place, np.concatenate([n for _, n in found]), len(words)).astype(np.int64)
+    return out
+
+
+def _answers(told):
+    """Natural probabilities of the words that each part has asked for."""
+
+    def run(index, asked):
+        asked = [x for _, x in asked]
+        known = {}
+        for lang, (words, count) in _counted_words(asked).items():
+            n = told.value[lang]
+            cut = _discounts(n)
+            spare = (cut[1] * n[0] + cut[2] * n[1] + cut[3] * (n[4] - n[0] - n[1])) / n[5]
+            known[lang] = words, ((count - cut[np.minimum(count, 3)]) / n[5] + spare / (n[4] + 1)).astype(np.float32)
+        for to, lang, words, _ in (x for x in asked if x[0] is not None):
+            all_words, p = known[lang]
+            yield to, ((lang, index), p[np.searchsorted(all_words, _unpacked(words).cumsum())].tobytes())
 
     return run
 
 
+def _summed(told, frequent: np.ndarray, parts: int):
+    """Of a part with its answers: for each block the texts' sums of logarithms."""
+
+    def run(index, messages):
+        bodies, answers = [], {}
+        for _, x in messages:
+            if isinstance(x, bytes) or x[0] == "copies":
+                bodies.append(x)
+            else:
+                answers[x[0]] = x[1]
+        part = _Part(bodies)
+        lower = np.zeros(len(part.words))
+        for lang, to, at in part.asked(parts):
+            lower[at] = np.frombuffer(answers[lang, to], np.float32)
+        heads = _starts(part.lang, part.first)
+        context = np.repeat(np.arange(len(heads)), _ends(heads, len(part.lang)) - heads)
+        cuts = np.array([_discounts(told.value[x, None]) for x in part.names]).reshape(-1, 4)
+        taken = cuts[part.lang, np.minimum(part.count, 3)]
+        total, spare = np.bincount(context, part.count, len(heads)), np.bincount(context, taken, len(heads))
+        for i in np.flatnonzero(np.isin(part.first[heads], frequent)):
+            lang = part.lang[heads[i]]
+            n = told.value[part.names[lang], int(part.first[heads[i]])]
+            total[i], spare[i] = n[5], cuts[lang, 1] * n[0] + cuts[lang, 2] * n[1] + cuts[lang, 3] * (n[4] - n[0] - n[1])
+        logs = -np.log((part.count - taken + spare[context] * lower[part.word]) / total[context])
+        at = 0
+        for name, rows, grams, many, docs in part.blocks:
+            own = logs[part.place[at : at + grams]]
+            at += grams
+            sums = np.bincount(_unpacked(docs), np.repeat(own, many), rows)
+            some = np.flatnonzero(sums)
+            yield (name[0] * 7919 + name[1]) % parts, (name, _packed(np.diff(some, prepend=0)), sums[some].astype(np.float32).tobytes())
+
+    return run
+
+
+def _scored(messages):
+    """Bodies of blocks with the mean negative logarithm of each text's words as a further column."""
+    import pyarrow as pa
+
+    metas, sums = {}, {}
+    for _, x in messages:
+        if isinstance(x, bytes):
+            if x[:1] == b"R":
+                name, body = pickle.loads(x[1:])
+                metas[name] = body
+        else:
+            sums.setdefault(x[0], []).append(x[1:])
+    for name, body in metas.items():
+        table = pa.ipc.open_stream(body).read_all()
+        total = np.zeros(table.num_rows)
+        # in a fixed order, so that sums of equal parts are equal
+        for step, values in sorted(sums.get(name, []), key=lambda x: x[1]):
+            total[_unpacked(step).cumsum()] += np.frombuffer(values, np.float32)
+        mean = (total / np.maximum(table.column("n_words").to_numpy(), 1)).round(6)
+        sink = pa.BufferOutputStream()
+        table = table.append_column("log_perplexity", pa.array(mean))
+        with pa.ipc.new_stream(sink, table.schema, options=pa.ipc.IpcWriteOptions(compression="zstd")) as out:
+            out.write_table(table)
+        yield (sink.getvalue().to_pybytes(),)
+
+
+def scored(docs: DataFrame, names: list[str], schema: str) -> DataFrame:
+    """``docs`` (``names``, lang, text) without text, with counts, base_failed and log_perplexity."""
+    spark = docs.sparkSession
+    parts = shuffle_width(spark)
+    frequent = _frequent(docs)
+    # the same partitions and partitioner all along: only what is new moves
+    sent = docs.mapInArrow(_sent(names, frequent, parts), "part int, body binary").rdd.map(lambda r: (r[0], bytes(r[1]))).partitionBy(parts)
+    width = sent.getNumPartitions()
+    copies = sent.mapPartitions(_marked(parts)).partitionBy(width).mapPartitions(_copies).groupByKey(width).mapPartitions(_told(parts)).partitionBy(width)
+    rows, sent = sent, sent.union(copies)
+    asked = sent.mapPartitionsWithIndex(_asked(frequent, parts)).partitionBy(width)
+    pairs = asked.filter(lambda x: x[1][0] is None).flatMap(lambda x: pickle.loads(x[1][1]).items()).reduceByKey(lambda a, b: a + b).collectAsMap()
+    words = asked.mapPartitions(lambda xs: [(k, _of_counts(c)) for k, (_, c) in _counted_words([x for _, x in xs]).items()]).reduceByKey(lambda a, b: a + b).collectAsMap()
+    told_words, told_pairs = spark.sparkContext.broadcast(words), spark.sparkContext.broadcast(pairs)
+    answers = asked.mapPartitionsWithIndex(_answers(told_words)).partitionBy(width)
+    sums = sent.union(answers).mapPartitionsWithIndex(_summed(told_pairs, frequent, parts)).partitionBy(width)
+    out = spark.createDataFrame(rows.union(sums).mapPartitions(_scored), "body binary", verifySchema=False)
+
+    def opened(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            for body in batch.column("body"):
+                yield from pa.ipc.open_stream(body.as_buffer()).read_all().to_batches()
+
+    return out.mapInArrow(opened, schema)
+
+
 class QualityRules:
     """Perplexity bands of each language over all of ``docs`` (doc_id, text, lang).
 
     A band reaches ``low`` and ``high`` times the distance between a language's median log
-    perplexity and its quartiles from the median, and ``least`` (below, above) at least, over the
+    perplexity and its quartiles from the median, and ``least`` at least, over the
     documents that the base rules let pass. Null texts are empty, null languages a
     language of their own. An empty text has perplexity 1 and fails the base rules.
     """
 
-    def __init__(self, docs: DataFrame, low: float = 8.0, high: float = 12.0, least: tuple[float, float] = (0.13, 0.25)):
+    def __init__(self, docs: DataFrame, low: float = 8.0, high: float = 12.0, least: float = 0.45):
         bounded_batches(docs.sparkSession)
-        self.docs = docs
-        narrow = docs.select("lang", F.coalesce("text", F.lit("")).alias("text"))
-        self.models = docs.sparkSession.sparkContext.broadcast(train(narrow))
-        first = narrow.mapInArrow(_judged(self.models, {}, [], False), "lang string, log_perplexity double, failed boolean")
-        found = first.where("not failed").groupBy("lang").agg(F.percentile("log_perplexity", F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75))).alias("q"))
-        self.bands = {}
-        for r in found.collect():  # a row for each language with a model
-            a, b, c = r.q
-            self.bands[r.lang] = (b - max(least[0], low * (b - a)), b + max(least[1], high * (c - b)))
+        self.docs, self.low, self.high, self.least = docs, low, high, least
 
     def judged(self, *keep: str) -> DataFrame:
         """Each row's ``keep`` columns, counts, log_perplexity, base_failed and kept."""
-        fields = [self.docs.schema[c] for c in keep]
-        source = self.docs.select(*keep, F.coalesce("lang", F.lit("")).alias("lang_"), F.coalesce("text", F.lit("")).alias("text_"))
-        source = source.toDF(*(f"own_{i}" for i in range(len(keep))), "lang", "text")
         names = [f"own_{i}" for i in range(len(keep))]
-        schema = ", ".join([*(f"own_{i} {f.dataType.simpleString()}" for i, f in enumerate(fields)), *(f"{c} long" for c in COUNTS), "log_perplexity double, base_failed boolean, kept boolean"])
-        out = source.mapInArrow(_judged(self.models, self.bands, names, True), schema)
+        source = self.docs.select(*keep, F.col("lang").alias("lang_"), F.coalesce("text", F.lit("")).alias("text_")).toDF(*names, "lang", "text")
+        schema = ", ".join([*(f"{n} {self.docs.schema[c].dataType.simpleString()}" for n, c in zip(names, keep, strict=True)), *(f"{c} long" for c in COUNTS), "base_failed boolean, lang string, log_perplexity double"])
+        held = scored(source, names, schema)
+        q = F.percentile(F.round("log_perplexity", 3), F.array(F.lit(0.25), F.lit(0.5), F.lit(0.75)))
+        #: For each language the lowest and highest log perplexity that stays.
+        self.bands = {}
+        for r in held.where("not base_failed").groupBy("lang").agg(q.alias("q")).collect():
+            a, b, c = r.q
+            self.bands[r.lang] = (b - max(self.least, self.low * (b - a)), b + max(self.least, self.high * (c - b)))
+        bands = self.docs.sparkSession.createDataFrame([(k, *v) for k, v in self.bands.items()], "band_lang string, band_low double, band_high double")
+        held = held.join(F.broadcast(bands), F.col("lang").eqNullSafe(F.col("band_lang")), "left")
+        kept = ~F.col("base_failed") & F.coalesce(F.col("log_perplexity").between(F.col("band_low"), F.col("band_high")), F.lit(False))
+        out = held.select(*names, *COUNTS, "log_perplexity", "base_failed", kept.alias("kept"))
         return out.toDF(*keep, *COUNTS, "log_perplexity", "base_failed", "kept") if not set(keep) & {*COUNTS, "kept"} else out
 
     def kept(self) -> DataFrame:

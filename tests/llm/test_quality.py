@@ -1,10 +1,16 @@
+import math
 import random
+from collections import Counter
 
+import numpy as np
+import pytest
 from brute import WORDS
 from pyspark.sql import types as T
 
+from kdiff.llm import quality
 from kdiff.llm.quality import QualityRules
 
+
 SCHEMA = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("lang", T.StringType()), T.StructField("kept", T.StringType())])
 
 
@@ -46,3 +52,41 @@ def test_bands_reject_other_text_and_keep_plain_text(spark):
 def test_empty_table(spark):
     rules = QualityRules(spark.createDataFrame([], SCHEMA))
     assert rules.judged("doc_id").collect() == [] and rules.kept().collect() == []
+
+
+def discounts(counts):
+    n = [sum(c == i for c in counts) for i in (1, 2, 3, 4)]
+    if not all(n):
+        return [0, 0.5, 0.75, 0.9]
+    y = n[0] / (n[0] + 2 * n[1])
+    return [0, *(min(max(i - (i + 1) * y * n[i] / n[i - 1], 0.05), i - 0.05) for i in (1, 2, 3))]
+
+
+def word_pairs(texts):
+    """Mean negative log probability of each text's words, from plain counts of pairs."""
+    lines = [[w.lower() for w in WORDS.findall(t)] for t in texts]
+    pairs = Counter(p for x in lines for p in zip([None, *x], x, strict=False))
+    before, total, taken, cut = Counter(w for _, w in pairs), Counter(), Counter(), discounts(pairs.values())
+    for (v, _), c in pairs.items():
+        total[v] += c
+        taken[v] += cut[min(c, 3)]
+    low = discounts(before.values())
+    spare = sum(low[min(c, 3)] for c in before.values()) / len(pairs)
+    word = {w: (c - low[min(c, 3)]) / len(pairs) + spare / (len(before) + 1) for w, c in before.items()}
+    p = {(v, w): (c - cut[min(c, 3)] + taken[v] * word[w]) / total[v] for (v, w), c in pairs.items()}
+    return [sum(-math.log(p[x]) for x in zip([None, *x], x, strict=False)) / max(len(x), 1) for x in lines]
+
+
+@pytest.mark.parametrize("frequent", [False, True])
+def test_model_against_brute_force(spark, monkeypatch, frequent):
+    rng = random.Random(11)
+    vocab = [rng.choice("abcdefgh") + rng.choice("äëïß") + str(i) for i in range(400)]
+    texts = [" ".join(vocab[min(int(rng.expovariate(0.02)), 399)] for _ in range(rng.randrange(150))) for _ in range(160)]
+    rows = [(i, t, rng.choice(["en", "fr", "", None]), "x") for i, t in enumerate(texts)]
+    if frequent:
+        raw = " ".join(vocab[:40]).encode()
+        monkeypatch.setattr(quality, "_frequent", lambda _: np.sort(quality._pairs(np.frombuffer(raw, np.uint8), np.array([0, len(raw)]))[2]))
+    got = {r.doc_id: r.log_perplexity for r in QualityRules(spark.createDataFrame(rows, SCHEMA).repartition(5)).judged("doc_id").collect()}
+    for lang in ("en", "fr", "", None):
+        own = [r for r in rows if r[2] == lang]
+        assert [got[r[0]] for r in own] == pytest.approx(word_pairs([r[1] for r in own]), abs=1e-4)
