@@ -1,6 +1,7 @@
 import math
 import random
 from collections import Counter
+from pathlib import Path
 
 import numpy as np
 import pytest
@@ -10,6 +11,7 @@ from pyspark.sql import types as T
 from kdiff.llm import quality
 from kdiff.llm.quality import QualityRules
 
+SF = "/root/testdata/sf0.1"
 
 SCHEMA = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("lang", T.StringType()), T.StructField("kept", T.StringType())])
 
@@ -90,3 +92,34 @@ def test_model_against_brute_force(spark, monkeypatch, frequent):
     for lang in ("en", "fr", "", None):
         own = [r for r in rows if r[2] == lang]
         assert [got[r[0]] for r in own] == pytest.approx(word_pairs([r[1] for r in own]), abs=1e-4)
+
+
+def test_words_in_meaningless_order_are_less_likely(spark):
+    """What the corpus says about order counts: the same words, shuffled, are told from prose."""
+    rng = random.Random(2)
+    after = {f"w{i}": [f"w{rng.randrange(300)}" for _ in range(4)] for i in range(300)}
+
+    def prose():
+        words = ["w%d" % rng.randrange(300)]
+        while len(words) < 100:
+            words.append(rng.choice(after[words[-1]]))
+        return words
+
+    plain = [prose() for _ in range(200)]
+    mixed = [rng.sample(x, len(x)) for x in (prose() for _ in range(5))]
+    docs = spark.createDataFrame([(i, " ".join(x), "en", "x") for i, x in enumerate(plain + mixed)], SCHEMA)
+    assert {r.doc_id for r in QualityRules(docs).kept().collect()} == set(range(200))
+
+
+@pytest.mark.skipif(not Path(SF).exists(), reason="test tables are not here")
+def test_labelled_junk_goes_and_good_text_stays(spark):
+    """Of the labelled documents that the base rules let pass."""
+    labels = spark.read.parquet(f"{SF}/labels.parquet").select("doc_id", "quality")
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    rows = QualityRules(docs).judged("doc_id", "text").join(labels, "doc_id").where("not base_failed").collect()
+    share = lambda some: sum(r.kept for r in some) / len(some)
+    junk = [r for r in rows if r.quality == 0]
+    good = [r for r in rows if r.quality == 1]
+    assert share(good) >= 0.94
+    between, rest = [r for r in junk if " | " in r.text], [r for r in junk if " | " not in r.text]
+    assert share(between) <= 0.2 and share(rest) <= 0.05
