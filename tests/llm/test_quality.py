@@ -123,3 +123,16 @@ def test_labelled_junk_goes_and_good_text_stays(spark):
     assert share(good) >= 0.94
     between, rest = [r for r in junk if " | " in r.text], [r for r in junk if " | " not in r.text]
     assert share(between) <= 0.2 and share(rest) <= 0.05
+
+
+def test_every_language_has_its_own_model_and_band(spark):
+    """Seventy languages of different words: clean text of the smallest stays, and other languages' text in it goes."""
+    rng = random.Random(8)
+    words = {n: ["".join(rng.choice("abcdefghij") for _ in range(5)) for _ in range(60)] for n in range(70)}
+    text = lambda n: " ".join(rng.choice(words[n]) for _ in range(80))
+    tongues = [*(f"l{n}" for n in range(68)), "", None]
+    rows = [(1000 * n + i, text(n), tongues[n], "x") for n in range(70) for i in range(10 if n >= 64 else 14)]
+    odd = [(100_000 + n, text((n + 1) % 70), tongues[n], "x") for n in range(64, 70)]
+    rules = QualityRules(spark.createDataFrame(rows + odd, SCHEMA))
+    assert {r.doc_id for r in rules.kept().collect()} == {r[0] for r in rows}
+    assert set(rules.bands) == set(tongues)
