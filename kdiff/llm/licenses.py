@@ -1,6 +1,6 @@
 """Licence scan: sentences become identifiers, and runs of identifiers licences.
 
-A text is cut into sentences, each normalised and looked up among known licence sentences.
+A text is cut into sentences, wrapped ones put together, each normalised and looked up among known licence sentences.
 The identifiers in order, unknown sentences left out, are matched against ordered rules:
 earlier rules win, and what one has used no later one uses again.
 """
@@ -50,17 +50,32 @@ RULES = (
 )
 #: Sentences with one of these words that are not known are counted.
 HINTS = "licen[cs]e|copyright|warrant|redistribut|all rights"
-#: Ends of sentences: a mark before white space or the end, a colon before a line's end, a blank or item line.
-END = r"(?:[.!?;]+(?=\s|$)|:\s*\n|\n\s*\n|\n)"
+#: Ends of sentences: a mark before white space or the end, a colon before a line's end, a line without letters and digits, an item line.
+END = r"(?:[.!?;]+(?=\s|$)|:\s*\n|\n[^A-Za-z0-9\n]*\n|\n(?=[^\S\n]*\(?[0-9A-Za-z]{1,2}[.)]\s))"
 
 
 def normalised(sentence: Column) -> Column:
     return F.trim(F.regexp_replace(F.regexp_replace(F.lower(sentence), "licence", "license"), "[^a-z0-9]+", " "))
 
 
-def sentences(text: Column, end: str = END) -> Column:
-    """Normalised sentences of a text, line by line; a sentence that a line break cuts is not put together again."""
-    return F.filter(F.transform(F.split(text, end), normalised), lambda s: s != "")
+def sentences(text: Column, known, end: str = END) -> Column:
+    """Normalised sentences of a text. Last lines that make a known sentence together are one, other lines one each.
+
+    Normalising drops what leads a comment's lines.
+    """
+    wrapped = "(?:^|\n)(" + "|".join(s.replace(" ", "[ \n]") for s in known) + ")$"
+
+    def joined(sentence):
+        lines = F.array_join(F.filter(F.transform(F.split(sentence, "\n"), normalised), lambda s: s != ""), "\n")
+
+        def cut(held):
+            last = F.regexp_extract(held, wrapped, 1)
+            before = F.split(F.substring(held, F.lit(1), F.length(held) - F.length(last)), "\n")
+            return F.when(last != "", F.concat(before, F.array(F.replace(last, F.lit("\n"), F.lit(" "))))).otherwise(F.split(held, "\n"))
+
+        return F.flatten(F.transform(F.array(lines), cut))
+
+    return F.filter(F.flatten(F.transform(F.split(text, end), joined)), lambda s: s != "")
 
 
 class LicenseScan:
@@ -75,7 +90,7 @@ class LicenseScan:
     def found(self, docs: DataFrame) -> DataFrame:
         """(doc_id, sentence_ids, matches, licenses, n_unknown) of each row: matches are 'licence=identifiers', in order."""
         text = F.coalesce(F.col("text"), F.lit(""))
-        hinted = F.filter(sentences(text), lambda s: s.rlike(HINTS) | s.isin(*self.known.values()))
+        hinted = F.filter(sentences(text, self.known.values()), lambda s: s.rlike(HINTS) | s.isin(*self.known.values()))
         table = F.create_map(*(F.lit(x) for k, s in self.known.items() for x in (s, k)))
         listed = F.when(text.rlike("(?i)" + HINTS.replace("licen[cs]e", "licen[cs]|permission|liable|public domain")), hinted).otherwise(F.array().cast("array<string>"))
         held = docs.select("doc_id", listed.alias("s_"))

@@ -1,6 +1,8 @@
+import textwrap
+
 from pyspark.sql import types as T
 
-from kdiff.llm.licenses import LicenseScan
+from kdiff.llm.licenses import SENTENCES, LicenseScan
 
 SCHEMA = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("ids", T.StringType())])
 MIT = (
@@ -26,5 +28,19 @@ def test_sequences_win_over_single_sentences(spark):
     assert got[8][1].split() == ["G1"] * 400 and got[8][3] == "GPL-3.0-only"
 
 
+def test_wrapped_texts_and_commented_headers(spark):
+    wrap = lambda text, lead="": "\n".join(textwrap.wrap(text, 72, initial_indent=lead, subsequent_indent=lead))
+    whole = lambda k: SENTENCES[k].capitalize() + "."
+    mit = "\n\n".join(wrap(x) for x in MIT.replace("\n\n", "\n").split("\n"))
+    titled = mit.replace("MIT Licence\n\n", "MIT Licence\nCopyright (c) 2020 Somebody\n")
+    bsd = wrap(whole("B1").replace(".", ":")) + "\n\n" + "\n".join(wrap(f"{i}. {whole(k)}") for i, k in ((1, "B2"), (2, "B3"), (3, "B4"))) + "\n\n" + wrap(whole("B5"))
+    gpl = "/*\n" + "\n *\n".join(wrap(x, " * ") for x in (whole("G2"), whole("G3") + " " + whole("G4"))) + "\n */\nint x;"
+    apache = "\r\n".join([*(wrap(f"{whole('A6')} {whole('A2')}", "# ").split("\n")), "#", *wrap(f"{whole('A4')} {whole('A5')}", "# ").split("\n")])
+    rows = [(i, t, "x") for i, t in enumerate([mit, titled, bsd, gpl, apache])]
+    got = [(r.matches, r.n_unknown) for r in LicenseScan().found(spark.createDataFrame(rows, SCHEMA)).orderBy("doc_id").collect()]
+    assert got[:2] == [("MIT=M6,MIT=M2 M3 M4", 0), ("MIT=M6,MIT=M2 M3 M4", 1)]
+    assert got[2:] == [("BSD-3-Clause=B1 B2 B3 B4 B5", 0), ("GPL-3.0-or-later=G2 G3 G4", 0), ("Apache-2.0=A6 A2 A4 A5", 0)]
+
+
 def test_empty_table(spark):
     assert LicenseScan().found(spark.createDataFrame([], SCHEMA)).collect() == []
