@@ -429,7 +429,7 @@ def vary_l(spark, sf_dir):
 
 @query()
 def vary_m(spark, sf_dir):
-    return w.vary_m(spark, sf_dir, n=3)
+    return w.vary_m(spark, sf_dir, lengths=(100, 150, 200, 250, 300), n=100)
 
 
 @query()

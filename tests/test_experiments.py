@@ -2,6 +2,7 @@ from pathlib import Path
 
 import pytest
 
+from kdiff import catalog
 from kdiff.plans import experiments as ex
 from kdiff.plans import workloads as w
 
@@ -33,3 +34,11 @@ def test_two_step_experiments(spark):
 def test_contamination(spark):
     rows = w.contamination_scan(spark, SF).collect()
     assert rows and all(r.hits >= r.docs >= 1 and r.least <= 4 for r in rows)
+
+
+def test_vary_m_is_registered_with_all_patterns_and_lengths(spark, monkeypatch):
+    asked = []
+    reads = w.reads
+    monkeypatch.setattr(w, "reads", lambda *a: asked.append(a[-1]) or reads(*a))
+    rows = catalog.QUERIES["vary_m"](spark, SF).collect()
+    assert sorted(r.m for r in rows) == [100, 150, 200, 250, 300] and asked == [100] * 5
