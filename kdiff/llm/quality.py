@@ -458,7 +458,7 @@ class QualityRules:
     language of their own. An empty text has perplexity 1 and fails the base rules.
     """
 
-    def __init__(self, docs: DataFrame, low: float = 5.0, high: float = 4.0, least: float = 0.45):
+    def __init__(self, docs: DataFrame, low: float = 6.0, high: float = 4.0, least: float = 0.45):
         bounded_batches(docs.sparkSession)
         self.docs, self.low, self.high, self.least = docs, low, high, least
 
