@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from kdiff.functions.session import bounded_batches
@@ -43,6 +43,21 @@ def whole_text(df: DataFrame, *keep: str) -> DataFrame:
     return df.select(*keep, F.coalesce(F.col("text"), F.lit("")).alias("text"))
 
 
+def n_words(text: Column) -> Column:
+    """Number of words of ``WORD`` in a text that is not null, without a list of them.
+
+    White space becomes the space, each run of it one mark, and what is counted is the marks before
+    words; every step is a replacement of bytes, so a long text costs no objects of its own.
+    """
+    mark = "\x1f"  # a word's character elsewhere: taken out first, where only counts matter
+    s = F.replace(text, F.lit(mark), F.lit("x"))
+    for c in "\t\n\x0b\x0c\r":
+        s = F.replace(s, F.lit(c), F.lit(" "))
+    s = F.replace(F.concat(F.lit(" "), s), F.lit(" "), F.lit(" " + mark))
+    s = F.replace(s, F.lit(mark + " "), F.lit(""))
+    return F.octet_length(s) - F.octet_length(F.replace(s, F.lit(mark), F.lit(""))) - F.when(s.endswith(mark), 1).otherwise(0)
+
+
 def shuffle_width(spark: SparkSession, at_least: int = 1) -> int:
     """The session's number of shuffle partitions, ``at_least`` as a floor."""
     return max(at_least, int(spark.conf.get("spark.sql.shuffle.partitions")))

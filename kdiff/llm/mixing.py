@@ -16,7 +16,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from kdiff.llm.common import WORD, cut
+from kdiff.llm.common import cut, n_words
 
 LEVELS = ("domain", "lang", "source")
 MADE = ("domain", "n_tokens", "epoch", "taken")
@@ -68,9 +68,11 @@ class Mixture:
     def __init__(self, docs: DataFrame, domain: Column, weights: dict[tuple[str, str], float] | None = None, budget: int | None = None, epochs: int = 3, seed: str = "mix"):
         self.docs, self.epochs, self.seed, self.weights = docs, epochs, seed, weights or {}
         clean = lambda c: F.coalesce(c.cast("string"), F.lit(""))
-        self.n_tokens = F.greatest(F.regexp_count(F.coalesce("text", F.lit("")), F.lit(WORD)), F.lit(1)).cast("long")
+        self.n_tokens = F.greatest(n_words(F.coalesce("text", F.lit(""))), F.lit(1)).cast("long")
         self.key = F.struct(clean(domain).alias("domain"), clean(F.col("lang")).alias("lang"), clean(F.col("source")).alias("source"))
-        self.sized = docs.select(F.col("doc_id"), self.key.alias("leaf"), self.n_tokens.alias("n_tokens"))
+        #: Everything but the texts, counted once and written; budgets, borders and small results come from it.
+        self.light = [c for c in docs.columns if c != "text"]
+        self.sized = cut(docs.select(*(F.col(c).alias(f"own_{i}") for i, c in enumerate(self.light)), F.col("doc_id").alias("doc_id_"), self.key.alias("leaf"), self.n_tokens.alias("n_tokens")))
         self.leaves = cut(self.sized.groupBy("leaf").agg(F.sum("n_tokens").alias("supply"), F.count("*").alias("docs")))
         self.budget = budget if budget is not None else (self.leaves.agg(F.sum("supply")).first()[0] or 0)
 
@@ -103,7 +105,7 @@ class Mixture:
         if few:
             return rows.join(F.broadcast(plan), "leaf")
         salted = plan.withColumn("salt_", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
-        own = F.pmod(F.xxhash64("doc_id_" if "doc_id_" in rows.columns else "doc_id"), F.lit(SALTS)).cast("int")
+        own = F.pmod(F.xxhash64("doc_id_", "n_tokens"), F.lit(SALTS)).cast("int")
         return rows.withColumn("salt_", own).join(salted, ["leaf", "salt_"]).drop("salt_")
 
     def chosen(self, *keep: str) -> DataFrame:
@@ -123,11 +125,14 @@ class Mixture:
         plan = cut(self.plan())
         bucket = lambda: F.floor(F.col("place_") * F.col("buckets") / F.lit(float(16**DIGITS))).cast("long")
         few = plan.count() <= BROADCAST_LEAVES
-        placed = self._with(self.sized, plan.where("rest > 0"), few).withColumn("place_", place(self.seed, F.col("whole"), F.col("doc_id"))).withColumn("bucket_", bucket())
+        placed = self._with(self.sized.select("doc_id_", "leaf", "n_tokens"), plan.where("rest > 0"), few).withColumn("place_", place(self.seed, F.col("whole"), F.col("doc_id_"))).withColumn("bucket_", bucket())
         sums = placed.groupBy("leaf", "bucket_", "rest").agg(F.sum("n_tokens").alias("t"))
         w = Window.partitionBy("leaf").orderBy("bucket_").rowsBetween(Window.unboundedPreceding, -1)
         edge = sums.withColumn("before_", F.coalesce(F.sum("t").over(w), F.lit(0))).where("before_ < rest").groupBy("leaf").agg(F.max("bucket_").alias("edge"), F.max("before_").alias("before_"))
-        full = self.docs.select(*(F.col(c).alias(f"own_{i}") for i, c in enumerate(keep)), F.col("doc_id").alias("doc_id_"), self.key.alias("leaf"), self.n_tokens.alias("n_tokens"))
+        if set(keep) <= set(self.light):
+            full = self.sized.select(*(F.col(f"own_{self.light.index(c)}").alias(f"own_{i}") for i, c in enumerate(keep)), "doc_id_", "leaf", "n_tokens")
+        else:  # texts are kept along, so they are read again
+            full = self.docs.select(*(F.col(c).alias(f"own_{i}") for i, c in enumerate(keep)), F.col("doc_id").alias("doc_id_"), self.key.alias("leaf"), self.n_tokens.alias("n_tokens"))
         joined = self._with(full, plan.join(edge, "leaf", "left"), few)
         joined = joined.withColumn("place_", place(self.seed, F.col("whole"), F.col("doc_id_"))).withColumn("bucket_", bucket())
         made = [F.col(f"own_{i}") for i in range(len(keep))] + [F.col("leaf.domain").alias("domain"), F.col("n_tokens")]
