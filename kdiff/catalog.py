@@ -207,8 +207,8 @@ def exact_trace(spark, sf_dir):
     return se.exact_search(*events_index(spark, sf_dir), trace=True)
 
 
-@query("""with p as (select item_id as pattern_id, regexp_replace(lower(text), '[^a-z ]', '', 'g') as x from benchmark), r as (select *, ceil(length(x) / 10)::int as r from p where length(x) > 0), c as (select *, ceil(length(x) / r)::int as n from r),
-    q as (select *, unnest(generate_series(1, n)) as i from c) select pattern_id, i::bigint as i, ((i - 1) * r)::bigint as "offset", substr(x, (i - 1) * r + 1, r) as piece, (20 // n)::bigint as k1 from q""")
+@query("""with p as (select item_id as pattern_id, regexp_replace(lower(text), '[^a-z ]', '', 'g') as x from benchmark), c as (select *, least(length(x), 10) as n, length(x) as m from p where length(x) > 0),
+    q as (select *, unnest(generate_series(1, n)) as i from c) select pattern_id, i::bigint as i, ((i - 1) * m // n)::bigint as "offset", substr(x, (i - 1) * m // n + 1, i * m // n - (i - 1) * m // n) as piece, (20 // n)::bigint as k1 from q""")
 def pieces(spark, sf_dir):
     return partition.split_pattern(w.benchmark_patterns(spark, sf_dir), 10, 20).drop("x")
 

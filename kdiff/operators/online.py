@@ -1,4 +1,4 @@
-"""Online methods: they read the text and need no index. All return the places where matches end.
+"""Methods that read the text and need no stored index. All return the places where matches end.
 
 Each takes separated texts, a pattern and k, and gives (places, distances, work): work counts
 the matrix entries evaluated, the symbols verified and the windows.
@@ -10,8 +10,9 @@ import numpy as np
 
 from kdiff.operators import kernels
 from kdiff.operators.kernels import SEPARATOR, Texts
+from kdiff.operators.suffixtree import SuffixTree
 
-METHODS = ("dp", "online_cutoff", "online_stretch_linear", "online_stretch_sublinear", "exact_pieces")
+METHODS = ("dp", "online_cutoff", "online_stretch_linear", "online_stretch_sublinear", "exact_pieces", "suffix_tree_walk")
 
 
 def full_matrix(texts: Texts, x: np.ndarray, k: int):
@@ -21,29 +22,36 @@ def full_matrix(texts: Texts, x: np.ndarray, k: int):
 
 
 def cutoff(texts: Texts, x: np.ndarray, k: int):
-    """Columns down to the last entry within k; all texts advance together, one symbol at a time."""
+    """Columns down to the last entry within k; all texts advance together, one symbol at a time.
+
+    A matrix holds a column for each text; rows below the deepest live entry are not touched. ``cells`` counts what is evaluated.
+    """
     m, order = len(x), np.argsort(-texts.sizes, kind="stable")
     sizes, starts = texts.sizes[order], texts.starts[order]
-    column = np.minimum(np.broadcast_to(np.arange(m + 1), (len(order), m + 1)), k + 1).astype(np.int32)
-    top = np.full(len(order), min(k, m), np.int64)
-    places, distances, cells = [], [], 0
-    i = np.arange(m + 1, dtype=np.int32)
+    kind = np.int16 if m + k < 30_000 else np.int32
+    codes, own = texts.codes.astype(np.uint32), x.astype(np.uint32)[:, None]
+    i = np.arange(m + 1, dtype=kind)[:, None]
+    column = np.repeat(np.minimum(i, kind(k + 1)), len(order), axis=1)
+    deep, places, distances, cells = min(k + 1, m), [], [], 0
     for j in range(int(sizes.max(initial=0))):
         lanes = int(np.searchsorted(-sizes, -j, side="left"))  # texts longer than j
-        symbols = texts.codes[starts[:lanes] + j]
-        deep = min(m, int(top[:lanes].max()) + 1)
-        old = column[:lanes, : deep + 1]
-        new = old + 1
-        np.minimum(new[:, 1:], old[:, :-1] + (x[None, :deep] != symbols[:, None]), out=new[:, 1:])
-        new[:, 0] = 0
-        new = np.minimum.accumulate(new - i[: deep + 1], axis=1) + i[: deep + 1]
-        new = np.minimum(new, k + 1)
-        cells += int(np.minimum(top[:lanes] + 1, m).sum())
-        column[:lanes, : deep + 1] = new
-        top[:lanes] = deep - (new[:, ::-1] <= k).argmax(1)
-        if deep == m and (hit := np.flatnonzero(new[:, m] <= k)).size:
+        symbols = codes[starts[:lanes] + j]
+        old = column[: deep + 1, :lanes]
+        new = old + kind(1)
+        np.minimum(new[1:], old[:-1] + (own[:deep] != symbols), out=new[1:])
+        new[0] = 0
+        new -= i[: deep + 1]
+        np.minimum.accumulate(new, axis=0, out=new)
+        new += i[: deep + 1]
+        np.minimum(new, kind(k + 1), out=new)
+        cells += deep * lanes
+        column[: deep + 1, :lanes] = new
+        if deep == m and (hit := np.flatnonzero(new[m] <= k)).size:
             places.append(starts[hit] + j)
-            distances.append(new[hit, m])
+            distances.append(new[m, hit])
+        # rows at and above the deepest live one are looked at next; a dead row is never entered again but from it
+        live = (new <= k).any(1)
+        deep = min(m, deep + 1 - int(live[::-1].argmax()))
     at = np.concatenate(places) if places else np.zeros(0, np.int64)
     d = np.concatenate(distances).astype(np.int64) if places else np.zeros(0, np.int64)
     order = np.argsort(at, kind="stable")
@@ -51,19 +59,32 @@ def cutoff(texts: Texts, x: np.ndarray, k: int):
 
 
 class Substrings:
-    """Trie of all substrings of a pattern; gives the longest match at many text places at once."""
+    """Suffix automaton of a pattern; gives the longest match at many text places at once."""
 
     def __init__(self, x: np.ndarray):
         self.symbols = np.unique(x)
-        small = np.searchsorted(self.symbols, x)
-        rows = [[-1] * len(self.symbols)]
-        for j in range(len(x)):
-            node = 0
-            for c in small[j:]:
-                if rows[node][c] < 0:
-                    rows[node][c] = len(rows)
-                    rows.append([-1] * len(self.symbols))
-                node = rows[node][c]
+        rows, link, size, last = [[-1] * len(self.symbols)], [-1], [0], 0
+        for c in np.searchsorted(self.symbols, x).tolist():
+            new, at = len(rows), last
+            rows.append([-1] * len(self.symbols))
+            link.append(0)
+            size.append(size[last] + 1)
+            while at >= 0 and rows[at][c] < 0:
+                rows[at][c] = new
+                at = link[at]
+            if at >= 0:
+                to = rows[at][c]
+                if size[to] != size[at] + 1:  # a shorter string shares the state: it gets its own
+                    rows.append(list(rows[to]))
+                    link.append(link[to])
+                    size.append(size[at] + 1)
+                    own = len(rows) - 1
+                    while at >= 0 and rows[at][c] == to:
+                        rows[at][c] = own
+                        at = link[at]
+                    link[to] = to = own
+                link[new] = to
+            last = new
         self.next = np.array(rows, np.int64)
 
     def lengths(self, codes: np.ndarray, places: np.ndarray) -> np.ndarray:
@@ -104,18 +125,18 @@ def _verified(texts: Texts, x: np.ndarray, k: int, low: np.ndarray, high: np.nda
     return low[row] + at - base[row], d, {"cells": int(size.sum()) * m, "verified": int(size.sum()), "windows": len(size)}
 
 
-def stretch_linear(texts: Texts, x: np.ndarray, k: int):
+def stretch_linear(texts: Texts, x: np.ndarray, k: int, machine: Substrings | None = None):
     """Texts are cut greedily into longest stretches that occur in the pattern; k + 1 of them that cover too little hold no match's start."""
     m = len(x)
     if k >= (m - 1) // 2:
         return full_matrix(texts, x, k)
-    trie = Substrings(x)
+    machine = machine or Substrings(x)
     end = texts.starts + texts.sizes
     jumps, now = [texts.starts.copy()], texts.starts.copy()
     while (now < end).any():
         live = np.flatnonzero(now < end)
         now = now.copy()
-        now[live] = np.minimum(now[live] + trie.lengths(texts.codes, now[live]) + 1, end[live])
+        now[live] = np.minimum(now[live] + machine.lengths(texts.codes, now[live]) + 1, end[live])
         jumps.append(now)
     jumps += [end] * (k + 2)
     s = np.stack(jumps)
@@ -124,20 +145,20 @@ def stretch_linear(texts: Texts, x: np.ndarray, k: int):
     return _verified(texts, x, k, low[wide], high[wide])
 
 
-def stretch_sublinear(texts: Texts, x: np.ndarray, k: int):
+def stretch_sublinear(texts: Texts, x: np.ndarray, k: int, machine: Substrings | None = None):
     """Blocks of half a match's least length; a block that k + 1 stretches do not leave is skipped, without reading the rest of it."""
     m = len(x)
     b = (m - k) // 2
     if b < 1 or k >= (m - 1) // 2:
         return full_matrix(texts, x, k)
-    trie = Substrings(x)
+    machine = machine or Substrings(x)
     many = texts.sizes // b
     row = np.repeat(np.arange(len(many)), many)
     start = texts.starts[row] + b * (np.arange(len(row)) - np.repeat(np.cumsum(many) - many, many))
     now = start.copy()
     for _ in range(k + 1):
         live = np.flatnonzero(now < start + b)
-        now[live] += trie.lengths(texts.codes, now[live]) + 1
+        now[live] += machine.lengths(texts.codes, now[live]) + 1
     keep = now >= start + b
     row, start = row[keep], start[keep]
     low = np.maximum(start - (m + k - b), texts.starts[row])
@@ -145,12 +166,6 @@ def stretch_sublinear(texts: Texts, x: np.ndarray, k: int):
     return _verified(texts, x, k, low, high)
 
 
-def split_pieces(x: str, pieces: int) -> list[tuple[int, str]]:
-    """(0-based offset, text) of the non-empty pieces of equal length, the last one shorter."""
-    r = -(-len(x) // pieces)
-    return [(i, x[i : i + r]) for i in range(0, len(x), r)]
-
-
 def even_pieces(x: str, pieces: int) -> list[tuple[int, str]]:
     """(0-based offset, text) of exactly ``pieces`` pieces whose lengths differ by one at most."""
     bounds = [i * len(x) // pieces for i in range(pieces + 1)]
@@ -186,17 +201,35 @@ class ExactPieces:
         return out
 
 
+class Scanner:
+    """One method for some patterns; what depends on the patterns alone is made once and serves every slice of a task."""
+
+    def __init__(self, method: str, patterns: list[str], k: int):
+        self.method, self.k, self.codes = method, k, [kernels.encode(x) for x in patterns]
+        self.pieces = ExactPieces(patterns, k) if method == "exact_pieces" else None
+        self.machines = [Substrings(x) for x in self.codes] if method in ("online_stretch_linear", "online_stretch_sublinear") else None
+
+    def run(self, texts: Texts, strings: list[str]):
+        """(pattern number, places, distances, work) for each pattern."""
+        found = self.pieces.windows(strings) if self.pieces else {}
+        tree = SuffixTree(texts, max(map(len, self.codes), default=0) + self.k) if self.method == "suffix_tree_walk" else None
+        for number, x in enumerate(self.codes):
+            if self.pieces:
+                t, low, high = (np.array(c, np.int64) for c in found.get(number, ([], [], [])))
+                yield number, *_verified(texts, x, self.k, texts.starts[t] + low, texts.starts[t] + high)
+            elif tree:
+                at, d, nodes = tree.ends(x, self.k)
+                yield number, at, d, {"cells": nodes * len(x), "verified": 0, "windows": 0}
+            elif self.machines:
+                kernel = stretch_linear if self.method == "online_stretch_linear" else stretch_sublinear
+                yield number, *kernel(texts, x, self.k, self.machines[number])
+            else:
+                yield number, *(full_matrix if self.method == "dp" else cutoff)(texts, x, self.k)
+
+
 def run(method: str, texts: Texts, strings: list[str], patterns: list[str], k: int):
     """(pattern number, places, distances, work) of one method for each pattern."""
-    pieces = ExactPieces(patterns, k).windows(strings) if method == "exact_pieces" else None
-    kernel = {"dp": full_matrix, "online_cutoff": cutoff, "online_stretch_linear": stretch_linear, "online_stretch_sublinear": stretch_sublinear}.get(method)
-    for number, x in enumerate(patterns):
-        codes = kernels.encode(x)
-        if pieces is None:
-            yield number, *kernel(texts, codes, k)
-            continue
-        t, low, high = (np.array(c, np.int64) for c in pieces.get(number, ([], [], [])))
-        yield number, *_verified(texts, codes, k, texts.starts[t] + low, texts.starts[t] + high)
-
-
-__all__ = ["METHODS", "SEPARATOR", "ExactPieces", "Substrings", "even_pieces", "run", "split_pieces"]
+    return Scanner(method, patterns, k).run(texts, strings)
+
+
+__all__ = ["METHODS", "SEPARATOR", "ExactPieces", "Scanner", "Substrings", "even_pieces", "run"]

@@ -16,6 +16,8 @@ from kdiff.sources.corpus import chunks
 
 #: Symbols of a stretch for the online methods and of an index shard; symbols worked on at once.
 STRETCH, SHARD, AT_ONCE = 16_384, 4_000_000, 2_000_000
+#: Methods that work through all stretches side by side have shorter ones, so that there are many.
+SIDE_BY_SIDE, SHORT = ("online_cutoff", "online_stretch_linear"), 2_048
 #: Bytes of patterns that one pass over the data carries; more patterns make more passes.
 PASS_BYTES = 8_000_000
 INDEX_SCHEMA = (
@@ -89,6 +91,7 @@ def _scan(method: str, some, k: int, output: str, stats: bool):
         import pyarrow as pa
 
         patterns, ids = _by_text(some)
+        scanner = online.Scanner(method, patterns, k)
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -101,7 +104,7 @@ def _scan(method: str, some, k: int, output: str, stats: bool):
                 texts = Texts.of(rows, strings)
                 inner = own[rows] - base[rows]
                 columns, work = [[] for _ in range(5)], []
-                for number, at, d, counted in online.run(method, texts, strings, patterns, k):
+                for number, at, d, counted in scanner.run(texts, strings):
                     work.append((number, counted))
                     if stats:
                         continue
@@ -135,7 +138,7 @@ def spread(df: DataFrame) -> DataFrame:
     return df.repartition(cores) if not df.isStreaming and df.rdd.getNumPartitions() < cores else df
 
 
-def search_online(corpus: DataFrame, patterns: DataFrame, k: int, method: str = "online_cutoff", output: str = "minimal", stats: bool = False, stretch: int = STRETCH) -> DataFrame:
+def search_online(corpus: DataFrame, patterns: DataFrame, k: int, method: str = "online_cutoff", output: str = "minimal", stats: bool = False, stretch: int | None = None) -> DataFrame:
     """Hits of ``patterns(pattern_id, x)`` in ``corpus(doc_id, seq)`` by a scan; nothing is shuffled.
 
     Long sequences are cut into stretches with context, each of which reports the ends that it
@@ -145,9 +148,10 @@ def search_online(corpus: DataFrame, patterns: DataFrame, k: int, method: str =
     if method not in online.METHODS:
         raise ValueError(f"method {method!r} is not one of {online.METHODS}")
     made = []
+    stretch = stretch or (SHORT if method in SIDE_BY_SIDE else STRETCH)
     for some in pattern_passes(patterns, k):
         longest = max(len(x) for _, x in some)
-        cut = chunks(corpus, max(stretch, 4 * longest), longest + k + (longest + k if output in ("minimal", "pairs") else 0))
+        cut = chunks(corpus, max(stretch, (8 if method in SIDE_BY_SIDE else 4) * longest), longest + k + (longest + k if output in ("minimal", "pairs") else 0))
         made.append(spread(cut).mapInArrow(_scan(method, some, k, output, stats), WORK if stats else HITS))
     out = _union(made) if made else _empty(corpus, WORK if stats else HITS)
     if stats:
@@ -329,9 +333,37 @@ def exact_search(index: DataFrame, patterns: DataFrame, trace: bool = False) ->
     return _union(made) if made else _empty(index, schema)
 
 
+def _counted(some):
+    def run(batches):
+        import pyarrow as pa
+
+        patterns, ids = _by_text(some)
+        for _, shard, docs, base, own in _shards(batches):
+            whole = not (base > 0).any()
+            out = [[], []]
+            for x, own_ids in zip(patterns, ids, strict=True):
+                _check_context(base, own, len(x))
+                steps = shard.search(shard.codes_of(x))
+                _, low, high = steps[-1]
+                many = high - low
+                if many > 0 and not whole:  # context is in two shards: only ends that this one owns
+                    many = len(_located(shard, docs, base, own, *(np.array([v]) for v in (0, low, high, len(x), 0)), "pairs")[0])
+                if many > 0:
+                    out[0] += own_ids
+                    out[1] += [many] * len(own_ids)
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["pattern_id", "occurrences"])
+
+    return run
+
+
 def count_exact(index: DataFrame, patterns: DataFrame) -> DataFrame:
-    """(pattern_id, occurrences) of the patterns that occur."""
-    return exact_search(index, patterns).groupBy("pattern_id").agg(F.count("*").alias("occurrences"))
+    """(pattern_id, occurrences) of the patterns that occur: the size of the last range of rows.
+
+    Nothing is located but in shards that hold stretches with context, where some rows belong to another shard.
+    """
+    schema = "pattern_id bigint, occurrences bigint"
+    made = [index.mapInArrow(_counted(some), schema) for some in pattern_passes(patterns, 0)]
+    return _union(made).groupBy("pattern_id").agg(F.sum("occurrences").alias("occurrences")) if made else _empty(index, schema)
 
 
 def index_stats(index: DataFrame) -> DataFrame:

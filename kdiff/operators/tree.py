@@ -8,22 +8,26 @@ depth first, so memory stays bounded.
 
 from __future__ import annotations
 
-import heapq
 from dataclasses import dataclass, field
 
 import numpy as np
 
-from kdiff.operators.fmindex import Shard
+from kdiff.operators.fmindex import Shard, suffix_array
 from kdiff.operators.kernels import FAR, a_step_anchored, column_step, key_step
+from kdiff.operators.suffixtree import common_prefixes
 
 PRUNES = ("none", "pattern_suffix", "suffix_list", "similar_paths", "both", "suffix_walk", "dominance")
 #: Matrix entries of a part of the frontier.
 MAX_CELLS = 4_000_000
-#: Distance and length share a number; lengths stay below this.
-BIG = 4096
 COUNTERS = ("nodes", "columns", "cells", "steps", "hits", "cut_empty", "cut_high", "cut_similar", "to_suffix")
 
 
+def packing(m: int, k: int) -> tuple[int, type]:
+    """Factor of distances in numbers that hold a distance (up to m) and a length (up to m + k), and their type."""
+    big = 1 << (m + k + 1).bit_length()
+    return big, np.int32 if (m + 2) * big < 1 << 31 else np.int64
+
+
 @dataclass
 class Found:
     """Hits as arrays, and counters for each pattern and level."""
@@ -99,13 +103,15 @@ class TreeSearch:
         self.width = k if banded and self.similar != "anchored" else self.m + k
         self.max_nodes = max(64, max_cells // (self.m + 1 if self.similar else 2 * self.width + 1))
         self.dominance = prune == "dominance"
+        self.big, self.key_type = packing(self.m, k)
+        self.leaves = PatternLeaves(self.z) if self.suffix == "pattern_suffix" else None
 
     def run(self) -> Found:
         out, m, k = Found(), self.m, self.k
         many = len(self.z)
         place = np.arange(-self.width, self.width + 1)
         band = np.where((place >= 0) & (place <= m), place, FAR).astype(np.int32)
-        key = np.broadcast_to(np.arange(m + 1, dtype=np.int32) * BIG, (many, m + 1)) if self.similar == "free_start" else None
+        key = np.broadcast_to(np.arange(m + 1, dtype=self.key_type) * self.big, (many, m + 1)) if self.similar == "free_start" else None
         a = np.zeros((many, m + 1), np.int64) if self.similar == "anchored" else None
         zero = np.zeros(many, np.int64)
         todo = [_Part(0, zero, zero + self.shard.n, np.arange(many), np.broadcast_to(band, (many, len(band))), key, a)]
@@ -126,7 +132,7 @@ class TreeSearch:
         return out
 
     def _expand(self, part: _Part, out: Found, pool: list) -> list[_Part]:
-        shard, m, k, depth = self.shard, self.m, self.k, part.depth + 1
+        shard, m, k, depth, big = self.shard, self.m, self.k, part.depth + 1, self.big
         base = shard.counts[1:-1]
         low, high = base + shard.all_ranks(part.low), base + shard.all_ranks(part.high)
         parent, symbol = np.nonzero(high > low)
@@ -143,21 +149,21 @@ class TreeSearch:
             key = a = None
             differs = self.z[pattern] != sym[:, None] if self.similar else None
             if self.similar == "free_start":
-                key = key_step(part.key[own].astype(np.int64), differs, BIG).astype(np.int32)
+                key = key_step(part.key[own].astype(np.int64), differs, big).astype(self.key_type)
             elif self.similar == "anchored":
                 full = lambda b, d: b[:, self.width - d : self.width - d + m + 1]
                 a = a_step_anchored(part.a[own], full(part.band[own], part.depth), full(band, depth), differs)
             alive = np.ones(len(own), bool)
-            last = key[:, m] // BIG if self.walk else band[:, m - depth + self.width] if 0 <= m - depth + self.width < band.shape[1] else np.full(len(own), FAR)
+            last = key[:, m] // big if self.walk else band[:, m - depth + self.width] if 0 <= m - depth + self.width < band.shape[1] else np.full(len(own), FAR)
             if self.walk:
-                last = np.where(key[:, m] % BIG == depth, last, FAR)
+                last = np.where(key[:, m] % big == depth, last, FAR)
             hit = last <= k
             if hit.any():
                 out.count("hits", depth, pattern[hit])
                 out.add(pattern[hit], lo[hit], hi[hit], depth, last[hit])
                 if self.stop and "1" in self.rules:
                     alive &= ~hit
-            value = key // BIG if self.walk else band
+            value = key // big if self.walk else band
             least = value.min(1)
             if "3" in self.rules and not self.walk:
                 out.count("cut_high", depth, pattern[alive & (least > k)])
@@ -169,7 +175,7 @@ class TreeSearch:
                 top = value.shape[1] - 1 - live[:, ::-1].argmax(1)
                 i = top if self.walk else np.clip(place[top], 0, m)
                 kept = (key if key is not None else a)[np.arange(len(own)), i]
-                kept = kept % BIG if key is not None else kept
+                kept = kept % big if key is not None else kept
                 gone = alive & live.any(1) & (kept != depth)
                 out.count("cut_similar", depth, pattern[gone])
                 alive &= ~gone
@@ -193,17 +199,28 @@ class TreeSearch:
         return made
 
     def _follow(self, state, out: Found) -> None:
-        """Exact continuation of every live pattern suffix; equal next symbols of a node share one step."""
+        """Exact continuation of every live pattern suffix.
+
+        With the pattern's suffix tree the live suffixes' leaves mark the edges up to the root, and the
+        marked part is visited from the root down, an edge's symbol in one step for all suffixes below it.
+        """
         depth, pattern, low, high, item, j = state
+        own_tree = self.suffix != "suffix_list"
+        if own_tree:
+            order, shared = self.leaves.marked(pattern[item], item, j)
+            item, j = item[order], j[order]
+        done_symbols = 0
         while len(item):
             depth += 1
             if depth > self.m + self.k:
                 return
             symbol = self.z[pattern[item], j]
-            if self.suffix == "suffix_list":
-                group, first = np.arange(len(item)), np.arange(len(item))
+            if own_tree:  # a new edge begins where the next symbol is not shared with the suffix before
+                first = np.flatnonzero(shared <= done_symbols)
+                group = np.cumsum(shared <= done_symbols) - 1
             else:
-                _, first, group = np.unique(item * (self.shard.sigma + 2) + symbol, return_index=True, return_inverse=True)
+                first = group = np.arange(len(item))
+            done_symbols += 1
             own = item[first]
             lo, hi = self.shard.step(low[own], high[own], symbol[first])
             who = pattern[own]
@@ -211,14 +228,16 @@ class TreeSearch:
             out.count("nodes", depth, who[hi > lo])
             out.count("cut_empty", depth, who[hi <= lo])
             pattern, low, high = who, lo, hi
-            keep = (hi > lo)[group]
-            item, j = group[keep], j[keep] + 1
-            done = np.unique(item[j == self.m])
+            item, j, keep = group, j + 1, (hi > lo)[group]
+            done = np.unique(item[keep & (j == self.m)])
             if len(done):
                 out.count("hits", depth, pattern[done])
                 out.add(pattern[done], low[done], high[done], depth, np.full(len(done), self.k))
-                rest = ~np.isin(item, done) if self.stop else j < self.m
-                item, j = item[rest], j[rest]
+                keep &= ~np.isin(item, done) if self.stop else j < self.m
+            if own_tree and keep.any():
+                at = np.flatnonzero(keep)  # what two suffixes share is the least of all between them
+                shared = np.minimum.reduceat(shared, np.append(0, at[:-1] + 1))[: len(at)]
+            item, j = item[keep], j[keep]
 
     def _dominated(self, low, high, pattern, band):
         """A wider range with a column nowhere larger over live entries stands at the same level (test oracle, quadratic)."""
@@ -230,42 +249,45 @@ class TreeSearch:
         return out
 
 
-class PatternSuffixTree:
-    """Tree of a pattern's suffixes with leaf pointers: marks the paths of some suffixes bottom-up, walks them top-down."""
-
-    def __init__(self, pattern: str):
-        self.pattern, self.parent, self.symbol, self.children, self.leaf = pattern, [-1], [""], [{}], []
-        for j in range(len(pattern)):
-            node = 0
-            for c in pattern[j:]:
-                if c not in self.children[node]:
-                    self.children[node][c] = len(self.parent)
-                    self.parent.append(node)
-                    self.symbol.append(c)
-                    self.children.append({})
-                node = self.children[node][c]
-            self.leaf.append(node)
-
-    def mark(self, starts) -> set[int]:
-        """Nodes on the paths of the suffixes that begin at ``starts`` (0-based)."""
-        marked: set[int] = set()
-        for j in starts:
-            node = self.leaf[j]
-            while node > 0 and node not in marked:
-                marked.add(node)
-                node = self.parent[node]
-        return marked
-
-    def walk(self, marked: set[int]) -> list[str]:
-        """Strings of the marked nodes, parents first."""
-        out, todo = [], [(0, "")]
-        while todo:
-            node, text = heapq.heappop(todo)
-            if node:
-                out.append(text)
-            for c, child in self.children[node].items():
-                if child in marked:
-                    heapq.heappush(todo, (child, text + c))
+class PatternLeaves:
+    """Suffix trees of equal-length patterns: each suffix's leaf by its place in order, and what neighbours share."""
+
+    def __init__(self, z: np.ndarray):
+        many, self.m = z.shape
+        codes = np.zeros((many, self.m + 1), np.int64)
+        codes[:, :-1] = z + 1
+        order = np.stack([suffix_array(c) for c in codes]) if many else np.zeros((0, self.m + 1), np.int64)
+        shared = np.stack([common_prefixes(c, o, self.m) for c, o in zip(codes, order, strict=True)]).astype(np.int32) if many else order
+        #: Place of each suffix's leaf among all leaves.
+        self.leaf = np.argsort(order, axis=1)
+        #: Least number of shared symbols over 1, 2, 4, ... neighbours.
+        self.least = [shared]
+        while 2 << len(self.least) - 1 <= self.m:
+            wide, last = 1 << len(self.least) - 1, self.least[-1]
+            self.least.append(np.minimum(last, np.concatenate([last[:, wide:], last[:, -1:].repeat(wide, 1)], axis=1)))
+
+    def marked(self, pattern: np.ndarray, item: np.ndarray, j: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Suffixes ``j`` in the order of their leaves within each item, and the symbols each shares with the one before, -1 for an item's first."""
+        leaf = self.leaf[pattern, j]
+        order = np.lexsort((leaf, item))
+        pattern, item, leaf = pattern[order], item[order], leaf[order]
+        shared = np.full(len(order), -1, np.int64)
+        at = np.flatnonzero(item[1:] == item[:-1]) + 1
+        low, high, own = leaf[at - 1] + 1, leaf[at] + 1, pattern[at]
+        level = np.frexp((high - low).astype(float))[1] - 1
+        for v in np.unique(level):
+            some = level == v
+            table = self.least[v]
+            shared[at[some]] = np.minimum(table[own[some], low[some]], table[own[some], high[some] - (1 << int(v))])
+        return order, shared
+
+    def walk(self, number: int, starts) -> list[str]:
+        """Paths of the marked nodes of one pattern as lists of (first suffix, symbols), by order; for tests."""
+        starts = np.array(sorted(starts))
+        order, shared = self.marked(np.full(len(starts), number), np.zeros(len(starts), np.int64), starts)
+        out = []
+        for j, s in zip(starts[order].tolist(), shared.tolist(), strict=True):
+            out += [(j, n) for n in range(max(s, 0) + 1, self.m - j + 1)]
         return out
 
 
@@ -274,8 +296,8 @@ def kept_suffix(s: str, pattern: str, k: int, anchored: bool = False) -> str:
     from kdiff.operators.kernels import encode
 
     x, text = encode(pattern), encode(s)
-    d = np.arange(len(x) + 1)
-    key, a, big = d[None, :] * BIG, np.zeros((1, len(x) + 1), np.int64), BIG
+    d, (big, _) = np.arange(len(x) + 1), packing(len(x), len(s))
+    key, a = d[None, :] * big, np.zeros((1, len(x) + 1), np.int64)
     for c in text:
         before, d = d, column_step(d, c, x, True)
         key = key_step(key, (x != c)[None, :], big)

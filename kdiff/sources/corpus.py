@@ -27,7 +27,7 @@ def load(spark: SparkSession, sf_dir: str, name: str, where: Column | None = Non
     if name in ("doc27", "doc4"):
         out = rows.select("doc_id", (fold27 if name == "doc27" else fold4)(F.col("text")).alias("seq"))
     elif name == "conv27":
-        out = rows.select((F.col("conv_id") * 1000 + F.col("turn")).alias("doc_id"), fold27(F.col("text")).alias("seq"))
+        out = rows.select(F.xxhash64("conv_id", "turn").alias("doc_id"), fold27(F.col("text")).alias("seq"))
     elif name == "flags6":
         letter = F.translate(F.concat(F.translate("l_returnflag", "ANR", "012"), F.translate("l_linestatus", "FO", "01")), "", "")
         letter = F.substring(F.lit("abcdef"), F.substring(letter, 1, 1).cast("int") * 2 + F.substring(letter, 2, 1).cast("int") + 1, F.lit(1))
@@ -76,12 +76,14 @@ def chunks(corpus: DataFrame, size: int, overlap: int) -> DataFrame:
     ``base`` is the 0-based place of the text's first symbol, ``own`` of the first one that the stretch
     owns. What ends in a stretch is reported by it alone.
     """
+    size = max(size, overlap)
     corpus = check_corpus(corpus).where(F.length("seq") > 0)
-    number = F.explode(F.sequence(F.lit(0), F.floor((F.length("seq") - 1) / size).cast("int"))).alias("i")
-    own = (F.col("i") * size).cast("bigint")
-    base = F.greatest(own - overlap, F.lit(0))
-    cut = corpus.select("doc_id", "seq", number).select("doc_id", base.alias("base"), own.alias("own"), F.substring("seq", base.cast("int") + 1, (own - base).cast("int") + size).alias("text"))
-    return cut
+    # one pass over a sequence, however long: pieces, then each with the end of the one before
+    pieces = F.when(F.length("seq") <= size, F.array("seq")).otherwise(F.regexp_extract_all("seq", F.lit(f"(?s).{{1,{size}}}"), F.lit(0)))
+    before = F.concat(F.array(F.lit("")), F.transform(F.slice("p", 1, F.size("p") - 1), lambda x: F.right(x, F.lit(overlap))))
+    rows = corpus.select("doc_id", pieces.alias("p")).select("doc_id", F.posexplode(F.arrays_zip(before.alias("before"), F.col("p").alias("piece"))).alias("i", "z"))
+    own = F.col("i").cast("bigint") * size
+    return rows.select("doc_id", (own - F.length("z.before")).alias("base"), own.alias("own"), F.concat("z.before", "z.piece").alias("text"))
 
 
 def event_order(events: DataFrame) -> DataFrame:
