@@ -24,12 +24,14 @@ from kdiff.functions.session import bounded_batches
 from kdiff.llm import wordhash as wh
 from kdiff.llm.common import shuffle_width
 
-#: Bits of a word's number: of ten million words about one in 100,000 shares its number.
-WORD_BITS = 40
+#: Bits of a word's number: of ten million words about one in 7,000 shares its number.
+WORD_BITS = 36
 #: Words of a block, which is counted at once; a longer text makes a block of its own.
-BLOCK = 1_000_000
+BLOCK = 2_000_000
 #: So many words are the most frequent of a sample; pairs that begin with one are dealt over all parts.
 FREQUENT = 1000
+#: So many have short codes in messages; others are sent as their numbers. 8 bytes each are broadcast.
+CODED = 65_535
 SYMBOLS = "#*$%&|<>"
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 NONE = np.zeros(0, np.int64)
@@ -136,8 +138,39 @@ def _pairs(raw: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return doc, first, second, least
 
 
+class _Codes:
+    """Short codes of the words ``ranked``, by falling frequency, for messages alone."""
+
+    def __init__(self, ranked: np.ndarray):
+        self.ranked = ranked
+        self.order = np.argsort(ranked, kind="stable")
+        self.words = ranked[self.order]
+
+    def packed(self, words: np.ndarray) -> tuple:
+        if not len(self.words):
+            return _packed(np.zeros(len(words), np.int64)), _packed(words)
+        at = np.minimum(np.searchsorted(self.words, words), len(self.words) - 1)
+        code = np.where(self.words[at] == words, self.order[at] + 1, 0)
+        return _packed(code), _packed(words[code == 0])
+
+    def unpacked(self, held: tuple) -> np.ndarray:
+        code = _unpacked(held[0])
+        out = np.concatenate([[0], self.ranked])[code]
+        out[code == 0] = _unpacked(held[1])
+        return out
+
+
+def _log_codes(x: np.ndarray) -> bytes:
+    """Sums of 0 and more as two bytes each, exact to 1 part in 6,000."""
+    return np.minimum(np.log1p(x) * 3200, 65_535).round().astype("<u2").tobytes()
+
+
+def _from_log_codes(data: bytes) -> np.ndarray:
+    return np.expm1(np.frombuffer(data, "<u2") / 3200)
+
+
 def _frequent(docs: DataFrame) -> np.ndarray:
-    """Frequent words of a sample; they decide where pairs are counted, not what is counted."""
+    """Frequent words of a sample, by falling frequency; they decide where pairs are counted and how they are coded, not what is counted."""
 
     def counted(batches):
         import pyarrow as pa
@@ -148,10 +181,10 @@ def _frequent(docs: DataFrame) -> np.ndarray:
                 yield pa.RecordBatch.from_arrays([pa.array(words), pa.array(counts)], names=["word", "n"])
 
     counts = docs.sample(0.01, seed=1).select("text").mapInArrow(counted, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    return np.array(sorted(r.word for r in counts.orderBy(F.desc("n"), "word").limit(FREQUENT).collect()), np.int64)
+    return np.array([r.word for r in counts.orderBy(F.desc("n"), "word").limit(CODED).collect()], np.int64)
 
 
-def _sent(names: list[str], frequent: np.ndarray, parts: int):
+def _sent(names: list[str], ranked, frequent: np.ndarray, parts: int):
     """Blocks as (part, body): a block's rows with their counts, and its pairs for each part."""
 
     def run(batches):
@@ -159,6 +192,7 @@ def _sent(names: list[str], frequent: np.ndarray, parts: int):
         from pyspark import TaskContext
 
         task, number, rows, held, marks, size, words = TaskContext.get().partitionId(), 0, [], [], [], 0, 0
+        codes = _Codes(ranked.value)
 
         def block():
             doc, first, second = (np.concatenate(x) for x in zip(*held, strict=True))
@@ -189,7 +223,7 @@ def _sent(names: list[str], frequent: np.ndarray, parts: int):
                 step = np.diff(v, prepend=0)
                 step[_starts(own)] = v[_starts(own)]
                 used = np.unique(own)
-                yield int(part[a]), b"P" + pickle.dumps((name, [tongues[i] for i in used], table.num_rows, _packed(np.searchsorted(used, own)), _packed(step), _packed(_ends(head, b - a) - head), _packed(second[a:b]), _packed(many[a:b]), _packed(doc[to[a] : to[b]])))
+                yield int(part[a]), b"P" + pickle.dumps((name, [tongues[i] for i in used], table.num_rows, _packed(np.searchsorted(used, own)), _packed(step), _packed(_ends(head, b - a) - head), codes.packed(second[a:b]), _packed(many[a:b]), _packed(doc[to[a] : to[b]])))
 
         def bodies():
             nonlocal number, rows, held, marks, size, words
@@ -218,7 +252,7 @@ def _sent(names: list[str], frequent: np.ndarray, parts: int):
 class _Part:
     """The pairs of one part, added up over all blocks."""
 
-    def __init__(self, messages: list):
+    def __init__(self, messages: list, codes: _Codes):
         self.blocks, self.tongues, cols = [], {}, [[], [], [], []]
         copies = {x[1]: _unpacked(x[2]).cumsum() for x in messages if x[0] == "copies"}
         for body in (x for x in messages if x[:1] == b"P"):
@@ -235,7 +269,7 @@ class _Part:
                 once = np.ones(rows, np.int64)
                 once[copies[name]] = 0
                 counted = np.add.reduceat(once[_unpacked(docs)], many.cumsum() - many)
-            for col, x in zip(cols, (np.repeat(code[own], width), np.repeat(first, width), _unpacked(second), counted), strict=True):
+            for col, x in zip(cols, (np.repeat(code[own], width), np.repeat(first, width), codes.unpacked(second), counted), strict=True):
                 col.append(x)
         lang, first, second, many = (np.concatenate(c) if c else NONE for c in cols)
         order = np.lexsort((second, first, lang))
@@ -310,11 +344,11 @@ def _told(parts: int):
     return run
 
 
-def _asked(frequent: np.ndarray, parts: int):
+def _asked(ranked, frequent: np.ndarray, parts: int):
     """Of a part: its second words for the parts that count them, and what the driver adds up."""
 
     def run(index, messages):
-        part = _Part([x for _, x in messages])
+        part = _Part([x for _, x in messages], _Codes(ranked.value))
         for lang, to, at in part.asked(parts):
             yield to, (index, lang, _packed(np.diff(part.words[at], prepend=0)), _packed(part.before[at]))
         told = {}
@@ -352,7 +386,8 @@ def _answers(told):
             n = told.value[lang]
             cut = _discounts(n)
             spare = (cut[1] * n[0] + cut[2] * n[1] + cut[3] * (n[4] - n[0] - n[1])) / n[5]
-            known[lang] = words, ((count - cut[np.minimum(count, 3)]) / n[5] + spare / (n[4] + 1)).astype(np.float32)
+            p = (count - cut[np.minimum(count, 3)]) / n[5] + spare / (n[4] + 1)
+            known[lang] = words, np.minimum(-np.log(p) * 1800, 65_535).round().astype("<u2")
         for to, lang, words, _ in (x for x in asked if x[0] is not None):
             all_words, p = known[lang]
             yield to, ((lang, index), p[np.searchsorted(all_words, _unpacked(words).cumsum())].tobytes())
@@ -360,7 +395,7 @@ def _answers(told):
     return run
 
 
-def _summed(told, frequent: np.ndarray, parts: int):
+def _summed(told, ranked, frequent: np.ndarray, parts: int):
     """Of a part with its answers: for each block the texts' sums of logarithms."""
 
     def run(index, messages):
@@ -370,10 +405,10 @@ def _summed(told, frequent: np.ndarray, parts: int):
                 bodies.append(x)
             else:
                 answers[x[0]] = x[1]
-        part = _Part(bodies)
+        part = _Part(bodies, _Codes(ranked.value))
         lower = np.zeros(len(part.words))
         for lang, to, at in part.asked(parts):
-            lower[at] = np.frombuffer(answers[lang, to], np.float32)
+            lower[at] = np.exp(-np.frombuffer(answers[lang, to], "<u2") / 1800)
         heads = _starts(part.lang, part.first)
         context = np.repeat(np.arange(len(heads)), _ends(heads, len(part.lang)) - heads)
         cuts = np.array([_discounts(told.value[x, None]) for x in part.names]).reshape(-1, 4)
@@ -390,7 +425,7 @@ def _summed(told, frequent: np.ndarray, parts: int):
             at += grams
             sums = np.bincount(_unpacked(docs), np.repeat(own, many), rows)
             some = np.flatnonzero(sums)
-            yield (name[0] * 7919 + name[1]) % parts, (name, _packed(np.diff(some, prepend=0)), sums[some].astype(np.float32).tobytes())
+            yield (name[0] * 7919 + name[1]) % parts, (name, _packed(np.diff(some, prepend=0)), _log_codes(sums[some]))
 
     return run
 
@@ -412,7 +447,7 @@ def _scored(messages):
         total = np.zeros(table.num_rows)
         # in a fixed order, so that sums of equal parts are equal
         for step, values in sorted(sums.get(name, []), key=lambda x: x[1]):
-            total[_unpacked(step).cumsum()] += np.frombuffer(values, np.float32)
+            total[_unpacked(step).cumsum()] += _from_log_codes(values)
         mean = (total / np.maximum(table.column("n_words").to_numpy(), 1)).round(6)
         sink = pa.BufferOutputStream()
         table = table.append_column("log_perplexity", pa.array(mean))
@@ -425,18 +460,19 @@ def scored(docs: DataFrame, names: list[str], schema: str) -> DataFrame:
     """``docs`` (``names``, lang, text) without text, with counts, base_failed and log_perplexity."""
     spark = docs.sparkSession
     parts = shuffle_width(spark)
-    frequent = _frequent(docs)
+    listed = _frequent(docs)
+    ranked, frequent = spark.sparkContext.broadcast(listed), np.sort(listed[:FREQUENT])
     # the same partitions and partitioner all along: only what is new moves
-    sent = docs.mapInArrow(_sent(names, frequent, parts), "part int, body binary").rdd.map(lambda r: (r[0], bytes(r[1]))).partitionBy(parts)
+    sent = docs.mapInArrow(_sent(names, ranked, frequent, parts), "part int, body binary").rdd.map(lambda r: (r[0], bytes(r[1]))).partitionBy(parts)
     width = sent.getNumPartitions()
     copies = sent.mapPartitions(_marked(parts)).partitionBy(width).mapPartitions(_copies).groupByKey(width).mapPartitions(_told(parts)).partitionBy(width)
     rows, sent = sent, sent.union(copies)
-    asked = sent.mapPartitionsWithIndex(_asked(frequent, parts)).partitionBy(width)
+    asked = sent.mapPartitionsWithIndex(_asked(ranked, frequent, parts)).partitionBy(width)
     pairs = asked.filter(lambda x: x[1][0] is None).flatMap(lambda x: pickle.loads(x[1][1]).items()).reduceByKey(lambda a, b: a + b).collectAsMap()
     words = asked.mapPartitions(lambda xs: [(k, _of_counts(c)) for k, (_, c) in _counted_words([x for _, x in xs]).items()]).reduceByKey(lambda a, b: a + b).collectAsMap()
     told_words, told_pairs = spark.sparkContext.broadcast(words), spark.sparkContext.broadcast(pairs)
     answers = asked.mapPartitionsWithIndex(_answers(told_words)).partitionBy(width)
-    sums = sent.union(answers).mapPartitionsWithIndex(_summed(told_pairs, frequent, parts)).partitionBy(width)
+    sums = sent.union(answers).mapPartitionsWithIndex(_summed(told_pairs, ranked, frequent, parts)).partitionBy(width)
     out = spark.createDataFrame(rows.union(sums).mapPartitions(_scored), "body binary", verifySchema=False)
 
     def opened(batches):
