@@ -8,7 +8,7 @@ are joined by a digest of 128 bits; runs of chunks that other documents hold too
 from __future__ import annotations
 
 import numpy as np
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from kdiff.llm import wordhash as wh
@@ -64,15 +64,36 @@ def chunks(raw: np.ndarray, offsets: np.ndarray) -> dict[str, np.ndarray]:
     return {"doc": d, "d1": digests[0], "d2": digests[1], "seq": seq, "words": end - begin + 1, "start": lead[starts[begin]] - origin, "end": lead[ends[end]] - origin}
 
 
-def _chunked(batches):
-    import pyarrow as pa
+def _chunked(*keys: str):
+    def run(batches):
+        import pyarrow as pa
 
-    for batch in batches:
-        ids = batch.column("doc_id")
-        for row, end, raw, offsets in wh.text_slices(batch.column("text")):
-            c = chunks(raw, offsets)
-            packed = lambda x, y: pa.array((c[x].astype(np.int64) << 32) | c[y].astype(np.int64))  # noqa: B023, E731
-            yield pa.RecordBatch.from_arrays([ids.slice(row, end - row).take(pa.array(c["doc"])), pa.array(c["d1"]), pa.array(c["d2"]), packed("seq", "words"), packed("start", "end")], names=["doc_id", "d1", "d2", "place", "span"])
+        for batch in batches:
+            for row, end, raw, offsets in wh.text_slices(batch.column("text")):
+                c = chunks(raw, offsets)
+                packed = lambda x, y: pa.array((c[x].astype(np.int64) << 32) | c[y].astype(np.int64))  # noqa: B023, E731
+                own = [batch.column(k).slice(row, end - row).take(pa.array(c["doc"])) for k in keys]
+                yield pa.RecordBatch.from_arrays([*own, pa.array(c["d1"]), pa.array(c["d2"]), packed("seq", "words"), packed("start", "end")], names=[*keys, "d1", "d2", "place", "span"])
+
+    return run
+
+
+def _without(at: int, spans: str):
+    """Batches with the spans of column ``spans`` taken out of the text at place ``at``, and without that column."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        for batch in batches:
+            gone, texts = batch.column(spans).to_pylist(), batch.column(at).to_pylist()
+            for i, cuts in enumerate(gone):
+                if cuts:
+                    ends = [0, *(x["end"] for x in cuts)]
+                    texts[i] = "".join(texts[i][a:b] for a, b in zip(ends, [*(x["start"] for x in cuts), len(texts[i])], strict=True))
+            columns = [pa.array(texts, pa.string()) if k == at else batch.column(k) for k in range(batch.num_columns - 1)]
+            yield pa.RecordBatch.from_arrays(columns, names=batch.schema.names[:-1])
+
+    return run
 
 
 class SubstringDedup:
@@ -85,14 +106,15 @@ class SubstringDedup:
     def __init__(self, docs: DataFrame, passage: int = PASSAGE):
         self.docs, self.passage = docs, passage
         source = whole_text(docs.where("doc_id is not null"), "doc_id")
-        self.chunks = source.mapInArrow(_chunked, "doc_id long, d1 long, d2 long, place long, span long")
+        self.chunks = source.mapInArrow(_chunked("doc_id"), "doc_id long, d1 long, d2 long, place long, span long")
 
-    def repeated(self) -> DataFrame:
-        """Chunks in more than one document: doc_id, seq, words, start, end, first_doc_id."""
+    def repeated(self, chunked: DataFrame | None = None) -> DataFrame:
+        """Chunks in more than one document: doc_id (and what else ``chunked`` names a row by), seq, words, start, end, first_doc_id."""
         held = self.chunks.groupBy("d1", "d2").agg(F.min("doc_id").alias("first_doc_id"), F.max("doc_id").alias("last_")).where("first_doc_id <> last_").drop("last_")
         low = lambda c: F.col(c).bitwiseAND(F.lit(0xFFFFFFFF)).cast("int")
         high = lambda c: F.shiftright(F.col(c), 32).cast("int")
-        return self.chunks.join(held, ["d1", "d2"]).select("doc_id", high("place").alias("seq"), low("place").alias("words"), high("span").alias("start"), low("span").alias("end"), "first_doc_id")
+        chunked = self.chunks if chunked is None else chunked
+        return chunked.join(held, ["d1", "d2"]).select(*chunked.columns[:-4], high("place").alias("seq"), low("place").alias("words"), high("span").alias("start"), low("span").alias("end"), "first_doc_id")
 
     def passages(self) -> DataFrame:
         """(doc_id, n_passages, n_repeat_words, n_removed_words, first_doc_ids, spans) of documents with a repeated passage.
@@ -131,13 +153,22 @@ class SubstringDedup:
         )
 
     def deduplicated(self) -> DataFrame:
-        """``docs`` with the chunks taken out of ``text`` that an earlier document holds, where they stand in passages' chunks of ``passage`` words or more together."""
-        gone = self.repeated().where("first_doc_id <> doc_id")
-        spans = gone.groupBy("doc_id").agg(F.array_sort(F.collect_set(F.struct("seq", "start", "end", "words"))).alias("kdiff_gone_"))
-        start = F.struct(F.lit(0).alias("at"), F.array().cast("array<string>").alias("out"))
-        text = F.col("text")
-        step = lambda acc, x: F.struct(x["end"].alias("at"), F.concat(acc["out"], F.array(F.substring(text, acc["at"] + 1, x["start"] - acc["at"]))).alias("out"))
-        rest = F.aggregate("kdiff_gone_", start, step, lambda acc: F.array_join(F.concat(acc["out"], F.array(F.substring(text, acc["at"] + 1, F.length(text)))), ""))
-        words = F.aggregate("kdiff_gone_", F.lit(0), lambda acc, x: acc + x["words"])
-        joined = self.docs.join(spans, "doc_id", "left")
-        return joined.withColumn("text", F.when(F.col("kdiff_gone_").isNotNull() & (words >= self.passage), rest).otherwise(text)).select(*self.docs.columns)
+        """``docs`` without the passages that an earlier document, by doc_id, holds too.
+
+        What goes is runs of neighbouring chunks with ``passage`` words or more in all, each of them first seen in a
+        document before; single repeated chunks stay. A row loses what its own text repeats: rows that share a
+        doc_id and differ are cut each by itself, and equal ones alike. Rows without a doc_id or a text, and all other columns, stay as they are.
+        """
+        digest = F.xxhash64(F.col("text"))
+        named = self.docs.where("doc_id is not null").select("doc_id", digest.alias("row"), "text")
+        gone = self.repeated(whole_text(named, "doc_id", "row").mapInArrow(_chunked("doc_id", "row"), "doc_id long, row long, d1 long, d2 long, place long, span long"))
+        gone = gone.where("first_doc_id < doc_id").select("doc_id", "row", "seq", "words", "start", "end").distinct()
+        place = F.row_number().over(Window.partitionBy("doc_id", "row").orderBy("seq"))
+        runs = gone.withColumn("run", F.col("seq") - place).groupBy("doc_id", "row", "run").agg(F.sum("words").alias("words"), F.min("start").alias("start"), F.max("end").alias("end")).where(F.col("words") >= self.passage)
+        spans = runs.groupBy(F.col("doc_id").alias("gone_doc_"), F.col("row").alias("gone_row_")).agg(F.array_sort(F.collect_list(F.struct("start", "end"))).alias("gone_"))
+        names = self.docs.columns
+        own = [F.col(c).alias(f"own_{i}") for i, c in enumerate(names)]
+        held = self.docs.select(*own, F.col("doc_id").alias("doc_"), digest.alias("row_"))
+        held = held.join(spans, (F.col("doc_") == F.col("gone_doc_")) & (F.col("row_") == F.col("gone_row_")), "left").select(*(f"own_{i}" for i in range(len(names))), "gone_")
+        types = ", ".join(f"own_{i} {f.dataType.simpleString()}" for i, f in enumerate(self.docs.schema))
+        return held.mapInArrow(_without(names.index("text"), "gone_"), types).toDF(*names)

@@ -89,6 +89,19 @@ def test_against_brute_force(spark):
     assert got == want and want
 
 
+def test_only_runs_go_and_each_row_by_its_own_text(spark):
+    rng = random.Random(7)
+    phrases = [words(rng, 14) for _ in range(20)]
+    scattered = [" ".join(" ".join(words(rng, 25) + p) for p in phrases) for _ in range(2)]
+    passage, other = words(rng, 60), " ".join(words(rng, 60))
+    rows = [(1, scattered[0], ""), (2, scattered[1], ""), (3, " ".join(words(rng, 30) + passage), ""), (4, " ".join(words(rng, 30) + passage + ["é"] * 3), "x"), (4, other, "y"), (5, None, "z"), (None, " ".join(passage), "")]
+    dedup = substrings.SubstringDedup(spark.createDataFrame(rows, SCHEMA))
+    got = sorted(map(tuple, dedup.deduplicated().collect()), key=str)
+    left = [r for r in got if r[0] == 4 and r[2] == "x"][0][1]
+    assert sorted((r for r in got if r[2] != "x"), key=str) == sorted((r for r in rows if r[2] != "x"), key=str)
+    assert left.startswith(rows[3][1][:100]) and left.endswith("é é é") and len(left.split()) < 33 + 16
+
+
 def test_empty_table(spark):
     dedup = substrings.SubstringDedup(spark.createDataFrame([], SCHEMA))
     assert dedup.passages().collect() == [] and dedup.deduplicated().collect() == []
