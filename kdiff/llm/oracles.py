@@ -10,19 +10,20 @@ WORDS = r"regexp_extract_all({0}, '[^\x20\x09-\x0D]+')"
 
 def license_scan() -> str:
     known = ", ".join(f"('{k}', '{s}')" for k, s in SENTENCES.items())
-    first = {r: n for n, r in reversed(RULES)}
-    rules = ", ".join(f"('{r}', '{n}')" for r, n in first.items())
-    pattern = "|".join(f"(?:{r})" for _, r in RULES)
-    return rf"""with known(id, s) as (values {known}), rules(seq, lic) as (values {rules}),
+    rules = ", ".join(f"({k}, '{n}', '{n}={r}')" for k, (n, r) in enumerate(RULES))
+    line = "seq || ','"
+    for k, (_, r) in enumerate(RULES):
+        line = f"replace({line}, '{r.replace(' ', ',')},', '#{k}#')"
+    return rf"""with known(id, s) as (values {known}), rules(k, lic, named) as (values {rules}),
     cut as (select doc_id, string_split_regex(regexp_replace(coalesce(text, ''), '[.!?;]+(\s|$)', chr(10), 'g'), ':\s*\n|\n') as l from documents),
     flat as (select doc_id, unnest(l) as raw, generate_subscripts(l, 1) as i from cut),
     norm as (select doc_id, i, trim(regexp_replace(replace(lower(raw), 'licence', 'license'), '[^a-z0-9]+', ' ', 'g')) as s from flat),
     hit as (select doc_id, i, id from norm left join known using (s) where s <> '' and (id is not null or regexp_matches(s, '{HINTS}'))),
-    ids as (select doc_id, string_agg(id, ' ' order by i) as seq, count(*) - count(id) as unknown from hit group by doc_id),
-    found as (select doc_id, regexp_extract_all(seq, '{pattern}') as m from ids where seq is not null),
-    each as (select doc_id, unnest(m) as seq, generate_subscripts(m, 1) as i from found),
-    named as (select doc_id, string_agg(lic || '=' || seq, ',' order by i) as matches, array_to_string(list_sort(list_distinct(list(lic))), ',') as licenses from each join rules using (seq) group by doc_id)
-    select d.doc_id, coalesce(ids.seq, '') as sentence_ids, coalesce(matches, '') as matches, coalesce(licenses, '') as licenses, coalesce(unknown, 0)::bigint as n_unknown
+    ids as (select doc_id, string_agg(id, ',' order by i) as seq, count(*) - count(id) as unknown from hit group by doc_id),
+    found as (select doc_id, regexp_extract_all({line}, '#([0-9]+)#', 1) as m from ids where seq is not null),
+    each as (select doc_id, unnest(m)::int as k, generate_subscripts(m, 1) as i from found),
+    named as (select doc_id, string_agg(named, ',' order by i) as matches, array_to_string(list_sort(list_distinct(list(lic))), ',') as licenses from each join rules using (k) group by doc_id)
+    select d.doc_id, coalesce(replace(ids.seq, ',', ' '), '') as sentence_ids, coalesce(matches, '') as matches, coalesce(licenses, '') as licenses, coalesce(unknown, 0)::bigint as n_unknown
     from documents d left join ids using (doc_id) left join named using (doc_id)"""
 
 
