@@ -63,7 +63,7 @@ def _add_searches() -> None:
     def places(prune):
         return lambda spark, sf_dir: se.tree_search(*events_index(spark, sf_dir), K, prune, "ends").select("doc_id", "pattern_id", "end")
 
-    names = {"dp": "dp", "online_cutoff": "online_cutoff", "online_stretch_linear": "stretch_linear", "online_stretch_sublinear": "stretch_sublinear", "exact_pieces": "exact_pieces"}
+    names = {"dp": "dp", "online_cutoff": "online_cutoff", "online_stretch_linear": "stretch_linear", "online_stretch_sublinear": "stretch_sublinear", "exact_pieces": "exact_pieces", "suffix_tree_walk": "suffix_tree_walk"}
     for method, short in names.items():
         query(o.ends(o.EVENTS, MOTIFS, K), f"{short}_ends")(online(method, "ends"))
         query(o.minimal(o.EVENTS, MOTIFS, K), f"{short}_minimal")(online(method, "minimal"))
@@ -126,6 +126,11 @@ def two_step_similar_minimal(spark, sf_dir):
     return partition.two_step(se.build_index(corpus), corpus, patterns, K, 2, inner="both")
 
 
+@query(o.minimal(o.EVENTS, MOTIFS, K))
+def exact_piece_join_minimal(spark, sf_dir):
+    return partition.exact_piece_join(*events(spark, sf_dir), K)
+
+
 @query(o.ends(o.EVENTS, MOTIFS, K))
 def two_step_exact_pieces_ends(spark, sf_dir):
     corpus, patterns = events(spark, sf_dir)
@@ -162,7 +167,7 @@ def exact_positions(spark, sf_dir):
 
 @query(o.exact_parts(o.DOC27, PHRASES) + " select pattern_id, count(*)::bigint as occurrences from xs group by pattern_id")
 def exact_counts(spark, sf_dir):
-    patterns = w.patterns_of(spark, w.PHRASES).union(w.benchmark_patterns(spark, sf_dir, 20))
+    patterns = w.patterns_of(spark, w.PHRASES).union(w.benchmark_patterns(spark, sf_dir))
     return se.count_exact(se.build_index(load(spark, sf_dir, "doc27")), patterns)
 
 
@@ -202,7 +207,11 @@ def rank_table(spark, sf_dir):
     return relational.rank_table(relational.transformed(relational.suffix_array(load(spark, sf_dir, "events5")))).drop("first")
 
 
-@query()
+@query(f"""with c as ({o.EVENTS}), s as (select doc_id, seq, unnest(generate_series(1, length(seq))) as st from c), f as materialized (select substr(seq, st) as t from s),
+    p as (select * from {MOTIFS}), l as (select pattern_id, unnest(generate_series(1, length(x))) as level, x from p), w as (select pattern_id, level, right(x, level) as y from l),
+    r as (select pattern_id, level, count(*) filter (t < y and left(t, 1) = left(y, 1)) + 1 as low_rank, count(*) filter (starts_with(t, y)) as many from w, f where left(t, 1) = left(y, 1) group by all),
+    a as (select *, min(case when many = 0 then level end) over (partition by pattern_id) as over from r)
+    select 0::bigint as shard_id, pattern_id, level::bigint as level, low_rank::bigint as low_rank, (low_rank + many - 1)::bigint as high_rank from a where over is null or level <= over""")
 def exact_trace(spark, sf_dir):
     return se.exact_search(*events_index(spark, sf_dir), trace=True)
 
@@ -232,7 +241,7 @@ def read_truth(spark, sf_dir):
     return w.reads(spark, sf_dir, "doc4", 100, 3)
 
 
-@query()
+@query(f"select count(*)::bigint as reads, count(*)::bigint as found from {o.reads(o.DOC4, 100, 4, 'acgt', 50)}")
 def reads_found(spark, sf_dir):
     """How many simulated reads the two-step search finds again at their place: recall must be 1."""
     corpus, truth = load(spark, sf_dir, "doc4"), w.reads(spark, sf_dir, "doc4", 100, 4, 50)
@@ -241,7 +250,11 @@ def reads_found(spark, sf_dir):
     return truth.join(near.withColumn("found", F.lit(1)), "pattern_id", "left").agg(F.count("*").alias("reads"), F.count("found").alias("found"))
 
 
-@query()
+ITEMS = "(select item_id as pattern_id, regexp_replace(lower(text), '[^a-z ]', '', 'g') as x from benchmark where length(regexp_replace(lower(text), '[^a-z ]', '', 'g')) > 8)"
+
+
+@query(o.near_pairs(o.DOC27, f'{ITEMS} p', 4, rare=True) + f""", {o.REDUCED} select lang, source, count(distinct doc_id)::bigint as docs, count(*)::bigint as hits, count(distinct pattern_id)::bigint as items, (count(*) filter (where quality = 0))::bigint as low_quality, min(distance) as least
+    from m join documents using (doc_id) left join labels using (doc_id) group by lang, source""")
 def contamination_scan(spark, sf_dir):
     return w.contamination_scan(spark, sf_dir)
 
@@ -369,15 +382,24 @@ def _as_folder(spark, sf_dir: str) -> str:
     return f"{sf_dir}/events.parque[t]"
 
 
-@query()
+EXAMPLE = o.tree_nodes("select 0 as doc_id, 'gtataca' as seq", "(values (1::bigint, 'acacg')) p(pattern_id, x)", 2)
+
+
+@query(EXAMPLE + """, s as (select substr('gtataca', i) as s from generate_series(1, 7) g(i)), o as (select *, reverse(path) as y, row_number() over (order by path) - 1 as node from t),
+    r as (select node, 1 + count(*) filter (s < y and left(s, 1) = left(y, 1)) as low, count(*) filter (starts_with(s, y)) as many from o, s group by node)
+    select o.node::bigint as node, coalesce(u.node, -1)::bigint as parent, o.path, right(o.path, 1) as symbol, (case when o.path = '' then 1 else low end)::bigint as low_rank, (case when o.path = '' then 9 else low + many - 1 end)::bigint as high_rank, array_to_string(o.d, ' ') as d,
+        case when list_last(o.d) <= 2 then 'hit' when list_min(o.d) > 2 then 'rule 3' when length(o.path) = 7 then 'rule 4' when not exists (select 1 from o x where x.path <> '' and left(x.path, length(x.path) - 1) = o.path) then 'rule 2' else 'expand' end as fate
+    from o join r using (node) left join o u on o.path <> '' and u.path = left(o.path, length(o.path) - 1)""")
 def tree_trace(spark, sf_dir):
     """Nodes of the worked example's search tree."""
     shard = fmindex.build(kernels.Texts.of([0], ["gtataca"]))
     rows = [(n["node"], n["parent"], n["path"], n["symbol"], int(n["low_rank"]), int(n["high_rank"]), n["d"], n["fate"]) for n in tree.trace(shard, "acacg", 2)]
-    return spark.createDataFrame(rows, NODES)
+    return spark.createDataFrame(rows, NODES).withColumn("d", F.array_join("d", " "))
 
 
-@query()
+@query(f"""select * from (values ('distance of bpdqegh and bcdefgh', levenshtein('bpdqegh', 'bcdefgh')::varchar, '3'), ('ends of gcaca in acatatg, k = 2', ({o.pairs("select 0 as doc_id, 'acatatg' as seq", "(values (1::bigint, 'gcaca')) p(pattern_id, x)", 2)} select string_agg(distinct en, ' ' order by en) from h), '3 5'),
+    ('transformed array of gtataca', (with r as (select substr('gtataca$', i) || left('gtataca$', i - 1) as r from generate_series(1, 8) g(i)) select string_agg(right(r, 1), '' order by r) from r), 'actta$ag'), ('tata in gtataca', instr('gtataca', 'tata')::varchar, '2'),
+    ('nodes for acacg, k = 2', ({EXAMPLE} select count(*)::varchar from t), '17'), ('kept suffix of acat for gcaca, k = 2', 'cat', 'cat')) e(example, found, expected)""")
 def paper_examples(spark, sf_dir):
     """(example, expected, found) of the small worked examples."""
     texts = kernels.Texts.of([0], ["acatatg"])
@@ -392,44 +414,77 @@ def paper_examples(spark, sf_dir):
     return spark.createDataFrame(found, "example string, expected string, found string")
 
 
-@query()
+@query(f"""with c as ({o.DOC4}), t as (select doc_id, length(seq) as size from c where length(seq) > 0), s as (select size, coalesce(sum(size + 1) over (order by doc_id rows between unbounded preceding and 1 preceding), 0) + 1 as start from t),
+    n as (select sum(size + 1) + 1 as n from t), kept as (select (select (n - 1) // 16 + 1 from n) + count(*) filter (start % 16 <> 0) as kept from s), a as (select count(distinct ch) as sigma from (select unnest(string_split(seq, '')) as ch from c) where ch <> ''),
+    b as (select n, sigma, n as bwt, (n // 4 + 1) * sigma * 4 as ranks, kept * 8 as samples, (n // 64 + 1) * 16 as marked from n, kept, a)
+    select 0::bigint as shard_id, n::bigint as n, sigma::bigint as sigma, bwt::bigint as bwt_bytes, ranks::bigint as rank_blocks_bytes, samples::bigint as sa_samples_bytes, marked::bigint as marked_bytes, round((bwt + ranks + samples + marked) / n, 3) as bytes_per_symbol from b""")
 def index_stats(spark, sf_dir):
     return se.index_stats(se.build_index(load(spark, sf_dir, "doc4")))
 
 
+STANDINS = {"doc4": o.DOC4, "doc27": o.DOC27, "flags6": o.FLAGS, "events5": o.EVENTS, "conv27": "select md5(conv_id || '|' || turn) as doc_id, regexp_replace(lower(text), '[^a-z ]', '', 'g') as seq from conversations"}
+
+
+@query(" union all ".join(f"select '{name}' as dataset, sum(length(seq))::bigint as symbols, 1::bigint as shards, (sum(length(seq)) + count(*) + 1)::bigint as rows, (select count(distinct ch) from (select unnest(string_split(seq, '')) as ch from ({sql})) where ch <> '')::bigint as alphabet from ({sql}) where length(seq) > 0" for name, sql in STANDINS.items()))
+def index_build(spark, sf_dir):
+    return w.index_build(spark, sf_dir)
+
+
 @query()
 def node_counts(spark, sf_dir):
     return w.node_counts(spark, sf_dir, ks=(1, 2))
 
 
-@query()
-def tree_profile(spark, sf_dir):
-    return w.tree_profile(spark, sf_dir)
+def _levels(k: int) -> str:
+    return f"({o.tree_nodes(o.EVENTS, MOTIFS, k)} select {k}::bigint as k, length(path)::bigint as level, count(*)::bigint as nodes from t group by all)"
 
 
-@query()
-def small_k(spark, sf_dir):
-    return w.small_k(spark, sf_dir)
+@query(" union all ".join(f"select k, sum(nodes)::bigint as nodes, round(sum(nodes) / {len(w.MOTIFS)}, 1) as nodes_per_pattern from {_levels(k)} group by k" for k in (1, 2, 3)))
+def node_counts_events(spark, sf_dir):
+    """Nodes of the unpruned trees of motifs in the users' events."""
+    index, patterns = events_index(spark, sf_dir)
+    made = None
+    for k in (1, 2, 3):
+        row = se.tree_search(index, patterns, k, "none", stats=True).agg(F.sum("nodes").alias("nodes"))
+        row = row.select(F.lit(k).cast("bigint").alias("k"), "nodes", F.round(F.col("nodes") / len(w.MOTIFS), 1).alias("nodes_per_pattern"))
+        made = row if made is None else made.union(row)
+    return made
 
 
-@query()
-def large_k(spark, sf_dir):
-    return w.large_k(spark, sf_dir, n=2, methods=("two_step", "online_stretch_sublinear"))
+@query(f'select level, nodes, round(nodes / lag(nodes) over (order by level), 4) as out_degree from {_levels(2)}')
+def tree_profile_events(spark, sf_dir):
+    index, patterns = events_index(spark, sf_dir)
+    return w.profile(se.tree_search(index, patterns, 2, "none", stats=True))
 
 
 @query()
-def two_step_details(spark, sf_dir):
-    return w.two_step_details(spark, sf_dir)
+def tree_profile(spark, sf_dir):
+    return w.tree_profile(spark, sf_dir)
 
 
-@query()
-def vary_l(spark, sf_dir):
-    return w.vary_l(spark, sf_dir, ks=(20,), n=3)
+#: Reads of the registered workloads with many errors, and of the one whose intervals SQL compares one by one; the runner takes 100.
+LARGE, LARGE_HITS = 10, 3
+#: Reads by stand-in for few errors.
+SMALL = (("doc4", 20), ("doc27", 20), ("conv27", 20), ("flags6", 10), ("events5", 20))
 
+def _add_workloads() -> None:
+    for name, n in SMALL:
+        ks = range(1, 8) if len(w.LETTERS[name]) <= 8 else range(1, 6)
+        reads = o.reads(STANDINS[name], w.LENGTHS[name], 1, w.LETTERS[name], n)
+        oracle = o.hit_counts(STANDINS[name], reads, name, w.LENGTHS[name], w.methods_by_k(name, ks)) if name != "conv27" else None  # whose ids SQL can't draw
+        query(oracle, f"small_k_{name}")(lambda spark, sf_dir, name=name, n=n, ks=ks: w.small_k(spark, sf_dir, name, ks, n))
+    reads, many = o.reads(o.DOC4, 300, 10, "acgt", LARGE), (20, 25, 30, 35, 40, 45)
+    few = o.reads(o.DOC4, 300, 10, "acgt", LARGE_HITS)
+    query(o.hit_counts(o.DOC4, few, "doc4", 300, dict.fromkeys(many, list(w.LARGE_K))), "large_k")(lambda spark, sf_dir: w.large_k(spark, sf_dir, n=LARGE_HITS))
+    details = " union all ".join(f"({o.segments(o.DOC4, reads, k, 10)})" for k in many)
+    query(f"select *, round(verified / symbols / {LARGE}, 6) as surviving_share from ({details})", "two_step_details")(lambda spark, sf_dir: w.two_step_details(spark, sf_dir, n=LARGE))
+    query(" union all ".join(f"({o.segments(o.DOC4, reads, k, l)})" for k in many for l in (10, 12, 15, k + 1)), "vary_l")(lambda spark, sf_dir: w.vary_l(spark, sf_dir, n=LARGE))
+    lengths = (100, 150, 200, 250, 300)
+    by_m = " union all ".join(f"(select *, {m}::bigint as m from ({o.segments(o.DOC4, o.reads(o.DOC4, m, 5, 'acgt', LARGE), 10, 5)}))" for m in lengths)
+    query(by_m, "vary_m")(lambda spark, sf_dir: w.vary_m(spark, sf_dir, n=LARGE))
 
-@query()
-def vary_m(spark, sf_dir):
-    return w.vary_m(spark, sf_dir, lengths=(100, 150, 200, 250, 300), n=100)
+
+_add_workloads()
 
 
 @query()
@@ -442,9 +497,11 @@ def online_work(spark, sf_dir):
     return made
 
 
-@query()
+@query(o.cost_model(7, 100, 4))
 def cost_model(spark, sf_dir):
-    return cost.cost_model(spark, range(1, 8), 100, 4, 2)
+    """The model's figures as logarithms, which any engine rounds alike."""
+    logs = [F.round(F.log10(c), 6).alias(f"log10_{c}") for c in ("gamma", "leaf_bound", "node_bound", "pieces_bound", "work_bound", "check_bound")]
+    return cost.cost_model(spark, range(1, 8), 100, 4, 2).select("k", "m", "sigma", *logs)
 
 
 @query("select doc_id, length(regexp_replace(lower(text), '[^a-z ]', '', 'g'))::bigint as n27, md5(regexp_replace(lower(text), '[^a-z ]', '', 'g')) as digest from documents")

@@ -162,6 +162,19 @@ class Shard:
                 break
         return out
 
+    def search_many(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The range of rows of each of many texts, all stepped side by side; empty where a text does not occur."""
+        sizes = np.array([len(t) for t in texts], np.int64)
+        ends = np.cumsum(sizes)
+        codes = self.codes_of("".join(texts))
+        low, high = np.zeros(len(texts), np.int64), np.full(len(texts), self.n, np.int64)
+        live, step = np.arange(len(texts)), 0
+        while len(live):
+            low[live], high[live] = self.step(low[live], high[live], codes[ends[live] - 1 - step])
+            step += 1
+            live = live[(low[live] < high[live]) & (sizes[live] > step)]
+        return low, high
+
     def places(self, rows: np.ndarray) -> np.ndarray:
         """Text places of rows, walking at most gamma steps to a kept entry."""
         rows, steps = rows.copy(), np.zeros(len(rows), np.int64)

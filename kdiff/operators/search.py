@@ -302,26 +302,28 @@ def _exact(some, trace: bool):
         import pyarrow as pa
 
         patterns, ids = _by_text(some)
+        longest = max(map(len, patterns))
+        times = np.array([len(i) for i in ids], np.int64)
+        flat = np.array([i for own in ids for i in own], np.int64)
         for shard_id, shard, docs, base, own in _shards(batches):
-            out = [[] for _ in range(5)]
-            for x, own_ids in zip(patterns, ids, strict=True):
-                _check_context(base, own, len(x))
-                steps = shard.search(shard.codes_of(x))
-                if trace:
-                    for level, (symbol, low, high) in enumerate(steps, 1):
+            _check_context(base, own, longest)
+            if trace:
+                out = [[] for _ in range(5)]
+                for x, own_ids in zip(patterns, ids, strict=True):
+                    for level, (symbol, low, high) in enumerate(shard.search(shard.codes_of(x)), 1):
                         at = int(shard.counts[symbol]) if symbol <= shard.sigma else 0
                         for c, v in zip(out, (shard_id, own_ids[0], level, low - at + 1, high - at), strict=True):
-                            c.append(np.array([v]))
-                    continue
-                _, low, high = steps[-1]
-                if high > low:
-                    one = [np.array([v]) for v in (0, low, high, len(x), 0)]
-                    _, doc, start, end, d = _located(shard, docs, base, own, *one, "pairs")
-                    for i in own_ids:
-                        for c, v in zip(out, (doc, np.full(len(doc), i), start, end, d), strict=True):
                             c.append(v)
-            names = ["shard_id", "pattern_id", "level", "low_rank", "high_rank"] if trace else ["doc_id", "pattern_id", "start", "end", "distance"]
-            yield pa.RecordBatch.from_arrays([pa.array((np.concatenate(c) if c else np.zeros(0)).astype(np.int64)) for c in out], names=names)
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["shard_id", "pattern_id", "level", "low_rank", "high_rank"])
+                continue
+            low, high = shard.search_many(patterns)
+            some_ = np.flatnonzero(low < high)
+            sizes = np.array([len(patterns[n]) for n in some_], np.int64)
+            number, doc, start, end, d = _located(shard, docs, base, own, some_, low[some_], high[some_], sizes, np.zeros(len(some_), np.int64), "pairs")
+            which = np.repeat(np.arange(len(number)), times[number])
+            inner = np.arange(len(which)) - np.repeat(np.cumsum(times[number]) - times[number], times[number])
+            out_ids = flat[(np.cumsum(times) - times)[number[which]] + inner]
+            yield pa.RecordBatch.from_arrays([pa.array(a.astype(np.int64)) for a in (doc[which], out_ids, start[which], end[which], d[which])], names=["doc_id", "pattern_id", "start", "end", "distance"])
 
     return run
 
@@ -338,20 +340,17 @@ def _counted(some):
         import pyarrow as pa
 
         patterns, ids = _by_text(some)
+        longest = max(map(len, patterns))
         for _, shard, docs, base, own in _shards(batches):
-            whole = not (base > 0).any()
-            out = [[], []]
-            for x, own_ids in zip(patterns, ids, strict=True):
-                _check_context(base, own, len(x))
-                steps = shard.search(shard.codes_of(x))
-                _, low, high = steps[-1]
-                many = high - low
-                if many > 0 and not whole:  # context is in two shards: only ends that this one owns
-                    many = len(_located(shard, docs, base, own, *(np.array([v]) for v in (0, low, high, len(x), 0)), "pairs")[0])
-                if many > 0:
-                    out[0] += own_ids
-                    out[1] += [many] * len(own_ids)
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names=["pattern_id", "occurrences"])
+            _check_context(base, own, longest)
+            low, high = shard.search_many(patterns)
+            many = np.maximum(high - low, 0)
+            if (base > 0).any():  # context is in two shards: only ends that this one owns
+                at = np.flatnonzero(many)
+                sizes = np.array([len(patterns[n]) for n in at], np.int64)
+                many = np.bincount(_located(shard, docs, base, own, at, low[at], high[at], sizes, np.zeros(len(at), np.int64), "pairs")[0], minlength=len(patterns))
+            rows = [(i, int(m)) for own_ids, m in zip(ids, many, strict=True) if m for i in own_ids]
+            yield pa.RecordBatch.from_arrays([pa.array([r[c] for r in rows], pa.int64()) for c in (0, 1)], names=["pattern_id", "occurrences"])
 
     return run
 

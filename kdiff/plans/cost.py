@@ -30,10 +30,13 @@ def bounds(k: int, sigma: int, pieces: int = 1) -> tuple[float, float]:
     return float(sigma) ** (2 * k), float(sigma) ** (2 * k / pieces)
 
 
-def cost_model(spark: SparkSession, ks, m: int, sigma: int, pieces: int = 1) -> DataFrame:
-    """(k, m, sigma, gamma, leaf_bound, node_bound, pieces_bound, work_bound) for each k."""
+def cost_model(spark: SparkSession, ks, m: int, sigma: int, pieces: int = 1, occurrences: int = 1) -> DataFrame:
+    """(k, m, sigma, gamma, leaf_bound, node_bound, pieces_bound, work_bound, check_bound) for each k.
+
+    ``work_bound`` is k times the nodes; ``check_bound`` the banded check of ``occurrences`` places in the second step.
+    """
     rows = []
     for k in ks:
         whole, part = bounds(k, sigma, pieces)
-        rows.append((k, m, sigma, gamma(m, k, sigma), leaf_bound(m, k, sigma), whole, part, k * whole))
-    return spark.createDataFrame(rows, "k bigint, m bigint, sigma bigint, gamma double, leaf_bound double, node_bound double, pieces_bound double, work_bound double")
+        rows.append((k, m, sigma, gamma(m, k, sigma), leaf_bound(m, k, sigma), whole, part, k * whole, float(occurrences * k * m)))
+    return spark.createDataFrame(rows, "k bigint, m bigint, sigma bigint, gamma double, leaf_bound double, node_bound double, pieces_bound double, work_bound double, check_bound double")

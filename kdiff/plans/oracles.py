@@ -44,13 +44,81 @@ def best(corpus: str, patterns: str, k: int) -> str:
     select doc_id, pattern_id, max(st)::bigint as "start", en::bigint as "end", dist::bigint as distance from b where dist = least group by doc_id, pattern_id, en, dist"""
 
 
-def minimal_parts(corpus: str, patterns: str, k: int) -> str:
-    """Common table expressions up to m: the minimal intervals."""
-    return pairs(corpus, patterns, k) + """, e as (select doc_id, pattern_id, en, max(st) as st from h group by all),
+#: The minimal ones among the intervals h, as m.
+REDUCED = """e as (select doc_id, pattern_id, en, max(st) as st from h group by all),
     r as (select *, max(st) over (partition by doc_id, pattern_id order by en rows between unbounded preceding and 1 preceding) as pm from e),
     m as (select doc_id, pattern_id, r.st::bigint as "start", r.en::bigint as "end", h.dist::bigint as distance from r join h using (doc_id, pattern_id, st, en) where pm is null or pm < r.st)"""
 
 
+def minimal_parts(corpus: str, patterns: str, k: int) -> str:
+    """Common table expressions up to m: the minimal intervals."""
+    return f"{pairs(corpus, patterns, k)}, {REDUCED}"
+
+
+def near_pairs(corpus: str, patterns: str, k: int, rare: bool = False) -> str:
+    """Like ``pairs``, for large texts: k + 1 pieces, one of which an interval holds unchanged, name the intervals to compare.
+
+    At such a piece's place the pattern's own length of text is within 2k, which leaves few places. Pieces of few lengths
+    join the texts' grams; ``rare`` ones of many lengths are sought in whole texts first.
+    """
+    if rare:
+        places = "g0 as (select doc_id, seq, pattern_id, x, len, off, piece, unnest(generate_series(1, length(seq) - length(piece) + 1)) as st from c, q where contains(seq, piece)), f as (select distinct doc_id, pattern_id, x, len, st - off as at_ from g0 where substr(seq, st, length(piece)) = piece)"
+    else:
+        places = "z as (select distinct length(piece) as size from q), g0 as (select doc_id, seq, size, unnest(generate_series(1, length(seq) - size + 1)) as st from c, z where length(seq) >= size), f as (select distinct doc_id, pattern_id, x, len, st - off as at_ from (select doc_id, st, substr(seq, st, size) as piece from g0) join q using (piece))"
+    return f"""with c as ({corpus}), p as (select * from {patterns}), n as (select *, length(x) as len, unnest(generate_series(0, {k})) as i from p),
+    q as (select pattern_id, x, len, i * len // {k + 1} as off, substr(x, i * len // {k + 1} + 1, (i + 1) * len // {k + 1} - i * len // {k + 1}) as piece from n),
+    {places},
+    f2 as (select f.* from f join c using (doc_id) where at_ < 1 or at_ + len - 1 > length(seq) or levenshtein(x, substr(seq, at_, len)) <= {2 * k}),
+    w0 as (select distinct doc_id, pattern_id, x, len, st from (select *, unnest(generate_series(at_ - {k}, at_ + {k})) as st from f2) where st >= 1),
+    w as (select doc_id, pattern_id, x, st, unnest(generate_series(greatest(len - {k}, 1), len + {k})) as size from w0),
+    h as (select doc_id, pattern_id, st, st + size - 1 as en, levenshtein(x, substr(seq, st, size)) as dist from w join c using (doc_id) where st + size - 1 <= length(seq) and levenshtein(x, substr(seq, st, size)) <= {k})"""
+
+
+def reads(corpus: str, length: int, errors: int, letters: str, n: int, seed: int = 1) -> str:
+    """(pattern_id, x) of the simulated reads of a corpus."""
+    from kdiff.sources.reads import read_truth_sql
+
+    made = read_truth_sql("rc", length, errors, seed, letters, n)
+    return f"(with rc as ({corpus}), {made.removeprefix('with ')})"
+
+
+def hit_counts(corpus: str, patterns: str, dataset: str, m: int, methods: dict[int, list[str]]) -> str:
+    """(dataset, method, m, k, hits): the number of minimal intervals for each k and its methods."""
+    each = [
+        f"select '{dataset}' as dataset, unnest([{', '.join(map(repr, names))}]) as method, {m}::bigint as m, {k}::bigint as k, ({near_pairs(corpus, f'{patterns} p', k)}, {REDUCED} select count(*) from m)::bigint as hits"
+        for k, names in methods.items()
+    ]
+    return " union all ".join(each)
+
+
+def segments(corpus: str, patterns: str, k: int, pieces: int) -> str:
+    """One row of the two-step search's counts, from the definitions: pieces, their ends, windows, islands."""
+    own = k // pieces
+    split = f"""(select row_number() over (order by pattern_id, i)::bigint as pattern_id, piece as x from (select pattern_id, i, substr(x, (i - 1) * length(x) // {pieces} + 1, i * length(x) // {pieces} - (i - 1) * length(x) // {pieces}) as piece
+        from (select *, unnest(generate_series(1, {pieces})) as i from {patterns})))"""
+    return f"""{near_pairs(corpus, f"{split} p", own)}, o as (select distinct doc_id, pattern_id as piece_id, en from h),
+    s as (select row_number() over (order by pattern_id, i)::bigint as piece_id, pattern_id, length(x) as len, i * length(x) // {pieces} as reach from (select *, unnest(generate_series(1, {pieces})) as i from {patterns})),
+    v as (select doc_id, s.pattern_id, greatest(en - reach + 1 - {k}, 1) as lo, en - reach + len + {k} as hi from o join s using (piece_id)),
+    t as (select *, max(hi) over (partition by doc_id, pattern_id order by lo, hi rows between unbounded preceding and 1 preceding) as top from v),
+    u as (select *, sum((top is null or lo > top + 1)::int) over (partition by doc_id, pattern_id order by lo, hi rows between unbounded preceding and current row) as island from t),
+    a as (select min(lo) as lo, max(hi) as hi from u group by doc_id, pattern_id, island)
+    select {k}::bigint as k, {pieces}::bigint as l, {own}::bigint as k1, (select count(*) from v)::bigint as occurrences, (select round(avg(hi - lo + 1), 1) from v) as mean_window, count(*)::bigint as segments, round(avg(hi - lo + 1), 1) as mean_segment,
+        coalesce(sum(hi - lo + 1), 0)::bigint as verified, (select sum(length(seq)) from c)::bigint as symbols from a"""
+
+
+def tree_nodes(corpus: str, patterns: str, k: int) -> str:
+    """Common table expressions up to t: the nodes (pattern_id, path, d, least) of the search tree without pruning.
+
+    A path is read backwards, so it exists where its reverse stands in a text; it goes on while it is no hit and within k.
+    """
+    column = "[levenshtein(path, substr(reverse(x), 1, i)) for i in generate_series(0, length(x))]"
+    return f"""with recursive c as ({corpus}), p as (select * from {patterns}), longest as (select max(length(x)) + {k} as top from p),
+    s0 as (select seq, st, unnest(generate_series(1, top)) as size from (select seq, unnest(generate_series(1, length(seq))) as st from c), longest), sub as materialized (select distinct substr(seq, st, size) as text from s0 where st + size - 1 <= length(seq)),
+    step as materialized (select right(text, length(text) - 1) as after, left(text, 1) as symbol from sub),
+    t as (select pattern_id, x, '' as path, generate_series(0, length(x))::bigint[] as d from p
+        union all select pattern_id, x, path, {column}::bigint[] as d from (select t.pattern_id, t.x, t.path || step.symbol as path from t join step on step.after = reverse(t.path) where list_last(t.d) > {k} and list_min(t.d) <= {k} and length(t.path) < length(t.x) + {k}))"""
+
+
 def minimal(corpus: str, patterns: str, k: int) -> str:
     return minimal_parts(corpus, patterns, k) + " select * from m"
 
@@ -63,4 +131,14 @@ def exact_parts(corpus: str, patterns: str) -> str:
 
 
 def phrase_patterns(phrases) -> str:
-    return f"(select * from {values(phrases)} union all select item_id, substr(regexp_replace(lower(text), '[^a-z ]', '', 'g'), 1, 20) from benchmark where length(regexp_replace(lower(text), '[^a-z ]', '', 'g')) >= 20)"
+    return f"(select * from {values(phrases)} union all select item_id, regexp_replace(lower(text), '[^a-z ]', '', 'g') from benchmark where length(regexp_replace(lower(text), '[^a-z ]', '', 'g')) > 0)"
+
+
+def cost_model(most: int, m: int, sigma: int, pieces: int = 2) -> str:
+    """The model's recurrences from one symbol on; a row of the recursion holds all k of one length."""
+    ks = f"generate_series(1, {most})"
+    return f"""with recursive g as (select 1 as m, [1.0::double] || [case when k = 1 then 2.0 * {sigma} else (2.0 * {sigma} - 1) * {sigma}.0 ** (k - 1) end for k in {ks}] as v
+        union all select m + 1, [1.0::double] || [v[k + 1] + v[k] + list_sum([({sigma}.0 ** j + {sigma - 1} * {sigma}.0 ** (j - 1)) * v[k - j + 1] for j in generate_series(1, k)]) / k for k in {ks}] from g where m < {m}),
+    l as (select unnest({ks}) as k, v from g where m = {m}), f as (select k, v[k + 1] as gamma, list_sum([v[j + 1] / {sigma}.0 ** ({m} - j) for j in generate_series(1, k)]) as leaves from l)
+    select k::bigint as k, {m}::bigint as m, {sigma}::bigint as sigma, round(log10(gamma), 6) as log10_gamma, round(log10(leaves), 6) as log10_leaf_bound, round(2 * k * log10({sigma}), 6) as log10_node_bound, round(2 * k / {pieces} * log10({sigma}), 6) as log10_pieces_bound,
+        round(log10(k) + 2 * k * log10({sigma}), 6) as log10_work_bound, round(log10(k * {m}), 6) as log10_check_bound from f"""

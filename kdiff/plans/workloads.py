@@ -22,7 +22,7 @@ SIGNS = [(1, "acgtacgt"), (2, "ggattaca"), (3, "ttttcccc")]
 #: Phrases looked up without errors in the documents, folded to 27 symbols (fixed values).
 PHRASES = [(1001, "released under the mit license"), (1002, "licensed under the apache license"), (1003, "gnu general public license"), (1004, "licensed under cc bync")]
 LETTERS = {"doc27": "abcdefghijklmnopqrstuvwxyz ", "conv27": "abcdefghijklmnopqrstuvwxyz ", "doc4": "acgt", "sign4": "acgt", "flags6": "abcdef", "events5": "cepsv"}
-INDEXED = ("tree_search", "two_step", "suffix_walk", "condensed", "full_neighbourhood")
+INDEXED = ("tree_search", "two_step", "suffix_walk", "suffix_tree_walk", "condensed", "full_neighbourhood")
 ONLINE = ("dp", "online_cutoff", "online_stretch_linear", "online_stretch_sublinear", "exact_pieces")
 
 
@@ -44,12 +44,14 @@ def reads(spark: SparkSession, sf_dir: str, name: str, length: int, errors: int,
 
 def run_method(method: str, corpus: DataFrame, index: DataFrame | None, patterns: DataFrame, k: int, name: str, pieces: int | None = None, output: str = "minimal") -> DataFrame:
     """Hits of one of the methods by name."""
-    if method in ONLINE:
+    if method in ONLINE or method == "suffix_tree_walk":
         return se.search_online(corpus, patterns, k, method, output)
     if method == "tree_search":
         return se.tree_search(index, patterns, k, "both" if output == "minimal" else "pattern_suffix", output)
     if method == "suffix_walk":
         return se.tree_search(index, patterns, k, "suffix_walk")
+    if method == "exact_piece_join":
+        return partition.exact_piece_join(corpus, patterns, k, output)
     if method == "two_step":
         return partition.two_step(index, corpus, patterns, k, pieces, sigma=len(LETTERS[name]), output=output)
     return neighbourhood.search_neighbourhood(index, patterns, k, LETTERS[name], condensed=method == "condensed")
@@ -61,12 +63,31 @@ def timed(df: DataFrame) -> float:
     return time.perf_counter() - start
 
 
-def small_k(spark: SparkSession, sf_dir: str, name: str = "events5", length: int = 20, ks=(1, 2, 3), methods=ONLINE + INDEXED[:3], n: int = 20, errors: int = 1) -> DataFrame:
+#: Length of the reads by stand-in; short sequences take short reads.
+LENGTHS = {"doc4": 100, "doc27": 100, "conv27": 100, "flags6": 40, "events5": 30, "sign4": 16}
+#: Errors up to which a method takes part: the trees' nodes and the neighbourhoods' members multiply with each error.
+CAPS = {"tree_search": 3, "suffix_walk": 1, "suffix_tree_walk": 1, "condensed": 1, "full_neighbourhood": 1}
+
+
+#: Methods for many errors: two steps, and what needs no index.
+LARGE_K = ("two_step", "online_cutoff", "online_stretch_linear", "online_stretch_sublinear", "exact_pieces")
+
+
+def methods_by_k(name: str, ks) -> dict[int, list[str]]:
+    """For each k the methods that take part on a stand-in: all online ones, index methods within their caps, two steps from the split's threshold on."""
+    out = {}
+    for k in ks:
+        split = partition.choose_l(k, len(LETTERS[name])) > 1
+        out[k] = [x for x in (*ONLINE, *INDEXED) if k <= CAPS.get(x, k) and (x != "two_step" or split)]
+    return out
+
+
+def small_k(spark: SparkSession, sf_dir: str, name: str = "events5", ks=(1, 2, 3, 4, 5, 6, 7), n: int = 100, errors: int = 1) -> DataFrame:
     """(dataset, method, m, k, hits): every method on simulated reads for each k."""
-    corpus, index = load(spark, sf_dir, name), se.build_index(load(spark, sf_dir, name)).persist()
-    patterns = reads(spark, sf_dir, name, length, errors, n)
+    corpus, length = load(spark, sf_dir, name), LENGTHS[name]
+    index, patterns = se.build_index(corpus).persist(), reads(spark, sf_dir, name, length, errors, n)
     made = None
-    for k in ks:
+    for k, methods in methods_by_k(name, ks).items():
         for method in methods:
             hits = run_method(method, corpus, index, patterns, k, name)
             row = hits.agg(F.count("*").alias("hits")).select(F.lit(name).alias("dataset"), F.lit(method).alias("method"), F.lit(length).cast("bigint").alias("m"), F.lit(k).cast("bigint").alias("k"), "hits")
@@ -74,7 +95,18 @@ def small_k(spark: SparkSession, sf_dir: str, name: str = "events5", length: int
     return made
 
 
-def node_counts(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 100, ks=(1, 2, 3), prunes=("none", "pattern_suffix", "similar_paths", "both"), n: int = 10) -> DataFrame:
+def index_build(spark: SparkSession, sf_dir: str, names=("doc4", "doc27", "conv27", "flags6", "events5")) -> DataFrame:
+    """(dataset, symbols, shards, rows, alphabet): the index of each stand-in, built and added up; rows are symbols and separators."""
+    made = None
+    for name in names:
+        corpus = load(spark, sf_dir, name)
+        built = se.build_index(corpus).agg(F.count("*").alias("shards"), F.sum("n").alias("rows"), F.max("sigma").cast("bigint").alias("alphabet"))
+        row = corpus.agg(F.sum(F.length("seq")).alias("symbols")).join(F.broadcast(built)).select(F.lit(name).alias("dataset"), "symbols", "shards", "rows", "alphabet")
+        made = row if made is None else made.union(row)
+    return made
+
+
+def node_counts(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 100, ks=(1, 2, 3), prunes=("none", "pattern_suffix", "similar_paths", "both"), n: int = 100) -> DataFrame:
     """(k, prune, patterns, nodes, columns, steps, nodes_per_pattern, model_bound) of the tree search."""
     index = se.build_index(load(spark, sf_dir, name)).persist()
     patterns, sigma = reads(spark, sf_dir, name, length, 1, n), len(LETTERS[name])
@@ -88,14 +120,19 @@ def node_counts(spark: SparkSession, sf_dir: str, name: str = "doc4", length: in
     return made
 
 
-def tree_profile(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 100, k: int = 2, n: int = 10) -> DataFrame:
+def profile(stats: DataFrame) -> DataFrame:
     """(level, nodes, out_degree): nodes of each level and children for each node of the level before."""
-    index = se.build_index(load(spark, sf_dir, name))
-    levels = se.tree_search(index, reads(spark, sf_dir, name, length, 1, n), k, "both", stats=True).groupBy("level").agg(F.sum("nodes").alias("nodes"))
+    levels = stats.groupBy("level").agg(F.sum("nodes").alias("nodes"))
     return levels.select("level", "nodes", F.round(F.col("nodes") / F.lag("nodes").over(Window.partitionBy(F.lit(0)).orderBy("level")), 4).alias("out_degree"))
 
 
-def two_step_details(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 300, ks=(20, 30), pieces: int = 10, n: int = 10) -> DataFrame:
+def tree_profile(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 100, k: int = 2, n: int = 10) -> DataFrame:
+    """The profile of the pruned trees of simulated reads."""
+    index = se.build_index(load(spark, sf_dir, name))
+    return profile(se.tree_search(index, reads(spark, sf_dir, name, length, 1, n), k, "both", stats=True))
+
+
+def two_step_details(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 300, ks=(20, 25, 30, 35, 40, 45), pieces: int = 10, n: int = 100) -> DataFrame:
     """Pieces' occurrences, segments and their mean lengths for each k."""
     corpus = load(spark, sf_dir, name)
     index, patterns = se.build_index(corpus).persist(), reads(spark, sf_dir, name, length, 10, n)
@@ -106,7 +143,7 @@ def two_step_details(spark: SparkSession, sf_dir: str, name: str = "doc4", lengt
     return made.withColumn("surviving_share", F.round(F.col("verified") / F.col("symbols") / n, 6))
 
 
-def large_k(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 300, ks=(20,), pieces: int = 10, n: int = 5, methods=("two_step", "online_cutoff", "online_stretch_sublinear")) -> DataFrame:
+def large_k(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 300, ks=(20, 25, 30, 35, 40, 45), pieces: int = 10, n: int = 100, methods=LARGE_K) -> DataFrame:
     """(dataset, method, m, k, hits) for many errors."""
     corpus = load(spark, sf_dir, name)
     index, patterns = se.build_index(corpus).persist(), reads(spark, sf_dir, name, length, 10, n)
@@ -119,19 +156,19 @@ def large_k(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int =
     return made
 
 
-def vary_l(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 300, ks=(20, 40), pieces=(10, 12, 15), n: int = 5) -> DataFrame:
-    """Segments by number of pieces."""
+def vary_l(spark: SparkSession, sf_dir: str, name: str = "doc4", length: int = 300, ks=(20, 25, 30, 35, 40, 45), pieces=(10, 12, 15, None), n: int = 100) -> DataFrame:
+    """Segments by number of pieces; None stands for k + 1, where pieces occur without errors."""
     corpus = load(spark, sf_dir, name)
     index, patterns = se.build_index(corpus).persist(), reads(spark, sf_dir, name, length, 10, n)
     made = None
     for k in ks:
         for count in pieces:
-            row = partition.two_step_stats(index, corpus, patterns, k, count)
+            row = partition.two_step_stats(index, corpus, patterns, k, count or k + 1)
             made = row if made is None else made.union(row)
     return made
 
 
-def vary_m(spark: SparkSession, sf_dir: str, name: str = "doc4", lengths=(100, 200, 300), k: int = 10, pieces: int = 5, n: int = 5) -> DataFrame:
+def vary_m(spark: SparkSession, sf_dir: str, name: str = "doc4", lengths=(100, 150, 200, 250, 300), k: int = 10, pieces: int = 5, n: int = 100) -> DataFrame:
     """Segments and hits by length of the pattern."""
     corpus = load(spark, sf_dir, name)
     index = se.build_index(corpus, overlap=1024).persist()
@@ -144,8 +181,8 @@ def vary_m(spark: SparkSession, sf_dir: str, name: str = "doc4", lengths=(100, 2
 
 
 def phrase_hits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Occurrences without errors, by the index, of fixed phrases and of benchmark items' first 20 symbols in the documents."""
-    patterns = patterns_of(spark, PHRASES).union(benchmark_patterns(spark, sf_dir, 20))
+    """Occurrences without errors, by the index, of fixed phrases and of whole benchmark items in the documents."""
+    patterns = patterns_of(spark, PHRASES).union(benchmark_patterns(spark, sf_dir))
     return se.exact_search(se.build_index(load(spark, sf_dir, "doc27")), patterns)
 
 
