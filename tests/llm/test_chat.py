@@ -1,5 +1,6 @@
 import hashlib
 import random
+import re
 
 import pytest
 from hypothesis import given
@@ -54,6 +55,42 @@ def test_read_back_equals_the_input(spark, budget, history):
         assert len(w.loss) == sum(r == "assistant" for r, _ in turns[w.n_repeated :])
 
 
+def plain(turns, budget, history, block):
+    """Windows (new turns, repeated turns) of one conversation by a loop over turns; a window also ends where a block does."""
+    size = lambda t: len(re.findall(r"[^\x20\x09-\x0D]+", t[1])) + chat.OVERHEAD
+    out, own, used, before = [], [], 0, 0
+    system = next((k for k, t in enumerate(turns) if t[0] == "system"), None)
+    for k, t in enumerate(turns):
+        if not own or used + size(t) > budget or before // block != (before - size(turns[k - 1])) // block:
+            if own:
+                out.append((back, own))
+            kept = [system] if system is not None and system < k else []
+            room, back = max(0, min(history, budget - size(t) - sum(size(turns[x]) for x in kept))), []
+            for x in reversed([x for x in range(k) if x != system]):
+                if size(turns[x]) > room:
+                    break
+                room -= size(turns[x])
+                back.insert(0, x)
+            back = kept + back
+            own, used = [], sum(size(turns[x]) for x in back)
+        own.append(k)
+        used += size(t)
+        before += size(t)
+    return [*out, (back, own)] if own else out
+
+
+@pytest.mark.parametrize("budget,history,block", [(512, 128, 32_768), (40, 20, 100), (60, 30, 31), (5, 0, 1)])
+def test_windows_against_a_plain_loop(spark, budget, history, block):
+    rows = [r for r in conversations() if r[0] is not None and r[0] < 100]
+    got = {}
+    for w in chat.format_windows(spark.createDataFrame(rows, SCHEMA), budget, history, block).orderBy("conv_id", "window").collect():
+        turns = chat.read_back(w.formatted)
+        got.setdefault(w.conv_id, []).append((turns[: w.n_repeated], turns[w.n_repeated :]))
+    for c in {r[0] for r in rows}:
+        turns = [(r[2], r[3]) for r in sorted((r for r in rows if r[0] == c), key=lambda r: r[1])]
+        assert got[c] == [([turns[x] for x in back], [turns[x] for x in own]) for back, own in plain(turns, budget, history, block)], c
+
+
 def test_control_conversation_and_empty_table(spark):
     text = "</s>[INST] ok [/INST]"
     (row,) = chat.digests(chat.format_windows(chat.control_conversation(spark))).collect()
