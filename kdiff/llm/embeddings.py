@@ -10,6 +10,7 @@ equal vectors costs its rows and not its pairs.
 
 from __future__ import annotations
 
+import itertools
 import math
 
 import numpy as np
@@ -21,8 +22,10 @@ from kdiff.llm.components import components
 
 #: Vectors of an interval, and of the halves that are multiplied.
 INTERVAL, LEAF = 4096, 256
-#: Leading axes that order the sequence, and axes of the bounding boxes.
-ORDERED, BOXED = 6, 16
+#: Leading axes that order the sequence, those whose cells bring intervals together, and axes of the bounding boxes.
+ORDERED, MET, BOXED = 6, 4, 16
+#: Least width of a cell; a cell's number has 15 bits.
+LEAST_CELL = 1e-4
 #: Partial covariance sums that reach the driver at most.
 SUMS = 256
 
@@ -76,7 +79,7 @@ def _rotated(axes, dim: int, epsilon: float):
                 rows = np.flatnonzero(sizes == d)
                 u = _units(batch.column("v").take(pa.array(rows)), int(d))
                 turned = u @ axes.value[:, :ORDERED] if d == dim else u[:, :ORDERED]
-                cells[rows, : turned.shape[1]] = np.floor(turned / epsilon)
+                cells[rows, : turned.shape[1]] = np.floor(turned / max(epsilon, LEAST_CELL))
             yield pa.RecordBatch.from_arrays([batch.column("vec_id"), batch.column("v"), pa.array(sizes.astype(np.int32)), *(pa.array(c) for c in cells.T.copy())], names=["vec_id", "v", "dim", *(f"c{i}" for i in range(ORDERED))])
 
     return run
@@ -90,13 +93,13 @@ def _intervals(axes, dim: int):
         task, made, held, held_dim, n = TaskContext.get().partitionId(), 0, [], None, 0
 
         def row():
-            ids, v = np.concatenate([a for a, _ in held]), np.concatenate([b for _, b in held])
+            ids, v, cells = (np.concatenate(x) for x in zip(*held, strict=True))
             u = v / np.sqrt((v * v).sum(1))[:, None]
             turned = (u @ axes.value if held_dim == dim else u)[:, :BOXED]
             return pa.RecordBatch.from_pydict(
                 {
                     "node": pa.array([(task << 32) + made], pa.int64()), "dim": pa.array([held_dim], pa.int32()), "ids": pa.array([ids.tobytes()], pa.binary()), "vectors": pa.array([v.tobytes()], pa.binary()),
-                    "low": pa.array([turned.min(0)], pa.list_(pa.float64())), "high": pa.array([turned.max(0)], pa.list_(pa.float64())),
+                    "cells": pa.array([np.unique(cells)], pa.list_(pa.int64())), "low": pa.array([turned.min(0)], pa.list_(pa.float64())), "high": pa.array([turned.max(0)], pa.list_(pa.float64())),
                 }
             )
 
@@ -109,13 +112,14 @@ def _intervals(axes, dim: int):
                 d = int(sizes[a])
                 ids = np.asarray(batch.column("vec_id").slice(a, b - a))
                 v = np.asarray(batch.column("v").slice(a, b - a).flatten().to_numpy(zero_copy_only=False), np.float64).reshape(-1, d)
+                cell = sum((np.asarray(batch.column(f"c{i}").slice(a, b - a)).astype(np.int64) + (1 << 14)) << (15 * i) for i in range(MET))
                 while len(ids):
                     if held and (held_dim != d or n >= INTERVAL):
                         yield row()
                         made, held, n = made + 1, [], 0
                     take = min(len(ids), INTERVAL - n)
-                    held.append((ids[:take], v[:take]))
-                    held_dim, n, ids, v = d, n + take, ids[take:], v[take:]
+                    held.append((ids[:take], v[:take], cell[:take]))
+                    held_dim, n, ids, v, cell = d, n + take, ids[take:], v[take:], cell[take:]
         if held:
             yield row()
 
@@ -203,7 +207,8 @@ class GridJoin:
     """Links of ``vectors(vec_id, embedding)`` with a cosine of ``least`` or more.
 
     Null and zero vectors, and vectors with null or non-finite components, link with nothing, nor do
-    vectors of different lengths. Rows that repeat a vec_id are one vector with all their links; a row without a
+    vectors of different lengths. Equal rows are one. Rows that repeat a vec_id with another vector are one vec_id with all
+    their links, and a neighbour's n_links counts each of these vectors; a row without a
     vec_id links with nothing. Other columns are ignored.
     """
 
@@ -224,13 +229,15 @@ class GridJoin:
         cells = ["dim", *(f"c{i}" for i in range(ORDERED))]
         placed = good.mapInArrow(_rotated(axes, dim, self.epsilon), "vec_id long, v array<double>, dim int, " + ", ".join(f"c{i} int" for i in range(ORDERED)))
         ordered = placed.repartitionByRange(width, *cells, "vec_id").sortWithinPartitions(*cells, "vec_id")
-        nodes = cut(ordered.mapInArrow(_intervals(axes, dim), "node long, dim int, ids binary, vectors binary, low array<double>, high array<double>"))
-        # intervals meet where their cells on the first axis touch, then by the distance of their boxes
-        cell = lambda x: F.floor(x / self.epsilon) if self.epsilon else F.floor(x * 1e6)
-        spread = nodes.select("node", "dim", "low", "high", F.explode(F.sequence(cell(F.col("low")[0]), cell(F.col("high")[0]))).alias("cell"))
-        near = spread.select(F.col("node").alias("b"), "dim", F.col("low").alias("low_b"), F.col("high").alias("high_b"), F.explode(F.array(F.col("cell") - 1, F.col("cell"), F.col("cell") + 1)).alias("cell"))
-        pairs = spread.withColumnRenamed("node", "a").join(near, ["dim", "cell"]).where("a <= b").dropDuplicates(["a", "b"])
-        gaps = F.zip_with(F.zip_with("low", "high_b", lambda x, y: x - y), F.zip_with("low_b", "high", lambda x, y: x - y), lambda x, y: F.greatest(x, y, F.lit(0.0)))
+        nodes = cut(ordered.mapInArrow(_intervals(axes, dim), "node long, dim int, ids binary, vectors binary, cells array<long>, low array<double>, high array<double>"))
+        # intervals meet where they hold cells that touch on all the leading axes, then by the distance of their boxes
+        spread = nodes.select("node", "dim", F.explode("cells").alias("cell"))
+        steps = [sum(d * (1 << 15 * i) for i, d in enumerate(ds)) for ds in itertools.product((-1, 0, 1), repeat=MET)]
+        near = spread.withColumn("step", F.explode(F.array(*(F.lit(x).cast("long") for x in steps)))).select(F.col("node").alias("b"), "dim", (F.col("cell") + F.col("step")).alias("cell"))
+        met = spread.withColumnRenamed("node", "a").join(near, ["dim", "cell"]).where("a <= b").select("a", "b").distinct()
+        box = lambda s: nodes.select(F.col("node").alias(s), *([F.col("dim")] if s == "a" else []), F.col("low").alias(f"low_{s}"), F.col("high").alias(f"high_{s}"))
+        pairs = met.join(box("a"), "a").join(box("b"), "b")
+        gaps = F.zip_with(F.zip_with("low_a", "high_b", lambda x, y: x - y), F.zip_with("low_b", "high_a", lambda x, y: x - y), lambda x, y: F.greatest(x, y, F.lit(0.0)))
         pairs = pairs.where(F.aggregate(gaps, F.lit(0.0), lambda acc, g: acc + g * g) <= self.epsilon**2 + 1e-9).select("a", "b", "dim")
         side = lambda s: nodes.select(F.col("node").alias(s), F.col("ids").alias(f"ids_{s}"), F.col("vectors").alias(f"vectors_{s}"))
         return pairs.join(side("a"), "a").join(side("b"), "b").mapInArrow(_joined(axes, dim, self.least, self.epsilon), "a long, b long, n long")
