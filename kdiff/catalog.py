@@ -2,20 +2,19 @@
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from kdiff.functions import sql as fs
 from kdiff.functions.alphabet import fold27
+from kdiff.functions.session import shared_folder
 from kdiff.operators import fmindex, fuzzy, kernels, neighbourhood, partition, relational, tree
 from kdiff.operators import search as se
 from kdiff.plans import cost
 from kdiff.plans import oracles as o
 from kdiff.plans import workloads as w
 from kdiff.schemas import NODES
-from kdiff.sources.corpus import load, table
+from kdiff.sources.corpus import event_order, load, table
 
 K = 2
 QUERIES: dict = {}
@@ -259,6 +258,27 @@ def contamination_scan(spark, sf_dir):
     return w.contamination_scan(spark, sf_dir)
 
 
+BY_K = " union all ".join(f"(with p0 as (select * from {MOTIFS}), r as ({o.minimal(o.EVENTS, '(select * from p0 where pattern_id % 3 = ' + str(k) + ') p', k)}) select * from r)" for k in (0, 1, 2))
+
+
+@query(BY_K)
+def own_k_minimal(spark, sf_dir):
+    """Each motif with its own number of errors."""
+    corpus, patterns = events(spark, sf_dir)
+    return se.by_own_k(patterns.withColumn("k", F.col("pattern_id") % 3), lambda p, k: se.search_online(corpus, p, k, "exact_pieces"))
+
+
+STRANDS = f"(select pattern_id * 2 as pattern_id, x from {o.values(w.SIGNS)} union all select pattern_id * 2 + 1, reverse(translate(x, 'acgt', 'tgca')) from {o.values(w.SIGNS)}) p"
+
+
+@query(f"""with r as ({o.minimal(o.SIGNS, STRANDS, 1)}) select doc_id, pattern_id // 2 as pattern_id, case pattern_id % 2 when 0 then '+' else '-' end as strand, "start", "end", distance from r""")
+def strands_minimal(spark, sf_dir):
+    """Signs' patterns and their reverse complements."""
+    both = se.both_strands(w.patterns_of(spark, w.SIGNS))
+    hits = se.search_online(load(spark, sf_dir, "sign4"), both, 1, "exact_pieces")
+    return hits.join(F.broadcast(both.select("pattern_id", "source_id", "strand")), "pattern_id").select("doc_id", F.col("source_id").alias("pattern_id"), "strand", "start", "end", "distance")
+
+
 @query("""with l as (select distinct p_name as name from part where p_name is not null), r as (select distinct substr(p_name, 1, 2) || substr(p_name, 4, 100) || 'x' as match from part where p_name is not null), n as (select p_name as name, count(*)::bigint as parts from part group by p_name)
     select name, match, levenshtein(name, match)::bigint as distance, parts from l, r join n using (name) where levenshtein(name, match) <= 2""".replace("l, r join n using (name)", "(select * from l, r) join n using (name)"))
 def fuzzy_lookup(spark, sf_dir):
@@ -278,6 +298,24 @@ def hit_asof_event(spark, sf_dir):
     return w.hit_asof_event(spark, sf_dir)
 
 
+@query(MOTIF + """, f as (select em.*, nullif(regexp_extract(props, '"k": *([0-9]+)', 1), '')::bigint as k from em join o on o.user_id = em.user_id and o.place = em."start" join events using (event_id))
+    select strftime(first_ts, '%Y-%m-%d') as day, count(*)::bigint as hits, max(k)::bigint as most, sum(epoch(date_trunc('second', last_ts)) - epoch(date_trunc('second', first_ts)))::bigint as seconds from f group by 1""")
+def hits_by_day(spark, sf_dir):
+    """Motif hits by the day of their first event, with a number from that event's properties and the time they span."""
+    hits = w.event_motif(spark, sf_dir)
+    at = event_order(table(spark, sf_dir, "events")).select("user_id", F.col("place").alias("start"), F.from_json("props", "k bigint").getField("k").alias("k"))
+    named = hits.join(at, ["user_id", "start"]).withColumn("day", F.date_format(F.date_trunc("day", "first_ts"), "yyyy-MM-dd"))
+    return named.groupBy("day").agg(F.count("*").alias("hits"), F.max("k").alias("most"), F.sum(F.unix_timestamp("last_ts") - F.unix_timestamp("first_ts")).alias("seconds"))
+
+
+@query(o.minimal_parts(o.EVENTS, MOTIFS, K) + " select pattern_id, min(case when distance <= 1 then distance end)::bigint as least from m group by pattern_id")
+def least_by_pattern(spark, sf_dir):
+    """The registered aggregate in SQL: the least distance up to 1 of each motif."""
+    fs.register(spark)
+    fs.register_views(spark, w.motif_hits(spark, sf_dir), w.patterns_of(spark, w.MOTIFS))
+    return spark.sql("SELECT pattern_id, kdiff_bounded_min(distance, CAST(1 AS BIGINT)) AS least FROM kdiff_hits GROUP BY pattern_id")
+
+
 HITS = o.exact_parts(o.DOC27, PHRASES) + ", d as (select xs.*, lang, source from xs join documents using (doc_id))"
 
 
@@ -373,8 +411,7 @@ def streaming_motif(spark, sf_dir):
 def _work_folder(spark) -> str:
     import uuid
 
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="kdiff_stream_")
-    return f"{base.rstrip('/')}/kdiff_{uuid.uuid4().hex}"
+    return f"{shared_folder(spark)}/kdiff_{uuid.uuid4().hex}"
 
 
 def _as_folder(spark, sf_dir: str) -> str:
@@ -463,7 +500,7 @@ def tree_profile(spark, sf_dir):
 
 
 #: Reads of the registered workloads with many errors, and of the one whose intervals SQL compares one by one; the runner takes 100.
-LARGE, LARGE_HITS = 10, 3
+LARGE, LARGE_L, LARGE_HITS = 10, 4, 3
 #: Reads by stand-in for few errors.
 SMALL = (("doc4", 20), ("doc27", 20), ("conv27", 20), ("flags6", 10), ("events5", 20))
 
@@ -473,15 +510,15 @@ def _add_workloads() -> None:
         reads = o.reads(STANDINS[name], w.LENGTHS[name], 1, w.LETTERS[name], n)
         oracle = o.hit_counts(STANDINS[name], reads, name, w.LENGTHS[name], w.methods_by_k(name, ks)) if name != "conv27" else None  # whose ids SQL can't draw
         query(oracle, f"small_k_{name}")(lambda spark, sf_dir, name=name, n=n, ks=ks: w.small_k(spark, sf_dir, name, ks, n))
-    reads, many = o.reads(o.DOC4, 300, 10, "acgt", LARGE), (20, 25, 30, 35, 40, 45)
+    reads, some, many = o.reads(o.DOC4, 300, 10, "acgt", LARGE), o.reads(o.DOC4, 300, 10, "acgt", LARGE_L), (20, 25, 30, 35, 40, 45)
     few = o.reads(o.DOC4, 300, 10, "acgt", LARGE_HITS)
     query(o.hit_counts(o.DOC4, few, "doc4", 300, dict.fromkeys(many, list(w.LARGE_K))), "large_k")(lambda spark, sf_dir: w.large_k(spark, sf_dir, n=LARGE_HITS))
     details = " union all ".join(f"({o.segments(o.DOC4, reads, k, 10)})" for k in many)
     query(f"select *, round(verified / symbols / {LARGE}, 6) as surviving_share from ({details})", "two_step_details")(lambda spark, sf_dir: w.two_step_details(spark, sf_dir, n=LARGE))
-    query(" union all ".join(f"({o.segments(o.DOC4, reads, k, l)})" for k in many for l in (10, 12, 15, k + 1)), "vary_l")(lambda spark, sf_dir: w.vary_l(spark, sf_dir, n=LARGE))
+    query(" union all ".join(f"({o.segments(o.DOC4, some, k, l)})" for k in many for l in (10, 12, 15, k + 1)), "vary_l")(lambda spark, sf_dir: w.vary_l(spark, sf_dir, n=LARGE_L))
     lengths = (100, 150, 200, 250, 300)
-    by_m = " union all ".join(f"(select *, {m}::bigint as m from ({o.segments(o.DOC4, o.reads(o.DOC4, m, 5, 'acgt', LARGE), 10, 5)}))" for m in lengths)
-    query(by_m, "vary_m")(lambda spark, sf_dir: w.vary_m(spark, sf_dir, n=LARGE))
+    by_m = " union all ".join(f"(select *, {m}::bigint as m from ({o.segments(o.DOC4, o.reads(o.DOC4, m, 5, 'acgt', 100), 10, 5)}))" for m in lengths)
+    query(by_m, "vary_m")(lambda spark, sf_dir: w.vary_m(spark, sf_dir, n=100))
 
 
 _add_workloads()

@@ -84,8 +84,16 @@ class KdiffSearch:
             yield int(s), int(e), int(dist)
 
 
+@F.pandas_udf(T.LongType())
+def kdiff_bounded_min(distance: pd.Series, k: pd.Series) -> int:
+    """Aggregate: the least distance of a group that is k or less, null if there is none."""
+    near = distance[distance <= k]
+    return None if near.empty else int(near.min())
+
+
 def register(spark: SparkSession) -> None:
-    """kdiff_distance(a, b, k), kdiff_align(a, b) and the table function kdiff_search(text, x, k)."""
+    """kdiff_distance(a, b, k), kdiff_align(a, b), the aggregate kdiff_bounded_min(distance, k) and the table function kdiff_search(text, x, k)."""
+    spark.udf.register("kdiff_bounded_min", kdiff_bounded_min)
     spark.udf.register("kdiff_distance", kdiff_distance)
     spark.udf.register("kdiff_align", kdiff_align)
     spark.udtf.register("kdiff_search", KdiffSearch)

@@ -6,19 +6,16 @@ kernels answer the same on large data.
 
 from __future__ import annotations
 
-import tempfile
-
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from kdiff.functions.session import shared_folder
 from kdiff.schemas import check_corpus
 
 
 def checkpointed(df: DataFrame) -> DataFrame:
-    """Lineage cut in the folder of spark.checkpoint.dir, or a local one where none is set."""
-    sc = df.sparkSession.sparkContext
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or tempfile.mkdtemp(prefix="kdiff_checkpoint_"))
+    """Lineage cut in the folder of spark.checkpoint.dir."""
+    shared_folder(df.sparkSession)
     return df.checkpoint()
 
 

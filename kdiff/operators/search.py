@@ -46,6 +46,22 @@ def pattern_passes(patterns: DataFrame, k: int) -> list[list[tuple[int, str]]]:
     return [*passes, held] if held else passes
 
 
+def both_strands(patterns: DataFrame) -> DataFrame:
+    """``patterns`` over acgt and their reverse complements: pattern_id, x, source_id, strand; an id is twice the source's, one more for '-'."""
+    own = patterns.select(F.col("pattern_id").cast("bigint").alias("source_id"), "x")
+    turned = F.reverse(F.translate("x", "acgt", "tgca"))
+    both = own.withColumn("s", F.explode(F.array(F.struct(F.lit("+").alias("strand"), F.col("x").alias("x")), F.struct(F.lit("-").alias("strand"), turned.alias("x")))))
+    return both.select((F.col("source_id") * 2 + F.when(F.col("s.strand") == "-", 1).otherwise(0)).alias("pattern_id"), F.col("s.x").alias("x"), "source_id", F.col("s.strand").alias("strand"))
+
+
+def by_own_k(patterns: DataFrame, run) -> DataFrame:
+    """Hits where each pattern has its own ``k``: ``run(patterns, k)`` for each different k, of which there are few."""
+    ks = [r.k for r in patterns.select(F.col("k").cast("int").alias("k")).distinct().orderBy("k").collect()]
+    if not ks or None in ks:
+        raise ValueError("there are no patterns, or one has no k")
+    return _union([run(patterns.where(F.col("k") == k).select("pattern_id", "x"), k) for k in ks])
+
+
 def _by_text(some: list[tuple[int, str]]) -> tuple[list[str], list[list[int]]]:
     """Distinct patterns and the ids of each."""
     ids = defaultdict(list)

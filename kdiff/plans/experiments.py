@@ -20,8 +20,12 @@ from kdiff.plans import workloads as w
 from kdiff.sources.corpus import load
 
 METRICS = "experiment string, dataset string, method string, m bigint, k bigint, l bigint, metric string, value double"
-#: Length of the reads by stand-in; short sequences take short reads.
-LENGTHS = {"doc4": 100, "doc27": 100, "conv27": 100, "flags6": 40, "events5": 30, "sign4": 16}
+NAMES = ("doc4", "doc27", "conv27", "flags6", "events5")
+#: Stand-ins with sequences of 300 symbols and more.
+LONG = ("doc4", "doc27", "conv27", "flags6")
+MANY = (20, 25, 30, 35, 40, 45)
+#: Seconds after which a method is left out for larger k.
+BUDGET = 600.0
 Row = tuple
 
 
@@ -34,8 +38,8 @@ def _seconds(df: DataFrame) -> tuple[float, int]:
 class Bench:
     """Inputs of one dataset, prepared once."""
 
-    def __init__(self, spark: SparkSession, sf_dir: str, name: str, length: int | None = None, errors: int = 1, n: int = 20):
-        self.name, self.m, self.n = name, length or LENGTHS[name], n
+    def __init__(self, spark: SparkSession, sf_dir: str, name: str, length: int | None = None, errors: int = 1, n: int = 100):
+        self.name, self.m, self.n = name, length or w.LENGTHS[name], n
         self.sigma = len(w.LETTERS[name])
         self.corpus = load(spark, sf_dir, name).persist()
         self.symbols = self.corpus.agg(F.sum(F.length("seq"))).first()[0] or 0
@@ -54,7 +58,7 @@ class Bench:
         return experiment, self.name, method, self.m, k, pieces, metric, float(value)
 
 
-def index_build(spark, sf_dir, names=("doc4", "doc27", "conv27", "flags6", "events5")) -> Iterator[Row]:
+def index_build(spark, sf_dir, names=NAMES) -> Iterator[Row]:
     """Seconds to build the index of each stand-in, symbols a second, and bytes a symbol."""
     for name in names:
         b = Bench(spark, sf_dir, name)
@@ -65,17 +69,30 @@ def index_build(spark, sf_dir, names=("doc4", "doc27", "conv27", "flags6", "even
         b.close()
 
 
-def small_k(spark, sf_dir, names=("doc4", "doc27", "flags6"), ks=(1, 2, 3, 4, 5), methods=("online_cutoff", "online_stretch_linear", "online_stretch_sublinear", "exact_pieces", "suffix_walk", "tree_search")) -> Iterator[Row]:
-    """All methods on simulated reads as k grows, and each one's ratio to the tree search."""
+def small_k(spark, sf_dir, names=NAMES, ks=(1, 2, 3, 4, 5, 6, 7), methods=(*w.ONLINE, *w.INDEXED), n: int = 100, budget: float = BUDGET) -> Iterator[Row]:
+    """All methods on simulated reads as k grows, and each one's ratio to the tree search.
+
+    A method that took longer than ``budget`` seconds, or that refuses a k, is left out from then on, with a row that says so.
+    """
     for name in names:
-        b = Bench(spark, sf_dir, name)
-        for k in ks if b.sigma <= 8 else ks[:4]:
+        b, over = Bench(spark, sf_dir, name, n=n), set()
+        for k in ks:
             taken = {}
             for method in methods:
-                taken[method], hits = _seconds(w.run_method(method, b.corpus, b.index, b.patterns, k, name))
+                if method in over:
+                    yield b.row("small_k", method, k, None, "left_out", 1)
+                    continue
+                try:
+                    taken[method], hits = _seconds(w.run_method(method, b.corpus, b.index, b.patterns, k, name))
+                except ValueError:  # the neighbourhood is too large to be made
+                    over.add(method)
+                    yield b.row("small_k", method, k, None, "refused", 1)
+                    continue
+                if taken[method] > budget:
+                    over.add(method)
                 yield b.row("small_k", method, k, None, "seconds", taken[method])
                 yield b.row("small_k", method, k, None, "hits", hits)
-            for method in methods:
+            for method in taken if "tree_search" in taken else ():
                 yield b.row("small_k", method, k, None, "times_tree_search", taken[method] / taken["tree_search"])
         b.close()
 
@@ -91,13 +108,19 @@ def neighbourhoods(spark, sf_dir, name="events5", ks=(1, 2), length=10) -> Itera
     b.close()
 
 
-def node_counts(spark, sf_dir, name="doc4", ks=(1, 2, 3, 4)) -> Iterator[Row]:
-    """Nodes, columns and range steps for each pattern by k and pruning, beside the model's bounds."""
-    b = Bench(spark, sf_dir, name, n=10)
+def node_counts(spark, sf_dir, name="doc4", ks=(1, 2, 3, 4, 5, 6, 7), n: int = 100, budget: float = BUDGET) -> Iterator[Row]:
+    """Nodes, columns and range steps for each pattern by k and pruning, beside the model's bounds; ``budget`` as for small k."""
+    b, over = Bench(spark, sf_dir, name, n=n), set()
     for k in ks:
         for prune in ("none", "pattern_suffix", "similar_paths", "both", "suffix_walk"):
+            if prune in over:
+                yield b.row("node_counts", prune, k, None, "left_out", 1)
+                continue
+            start = time.perf_counter()
             stats = se.tree_search(b.index, b.patterns, k, prune, stats=True)
             total = stats.agg(*(F.sum(c).alias(c) for c in ("nodes", "columns", "cells", "steps", "cut_similar", "to_suffix"))).first().asDict()
+            if time.perf_counter() - start > budget:
+                over.add(prune)
             for metric, value in total.items():
                 yield b.row("node_counts", prune, k, None, f"{metric}_per_pattern", (value or 0) / b.n)
         yield b.row("node_counts", "model", k, None, "node_bound", cost.bounds(k, b.sigma)[0])
@@ -119,34 +142,42 @@ def _two_step(b: Bench, experiment: str, k: int, pieces: int) -> Iterator[Row]:
     merged.unpersist()
 
 
-def large_k(spark, sf_dir, names=("doc4",), ks=(20, 25, 30, 35, 40, 45), pieces=10, online=("online_stretch_sublinear", "exact_pieces")) -> Iterator[Row]:
+def _online(b: Bench, experiment: str, k: int, methods) -> Iterator[Row]:
+    for method in methods:
+        seconds, hits = _seconds(w.run_method(method, b.corpus, b.index, b.patterns, k, b.name))
+        yield b.row(experiment, method, k, None, "seconds", seconds)
+        yield b.row(experiment, method, k, None, "hits", hits)
+
+
+def large_k(spark, sf_dir, names=LONG, ks=MANY, pieces=10, online=w.LARGE_K[1:], n: int = 100) -> Iterator[Row]:
     """Two-step search against online methods for many errors, with the seconds of both steps and the segments."""
     for name in names:
-        b = Bench(spark, sf_dir, name, 300, 10, 10)
+        b = Bench(spark, sf_dir, name, 300, 10, n)
         for k in ks:
             yield from _two_step(b, "large_k", k, pieces)
-            for method in online:
-                seconds, hits = _seconds(w.run_method(method, b.corpus, b.index, b.patterns, k, name))
-                yield b.row("large_k", method, k, None, "seconds", seconds)
-                yield b.row("large_k", method, k, None, "hits", hits)
+            yield from _online(b, "large_k", k, online)
         b.close()
 
 
-def vary_l(spark, sf_dir, name="doc4", ks=(20, 30, 40), pieces=(10, 12, 15)) -> Iterator[Row]:
-    """Two-step search by number of pieces."""
-    b = Bench(spark, sf_dir, name, 300, 10, 10)
-    for k in ks:
-        for count in (*pieces, k + 1):
-            yield from _two_step(b, "vary_l", k, count)
-    b.close()
+def vary_l(spark, sf_dir, names=("doc4", "doc27", "conv27"), ks=MANY, pieces=(10, 12, 15), n: int = 100) -> Iterator[Row]:
+    """Two-step search by number of pieces, k + 1 of which occur without errors, and the join on those."""
+    for name in names:
+        b = Bench(spark, sf_dir, name, 300, 10, n)
+        for k in ks:
+            for count in (*pieces, k + 1):
+                yield from _two_step(b, "vary_l", k, count)
+            yield from _online(b, "vary_l", k, ("exact_piece_join",))
+        b.close()
 
 
-def vary_m(spark, sf_dir, name="doc4", lengths=(100, 150, 200, 250, 300), k=10, pieces=5) -> Iterator[Row]:
-    """Two-step search by length of the patterns."""
-    for m in lengths:
-        b = Bench(spark, sf_dir, name, m, 5, 10)
-        yield from _two_step(b, "vary_m", k, pieces)
-        b.close()
+def vary_m(spark, sf_dir, names=LONG, lengths=(100, 150, 200, 250, 300), k=10, pieces=5, online=w.LARGE_K[1:], n: int = 100) -> Iterator[Row]:
+    """Two-step search and online methods by length of the patterns."""
+    for name in names:
+        for m in lengths:
+            b = Bench(spark, sf_dir, name, m, 5, n)
+            yield from _two_step(b, "vary_m", k, pieces)
+            yield from _online(b, "vary_m", k, online)
+            b.close()
 
 
 EXPERIMENTS: dict[str, Callable[..., Iterator[Row]]] = {f.__name__: f for f in (index_build, small_k, neighbourhoods, node_counts, large_k, vary_l, vary_m)}
