@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-import tempfile
+from functools import wraps
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from kdiff.functions.session import bounded_batches
+from kdiff.functions.session import bounded_batches, shared_folder
 
 #: White space that separates words in every word-based operator here.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -21,14 +21,34 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share; a local one is set only where none is configured."""
-    sc = spark.sparkContext
-    found = sc.getConf().get("spark.checkpoint.dir") or sc._jsc.sc().getCheckpointDir().getOrElse(None)
-    if not found:
-        found = tempfile.mkdtemp(prefix="kdiff_checkpoint_")
-    if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(found)
-    return found
+    """Folder that driver and executors share; a local one is set only where none is configured and there is one process."""
+    return shared_folder(spark)
+
+
+def lean(task):
+    """``task``, a generator function of a Python worker, that gives freed memory back to the system.
+
+    Large arrays get pages of their own, and what is cached goes when the task ends: an idle worker
+    beside a busy one then holds little. Where the C library has no such calls, nothing changes.
+    """
+
+    @wraps(task)
+    def run(*args):
+        import ctypes
+
+        import pyarrow as pa
+
+        libc = ctypes.CDLL(None)
+        if hasattr(libc, "mallopt"):
+            libc.mallopt(-3, 1 << 20)  # M_MMAP_THRESHOLD
+        try:
+            yield from task(*args)
+        finally:
+            pa.default_memory_pool().release_unused()
+            if hasattr(libc, "malloc_trim"):
+                libc.malloc_trim(0)
+
+    return run
 
 
 def cut(df: DataFrame, eager: bool = True) -> DataFrame:

@@ -22,16 +22,18 @@ from pyspark.sql import functions as F
 
 from kdiff.functions.session import bounded_batches
 from kdiff.llm import wordhash as wh
-from kdiff.llm.common import shuffle_width
+from kdiff.llm.common import lean, shuffle_width
 
 #: Bits of a word's number: of ten million words about one in 7,000 shares its number.
 WORD_BITS = 36
 #: Words of a block, which is counted at once; a longer text makes a block of its own.
-BLOCK = 2_000_000
+BLOCK = 1_000_000
 #: So many words are the most frequent of a sample; pairs that begin with one are dealt over all parts.
 FREQUENT = 1000
 #: So many have short codes in messages; others are sent as their numbers. 8 bytes each are broadcast.
 CODED = 65_535
+#: Steps of a logarithm of a probability that is sent in two bytes.
+LOGS = 2300
 SYMBOLS = "#*$%&|<>"
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 NONE = np.zeros(0, np.int64)
@@ -160,13 +162,16 @@ class _Codes:
         return out
 
 
-def _log_codes(x: np.ndarray) -> bytes:
-    """Sums of 0 and more as two bytes each, exact to 1 part in 6,000."""
-    return np.minimum(np.log1p(x) * 3200, 65_535).round().astype("<u2").tobytes()
+def _three_bytes(x: np.ndarray) -> bytes:
+    """Numbers of 0 and more by the upper three bytes of their 32-bit form, exact to 1 part in 100,000."""
+    bits = x.astype("<f4").view("<u4") + np.uint32(0x80)
+    return np.ascontiguousarray(bits.view(np.uint8).reshape(-1, 4)[:, 1:].T).tobytes()
 
 
-def _from_log_codes(data: bytes) -> np.ndarray:
-    return np.expm1(np.frombuffer(data, "<u2") / 3200)
+def _from_three_bytes(data: bytes) -> np.ndarray:
+    wide = np.zeros((len(data) // 3, 4), np.uint8)
+    wide[:, 1:] = np.frombuffer(data, np.uint8).reshape(3, -1).T
+    return wide.view("<f4").reshape(-1)
 
 
 def _frequent(docs: DataFrame) -> np.ndarray:
@@ -180,7 +185,7 @@ def _frequent(docs: DataFrame) -> np.ndarray:
                 words, counts = np.unique(_pairs(raw, offsets)[1], return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(words), pa.array(counts)], names=["word", "n"])
 
-    counts = docs.sample(0.01, seed=1).select("text").mapInArrow(counted, "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    counts = docs.sample(0.01, seed=1).select("text").mapInArrow(lean(counted), "word long, n long").groupBy("word").agg(F.sum("n").alias("n"))
     return np.array([r.word for r in counts.orderBy(F.desc("n"), "word").limit(CODED).collect()], np.int64)
 
 
@@ -209,9 +214,11 @@ def _sent(names: list[str], ranked, frequent: np.ndarray, parts: int):
                 least = np.concatenate(marks)
                 yield (task * 7919 + number) % parts, b"S" + pickle.dumps((name, np.where(least > 0, wh.mix(least + own * wh.STEP), 0).astype(np.uint64)))
             yield (task * 7919 + number) % parts, b"R" + pickle.dumps((name, sink.getvalue().to_pybytes()))
+            held.clear()
             lang, part = tongue[doc], _parts(first, second, frequent, parts)
-            order = np.lexsort((second, first, lang, part))
-            doc, first, second, lang, part = (x[order] for x in (doc, first, second, lang, part))
+            order = np.lexsort((second, first, lang, part)).astype(np.int32)
+            doc, first, second, lang, part = doc[order], first[order], second[order], lang[order], part[order]
+            del order
             gram = _starts(part, lang, first, second)
             to = np.append(gram, len(doc))
             many = np.diff(to)
@@ -249,6 +256,11 @@ def _sent(names: list[str], ranked, frequent: np.ndarray, parts: int):
     return run
 
 
+def _counted(message) -> bool:
+    """A block's pairs or its copies; its rows, which may hold whole texts, only pass by."""
+    return message[:1] == b"P" if isinstance(message, bytes) else message[0] == "copies"
+
+
 class _Part:
     """The pairs of one part, added up over all blocks."""
 
@@ -269,24 +281,28 @@ class _Part:
                 once = np.ones(rows, np.int64)
                 once[copies[name]] = 0
                 counted = np.add.reduceat(once[_unpacked(docs)], many.cumsum() - many)
-            for col, x in zip(cols, (np.repeat(code[own], width), np.repeat(first, width), codes.unpacked(second), counted), strict=True):
+            for col, x in zip(cols, (np.repeat(code[own].astype(np.int32), width), np.repeat(first, width), codes.unpacked(second), counted.astype(np.int32)), strict=True):
                 col.append(x)
         lang, first, second, many = (np.concatenate(c) if c else NONE for c in cols)
-        order = np.lexsort((second, first, lang))
-        at = _starts(lang[order], first[order], second[order])
+        del cols
+        order = np.lexsort((second, first, lang)).astype(np.int32)
+        lang, first, second = lang[order], first[order], second[order]
+        at = _starts(lang, first, second)
         #: For each pair of a block its place among the part's pairs.
-        self.place = np.empty(len(order), np.int64)
-        self.place[order] = np.repeat(np.arange(len(at)), _ends(at, len(order)) - at)
+        self.place = np.empty(len(order), np.int32)
+        self.place[order] = np.repeat(np.arange(len(at), dtype=np.int32), _ends(at, len(order)) - at)
         self.count = np.maximum(np.bincount(self.place, many, len(at)), 1).astype(np.int64)
-        self.lang, self.first, self.second = lang[order][at], first[order][at], second[order][at]
+        self.lang, self.first, self.second = lang[at], first[at], second[at]
         self.names = [*self.tongues]
-        order = np.lexsort((self.second, self.lang))
-        at = _starts(self.lang[order], self.second[order])
+        del lang, first, second, many
+        order = np.lexsort((self.second, self.lang)).astype(np.int32)
+        own, lang = self.second[order], self.lang[order]
+        at = _starts(lang, own)
         #: Distinct second words, by language and number; for each pair its word's place; pairs of each word.
-        self.word = np.empty(len(order), np.int64)
-        self.word[order] = np.repeat(np.arange(len(at)), _ends(at, len(order)) - at)
+        self.word = np.empty(len(order), np.int32)
+        self.word[order] = np.repeat(np.arange(len(at), dtype=np.int32), _ends(at, len(order)) - at)
         self.before = _ends(at, len(order)) - at
-        self.words, self.word_lang = self.second[order][at], self.lang[order][at]
+        self.words, self.word_lang = own[at], lang[at]
 
     def asked(self, parts: int):
         """(language, part that counts the words, slice of the words)."""
@@ -348,7 +364,7 @@ def _asked(ranked, frequent: np.ndarray, parts: int):
     """Of a part: its second words for the parts that count them, and what the driver adds up."""
 
     def run(index, messages):
-        part = _Part([x for _, x in messages], _Codes(ranked.value))
+        part = _Part([x for _, x in messages if _counted(x)], _Codes(ranked.value))
         for lang, to, at in part.asked(parts):
             yield to, (index, lang, _packed(np.diff(part.words[at], prepend=0)), _packed(part.before[at]))
         told = {}
@@ -387,7 +403,7 @@ def _answers(told):
             cut = _discounts(n)
             spare = (cut[1] * n[0] + cut[2] * n[1] + cut[3] * (n[4] - n[0] - n[1])) / n[5]
             p = (count - cut[np.minimum(count, 3)]) / n[5] + spare / (n[4] + 1)
-            known[lang] = words, np.minimum(-np.log(p) * 1800, 65_535).round().astype("<u2")
+            known[lang] = words, np.minimum(-np.log(p) * LOGS, 65_535).round().astype("<u2")
         for to, lang, words, _ in (x for x in asked if x[0] is not None):
             all_words, p = known[lang]
             yield to, ((lang, index), p[np.searchsorted(all_words, _unpacked(words).cumsum())].tobytes())
@@ -401,14 +417,14 @@ def _summed(told, ranked, frequent: np.ndarray, parts: int):
     def run(index, messages):
         bodies, answers = [], {}
         for _, x in messages:
-            if isinstance(x, bytes) or x[0] == "copies":
+            if _counted(x):
                 bodies.append(x)
-            else:
+            elif not isinstance(x, bytes):
                 answers[x[0]] = x[1]
         part = _Part(bodies, _Codes(ranked.value))
         lower = np.zeros(len(part.words))
         for lang, to, at in part.asked(parts):
-            lower[at] = np.exp(-np.frombuffer(answers[lang, to], "<u2") / 1800)
+            lower[at] = np.exp(np.frombuffer(answers[lang, to], "<u2") / -LOGS)
         heads = _starts(part.lang, part.first)
         context = np.repeat(np.arange(len(heads)), _ends(heads, len(part.lang)) - heads)
         cuts = np.array([_discounts(told.value[x, None]) for x in part.names]).reshape(-1, 4)
@@ -425,7 +441,7 @@ def _summed(told, ranked, frequent: np.ndarray, parts: int):
             at += grams
             sums = np.bincount(_unpacked(docs), np.repeat(own, many), rows)
             some = np.flatnonzero(sums)
-            yield (name[0] * 7919 + name[1]) % parts, (name, _packed(np.diff(some, prepend=0)), _log_codes(sums[some]))
+            yield (name[0] * 7919 + name[1]) % parts, (name, _packed(np.diff(some, prepend=0)), _three_bytes(sums[some]))
 
     return run
 
@@ -447,7 +463,7 @@ def _scored(messages):
         total = np.zeros(table.num_rows)
         # in a fixed order, so that sums of equal parts are equal
         for step, values in sorted(sums.get(name, []), key=lambda x: x[1]):
-            total[_unpacked(step).cumsum()] += _from_log_codes(values)
+            total[_unpacked(step).cumsum()] += _from_three_bytes(values)
         mean = (total / np.maximum(table.column("n_words").to_numpy(), 1)).round(6)
         sink = pa.BufferOutputStream()
         table = table.append_column("log_perplexity", pa.array(mean))
@@ -463,17 +479,17 @@ def scored(docs: DataFrame, names: list[str], schema: str) -> DataFrame:
     listed = _frequent(docs)
     ranked, frequent = spark.sparkContext.broadcast(listed), np.sort(listed[:FREQUENT])
     # the same partitions and partitioner all along: only what is new moves
-    sent = docs.mapInArrow(_sent(names, ranked, frequent, parts), "part int, body binary").rdd.map(lambda r: (r[0], bytes(r[1]))).partitionBy(parts)
+    sent = docs.mapInArrow(lean(_sent(names, ranked, frequent, parts)), "part int, body binary").rdd.map(lambda r: (r[0], bytes(r[1]))).partitionBy(parts)
     width = sent.getNumPartitions()
-    copies = sent.mapPartitions(_marked(parts)).partitionBy(width).mapPartitions(_copies).groupByKey(width).mapPartitions(_told(parts)).partitionBy(width)
+    copies = sent.mapPartitions(lean(_marked(parts))).partitionBy(width).mapPartitions(lean(_copies)).groupByKey(width).mapPartitions(_told(parts)).partitionBy(width)
     rows, sent = sent, sent.union(copies)
-    asked = sent.mapPartitionsWithIndex(_asked(ranked, frequent, parts)).partitionBy(width)
+    asked = sent.mapPartitionsWithIndex(lean(_asked(ranked, frequent, parts))).partitionBy(width)
     pairs = asked.filter(lambda x: x[1][0] is None).flatMap(lambda x: pickle.loads(x[1][1]).items()).reduceByKey(lambda a, b: a + b).collectAsMap()
     words = asked.mapPartitions(lambda xs: [(k, _of_counts(c)) for k, (_, c) in _counted_words([x for _, x in xs]).items()]).reduceByKey(lambda a, b: a + b).collectAsMap()
     told_words, told_pairs = spark.sparkContext.broadcast(words), spark.sparkContext.broadcast(pairs)
-    answers = asked.mapPartitionsWithIndex(_answers(told_words)).partitionBy(width)
-    sums = sent.union(answers).mapPartitionsWithIndex(_summed(told_pairs, ranked, frequent, parts)).partitionBy(width)
-    out = spark.createDataFrame(rows.union(sums).mapPartitions(_scored), "body binary", verifySchema=False)
+    answers = asked.mapPartitionsWithIndex(lean(_answers(told_words))).partitionBy(width)
+    sums = sent.union(answers).mapPartitionsWithIndex(lean(_summed(told_pairs, ranked, frequent, parts))).partitionBy(width)
+    out = spark.createDataFrame(rows.union(sums).mapPartitions(lean(_scored)), "body binary", verifySchema=False)
 
     def opened(batches):
         import pyarrow as pa
@@ -482,7 +498,7 @@ def scored(docs: DataFrame, names: list[str], schema: str) -> DataFrame:
             for body in batch.column("body"):
                 yield from pa.ipc.open_stream(body.as_buffer()).read_all().to_batches()
 
-    return out.mapInArrow(opened, schema)
+    return out.mapInArrow(lean(opened), schema)
 
 
 class QualityRules:

@@ -90,11 +90,12 @@ def shingles(doc: np.ndarray, hashes: np.ndarray, n: int) -> tuple[np.ndarray, n
         return doc, hashes
     with np.errstate(over="ignore"):
         out = hashes.copy()
-        for k in range(1, n):
+        for k in range(1, min(n, len(out))):
             out[: len(out) - k] = mix(out[: len(out) - k] * STEP + hashes[k:])
             # positions too near the end keep a shorter hash; they are dropped or replaced below
         full = np.zeros(len(doc), bool)
-        full[: len(doc) - n + 1] = doc[: len(doc) - n + 1] == doc[n - 1 :]
+        if len(doc) >= n:
+            full[: len(doc) - n + 1] = doc[: len(doc) - n + 1] == doc[n - 1 :]
         first = np.concatenate([[True], doc[1:] != doc[:-1]])
         lead = np.flatnonzero(first)
         size = np.diff(np.append(lead, len(doc)))

@@ -1,9 +1,11 @@
 import random
 
+import numpy as np
 import pytest
 from brute import jaccard_components
 from pyspark.sql import types as T
 
+from kdiff.llm import wordhash as wh
 from kdiff.llm.ngram_join import NgramJoin
 
 SCHEMA = T.StructType([T.StructField("doc_id", T.LongType()), T.StructField("text", T.StringType()), T.StructField("tok", T.StringType()), T.StructField("n", T.IntegerType())])
@@ -53,3 +55,10 @@ def test_empty_table_null_ids_and_repeated_rows(spark):
     docs = spark.createDataFrame([(None, text, "", 1), (3, text, "", 1), (3, text, "", 1), (2, text, "", 1)], SCHEMA)
     rows = sorted(map(tuple, NgramJoin(docs).classes().collect()), key=str)
     assert rows == [(2, 3, 2), (3, 3, 2), (3, 3, 2), (None, 3, None)]
+
+
+def test_slices_of_fewer_words_than_a_shingle():
+    for many in range(1, 7):
+        raw = np.frombuffer(" ".join("abcdefg"[:many]).encode(), np.uint8)
+        doc, hashes, _, _ = wh.words(raw, np.array([0, len(raw)]), fold=True)
+        assert len(wh.shingles(doc, hashes, 5)[1]) == max(1, many - 4)
