@@ -10,7 +10,7 @@ import numpy as np
 from kdiff.operators import kernels
 from kdiff.operators.kernels import Texts
 from kdiff.operators.search import AT_ONCE, HITS, reduce_minimal, search_online, tree_search
-from kdiff.sources.corpus import chunks
+from kdiff.sources.corpus import chunks, is_cut
 
 #: Errors from which a pattern is split, for small alphabets and for large ones.
 SMALL_ALPHABET, SPLIT_SMALL, SPLIT_LARGE = 8, 6, 3
@@ -118,6 +118,8 @@ def verify(merged: DataFrame, corpus: DataFrame, patterns: DataFrame, k: int, ou
     own symbols however long its document is; a window over a border is checked on both sides, and each stretch
     reports the ends that it owns. Few windows are broadcast, more are shuffled with the stretches.
     """
+    if is_cut(corpus):
+        raise ValueError("windows are checked in whole sequences; search a corpus of stretches by exact_pieces or the index")
     named = patterns.select(F.col("pattern_id").cast("bigint").alias("pattern_id"), "x")
     longest = named.agg(F.max(F.length("x"))).first()[0] or 1
     overlap = 2 * (longest + k)

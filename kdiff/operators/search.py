@@ -12,7 +12,7 @@ from kdiff import schemas
 from kdiff.functions.session import bounded_batches
 from kdiff.operators import fmindex, kernels, online, tree
 from kdiff.operators.kernels import Texts
-from kdiff.sources.corpus import chunks
+from kdiff.sources.corpus import chunks, is_cut
 
 #: Symbols of a stretch for the online methods and of an index shard; symbols worked on at once.
 STRETCH, SHARD, AT_ONCE = 16_384, 4_000_000, 2_000_000
@@ -199,8 +199,8 @@ def build_index(corpus: DataFrame, shard_symbols: int = SHARD, overlap: int = 51
     Texts are dealt to shards by a hash, long ones in stretches with ``overlap`` symbols of context,
     which bounds m + k of later searches twice over. Null and empty sequences are left out.
     """
-    corpus = schemas.check_corpus(corpus)
-    total = corpus.agg(F.sum(F.length("seq"))).first()[0] or 0
+    corpus = corpus if is_cut(corpus) else schemas.check_corpus(corpus)
+    total = corpus.agg(F.sum(F.length("text" if is_cut(corpus) else "seq"))).first()[0] or 0
     count = max(1, -(-total // shard_symbols))
     cut = chunks(corpus, max(shard_symbols // 4, 2 * overlap), overlap)
     dealt = cut.withColumn("shard_id", F.pmod(F.xxhash64("doc_id", "own"), F.lit(count)).cast("int"))

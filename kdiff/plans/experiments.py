@@ -192,11 +192,13 @@ def main() -> None:
     parser = argparse.ArgumentParser(description=__doc__.splitlines()[0])
     parser.add_argument("name", choices=[*EXPERIMENTS, "all"])
     parser.add_argument("--sf-dir", default="/root/testdata/sf0.01")
+    parser.add_argument("--budget", type=float, default=BUDGET)
     args = parser.parse_args()
     spark = SparkSession.builder.config("spark.driver.memory", "8g").config("spark.ui.showConsoleProgress", "false").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")
     for name in EXPERIMENTS if args.name == "all" else [args.name]:
-        for row in EXPERIMENTS[name](spark, args.sf_dir):
+        how = {"budget": args.budget} if name in ("small_k", "node_counts") else {}
+        for row in EXPERIMENTS[name](spark, args.sf_dir, **how):
             print(" | ".join("" if x is None else f"{x:.6g}" if isinstance(x, float) else str(x) for x in row), flush=True)
 
 

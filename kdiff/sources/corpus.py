@@ -64,18 +64,81 @@ def read_fasta(spark: SparkSession, path: str) -> DataFrame:
     return records.select(F.xxhash64(name).alias("doc_id"), name.alias("name"), seq.alias("seq"))
 
 
+def _segments(most: int, overlap: int):
+    """Pieces of FASTA records in one file split: at most ``most`` symbols, a new one at each header; each with its last symbols."""
+
+    def run(batches):
+        import pyarrow as pa
+
+        def pieces():
+            key, number, name, held, size = None, 0, None, [], 0
+            for batch in batches:
+                for line, file, block in zip(*(batch.column(c).to_pylist() for c in ("value", "file", "block")), strict=True):
+                    head = line.startswith(">")
+                    symbols = "" if head else "".join(line.split()).lower()
+                    if key != (file, block) or head or size + len(symbols) > most:
+                        if key and (size or name is not None):
+                            yield (*key, number, name, "".join(held))
+                            number += 1
+                        key, number, name, held, size = (file, block), number if key == (file, block) else 0, None, [], 0
+                    if head:
+                        name = line[1:].strip()
+                    for at in range(0, len(symbols), most):  # a line may be a whole record
+                        if size + len(symbols[at : at + most]) > most:
+                            yield (*key, number, name, "".join(held))
+                            number, name, held, size = number + 1, None, [], 0
+                        held.append(symbols[at : at + most])
+                        size += len(held[-1])
+            if key and (size or name is not None):
+                yield (*key, number, name, "".join(held))
+
+        for file, block, number, name, text in pieces():
+            row = {"file": file, "block": block, "number": number, "name": name, "size": len(text), "tail": text[len(text) - overlap :] if overlap < len(text) else text, "seq": text}
+            yield pa.RecordBatch.from_pylist([row], pa.schema([("file", pa.string()), ("block", pa.int64()), ("number", pa.int32()), ("name", pa.string()), ("size", pa.int64()), ("tail", pa.string()), ("seq", pa.string())]))
+
+    return run
+
+
+def read_fasta_stretches(spark: SparkSession, path: str, most: int = 1 << 20, overlap: int = 1024) -> DataFrame:
+    """(doc_id, name, base, own, text): records of FASTA files as stretches of about ``most`` symbols with ``overlap`` symbols of context.
+
+    A record of any length is read by many tasks. Each file split gives its pieces; which record and place
+    they belong to follows from the pieces' sizes alone, one small row a piece, which Spark broadcasts or joins by the
+    piece's key as its size allows. Searches take the result as a corpus. What stands before a file's first header is left out.
+    """
+    lines = spark.read.text(path).select("value", F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_block_start").alias("block"))
+    cut = lines.mapInArrow(_segments(most, overlap), "file string, block long, number int, name string, size long, tail string, seq string")
+    order = Window.partitionBy("file").orderBy("block", "number")
+    heads = cut.select("file", "block", "number", "name", "size", "tail").withColumn("record", F.sum(F.col("name").isNotNull().cast("int")).over(order))
+    inside = Window.partitionBy("file", "record").orderBy("block", "number")
+    before = inside.rowsBetween(Window.unboundedPreceding, -1)
+    # context is made of the pieces before; each has its last symbols, so few of them hold enough
+    tails = F.array_join(F.collect_list("tail").over(inside.rowsBetween(-8, -1)), "")
+    places = heads.withColumns({"own": F.coalesce(F.sum("size").over(before), F.lit(0)), "of": F.first("name", ignorenulls=True).over(Window.partitionBy("file", "record")), "context": F.right(tails, F.lit(overlap))})
+    places = places.where(F.col("of").isNotNull() & (F.col("size") > 0)).select("file", "block", "number", "own", F.col("of").alias("name"), "context")
+    rows = cut.select("file", "block", "number", "seq").join(places, ["file", "block", "number"])
+    return rows.select(F.xxhash64("name").alias("doc_id"), "name", (F.col("own") - F.length("context")).alias("base"), "own", F.concat("context", "seq").alias("text"))
+
+
 def write(df: DataFrame, path: str, fmt: str = "parquet", partition_by: tuple[str, ...] = (), mode: str = "error") -> None:
     """Results to files, partitioned on demand; ``fmt="noop"`` only computes."""
     writer = df.write.format(fmt).mode("overwrite" if fmt == "noop" else mode)
     (writer.partitionBy(*partition_by) if partition_by else writer).save(*([] if fmt == "noop" else [path]))
 
 
+def is_cut(corpus: DataFrame) -> bool:
+    """The corpus comes as stretches with context, as ``read_fasta_stretches`` gives it, and is searched as it is."""
+    return {"doc_id", "base", "own", "text"} <= set(corpus.columns)
+
+
 def chunks(corpus: DataFrame, size: int, overlap: int) -> DataFrame:
     """(doc_id, base, own, text): stretches of ``size`` symbols with ``overlap`` symbols of context before them.
 
     ``base`` is the 0-based place of the text's first symbol, ``own`` of the first one that the stretch
     owns. What ends in a stretch is reported by it alone.
     """
+    if is_cut(corpus):
+        return corpus.select("doc_id", "base", "own", "text")
     size = max(size, overlap)
     corpus = check_corpus(corpus).where(F.length("seq") > 0)
     # one pass over a sequence, however long: pieces, then each with the end of the one before

@@ -4,6 +4,7 @@ from datetime import datetime, timedelta
 import brute_match as bm
 from pyspark.sql import functions as F
 
+from kdiff.operators import search
 from kdiff.sources import corpus as co
 from kdiff.sources.reads import simulate_reads
 from kdiff.streaming import motif
@@ -37,6 +38,35 @@ def test_files(spark, tmp_path):
     assert (tmp_path / "by" / "i=1").exists()
 
 
+def test_fasta_records_over_many_splits(spark, tmp_path):
+    rng = random.Random(3)
+    records = {f"r{i}": "".join(rng.choice("ACGT") for _ in range(n)) for i, n in enumerate([5, 3000, 0, 700, 1])}
+    (tmp_path / "a.fa").write_text("junk\n" + "".join(f">{k}\n" + "".join(v[a : a + 61] + "\n" for a in range(0, len(v), 61)) for k, v in records.items()))
+    (tmp_path / "b.fa").write_text(">long\n" + records["r1"][::-1])
+    records["long"] = records["r1"][::-1]
+    old = {k: spark.conf.get(k) for k in ("spark.sql.files.maxPartitionBytes", "spark.sql.files.openCostInBytes")}
+    try:
+        spark.conf.set("spark.sql.files.maxPartitionBytes", "300")
+        spark.conf.set("spark.sql.files.openCostInBytes", "1")
+        cut = co.read_fasta_stretches(spark, str(tmp_path), most=200, overlap=150)
+        rows = cut.collect()
+        assert cut.rdd.getNumPartitions() >= 1 and len(rows) > 15
+        found = search.search_online(cut, spark.createDataFrame([(1, records["r1"][1000:1060].lower())], "pattern_id long, x string"), 2, "exact_pieces").collect()
+        index = search.build_index(cut, overlap=150)
+        again = search.tree_search(index, spark.createDataFrame([(1, records["r1"][1000:1060].lower())], "pattern_id long, x string"), 2).collect()
+    finally:
+        for k, v in old.items():
+            spark.conf.set(k, v)
+    built = {}
+    for r in sorted(rows, key=lambda r: r.own):
+        whole = records[r.name].lower()
+        assert r.text == whole[r.base : r.base + len(r.text)] and (r.base == 0 or r.own - r.base == 150)
+        built[r.name] = built.get(r.name, "") + r.text[r.own - r.base :]
+    assert built == {k: v.lower() for k, v in records.items() if v}
+    assert sorted(map(tuple, found)) == sorted(map(tuple, again))
+    assert {(r.start, r.end, r.distance) for r in found} >= {(1001, 1058, 2), (1003, 1060, 2)}
+
+
 def test_filters_reach_the_scan(spark, tmp_path, capsys):
     spark.createDataFrame([(1, "ab", "en", 9)], "doc_id long, text string, lang string, other int").write.parquet(f"{tmp_path}/documents.parquet")
     co.load(spark, str(tmp_path), "doc27", where=F.col("lang") == "en").explain()
