@@ -2,7 +2,8 @@
 
 from __future__ import annotations
 
-import corpus_pipeline
+from importlib.util import find_spec
+
 from kdiff.llm import bpe, chat, oracles
 from kdiff.llm.common import table
 from kdiff.llm.embeddings import GridJoin
@@ -71,8 +72,11 @@ QUERIES = {
     "op8_substring_dedup": op8_substring_dedup,
     "op9_embedding_grid_join": op9_embedding_grid_join,
     "op10_url_filter": op10_url_filter,
-    "pipeline": corpus_pipeline.run,
 }
+if find_spec("corpus_pipeline"):  # it stands beside the package, which is of use without it
+    import corpus_pipeline
+
+    QUERIES["pipeline"] = corpus_pipeline.run
 #: Trained models and tokenizers have no SQL; those queries are tested against brute force and held-out data.
 ORACLES: dict[str, str] = {
     "op1_license_scan": oracles.license_scan(),
