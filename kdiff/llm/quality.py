@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from kdiff.functions.session import bounded_batches
 from kdiff.llm import wordhash as wh
-from kdiff.llm.common import lean, shuffle_width
+from kdiff.llm.common import cut, lean, shuffle_width
 
 #: Bits of a word's number: of ten million words about one in 7,000 shares its number.
 WORD_BITS = 36
@@ -32,6 +32,8 @@ BLOCK = 1_000_000
 FREQUENT = 1000
 #: So many have short codes in messages; others are sent as their numbers. 8 bytes each are broadcast.
 CODED = 65_535
+#: Rejected rows up to which their keys are broadcast (some 32 MB).
+BROADCAST_REJECTED = 2_000_000
 #: Steps of a logarithm of a probability that is sent in two bytes.
 LOGS = 2300
 SYMBOLS = "#*$%&|<>"
@@ -533,6 +535,14 @@ class QualityRules:
         return out.toDF(*keep, *COUNTS, "log_perplexity", "base_failed", "kept") if not set(keep) & {*COUNTS, "kept"} else out
 
     def kept(self) -> DataFrame:
-        """The rows of ``docs`` that stay, all columns as they were."""
-        out = self.judged(*self.docs.columns)
-        return out.where(out["kept"]).select(*out.columns[: len(self.docs.columns)]).toDF(*self.docs.columns)
+        """The rows of ``docs`` that stay, all columns as they were.
+
+        Texts are not moved: verdicts are written by doc_id and digest of language and text, and the rejected
+        ones joined back, by a broadcast up to ``BROADCAST_REJECTED`` of them and a shuffle beyond.
+        """
+        text, digest = F.coalesce("text", F.lit("")), F.xxhash64("lang", F.coalesce("text", F.lit("")))
+        light = QualityRules(self.docs.select("doc_id", "lang", text.alias("text"), digest.alias("digest_")), self.low, self.high, self.least)
+        verdicts = cut(light.judged("doc_id", "digest_").where(~F.col("kept")).select(F.col("doc_id").alias("gone_doc_"), F.col("digest_").alias("gone_digest_")).distinct())
+        self.bands = light.bands
+        side = F.broadcast(verdicts) if verdicts.count() <= BROADCAST_REJECTED else verdicts
+        return self.docs.join(side, F.col("doc_id").eqNullSafe(F.col("gone_doc_")) & (digest == F.col("gone_digest_")), "left_anti")
