@@ -8,11 +8,12 @@ positions, never a row for each word. Decoding joins ids with the vocabulary's p
 table of fixed size.
 
 The tokenizer is a file of the ``tokenizers`` library; its path is a parameter. It must
-normalise by NFC, white space to one space, and lower case, as ``word_bpe_49k.json`` does.
+normalise by NFC, white space to one space, and lower case, and split as ``word_bpe_49k.json`` does; any other is refused.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import unicodedata
 import zlib
@@ -31,6 +32,21 @@ REMEMBERED = 500_000
 WORD_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\p{White_Space}\p{L}\p{N}]+"
 
 
+#: The parts of a tokenizer's file that this module carries out itself (fixed values).
+NORMALIZER = {"type": "Sequence", "normalizers": [{"type": "NFC"}, {"type": "Replace", "pattern": {"Regex": "\\s+"}, "content": " "}, {"type": "Lowercase"}]}
+SPLIT = {"type": "Split", "pattern": {"Regex": "'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}, "behavior": "Removed", "invert": True}
+
+
+def check(path: str) -> str:
+    """``path``, if the tokenizer there normalises and splits as this module does; another one would get wrong ids."""
+    with open(path, encoding="utf-8") as file:
+        held = json.load(file)
+    steps = (held.get("pre_tokenizer") or {}).get("pretokenizers") or [None]
+    if held.get("normalizer") != NORMALIZER or steps[0] != SPLIT or held.get("decoder") is not None:
+        raise ValueError(f"{path} normalises, splits or decodes in another way than this operator")
+    return path
+
+
 def public_path(name: str = "word_bpe_49k.json") -> str:
     from kdiff import _tokenizer_assets
 
@@ -204,7 +220,7 @@ def _answered(docs: DataFrame, path: str, per_block: int) -> DataFrame:
     """Blocks with the ids of their distinct words."""
     from tokenizers import Tokenizer
 
-    specials = [t.content for t in Tokenizer.from_file(path).get_added_tokens_decoder().values()]
+    specials = [t.content for t in Tokenizer.from_file(check(path)).get_added_tokens_decoder().values()]
     buckets = shuffle_width(docs.sparkSession)
     schema = "block string, doc_ids array<long>, sizes array<int>, places binary, buckets binary, words array<binary>"
     blocks = cut(whole_text(docs, "doc_id").mapInArrow(_blocks(specials, buckets, per_block), schema))

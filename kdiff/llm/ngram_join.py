@@ -235,6 +235,8 @@ class NgramJoin:
         twice = cut(named.groupBy("doc_id").count().where("count > 1").select("doc_id"))
         if twice.isEmpty():
             return kept.union(without)
-        first = self._only(kept, twice).select(*docs.columns).dropDuplicates(["doc_id"])
+        # of rows that repeat an id the one whose text has the least hash, so that any run keeps the same text
+        rows = self._only(kept, twice).select("doc_id", F.struct(*docs.columns).alias("row_"), F.xxhash64("text").alias("hash_"))
+        first = rows.groupBy("doc_id").agg(F.min_by("row_", "hash_").alias("row_")).select("row_.*")
         side = F.broadcast(twice) if twice.count() <= BROADCAST_IDS else twice
         return kept.join(side, "doc_id", "left_anti").select(*docs.columns).union(first).union(without)

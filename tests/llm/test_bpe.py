@@ -1,3 +1,4 @@
+import pytest
 import hashlib
 import random
 
@@ -37,3 +38,12 @@ def test_ids_and_decoding_equal_the_library(spark):
 
 def test_empty_table(spark):
     assert bpe.digests(spark.createDataFrame([], SCHEMA), PATH).collect() == []
+
+
+def test_other_tokenizers_are_refused(spark):
+    from kdiff import _tokenizer_assets
+
+    docs = spark.createDataFrame([(1, "a")], "doc_id long, text string")
+    with pytest.raises(ValueError):
+        bpe.encode(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
+    assert bpe.check(bpe.public_path())
