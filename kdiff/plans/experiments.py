@@ -69,8 +69,8 @@ def index_build(spark, sf_dir, names=NAMES) -> Iterator[Row]:
         b.close()
 
 
-def small_k(spark, sf_dir, names=NAMES, ks=(1, 2, 3, 4, 5, 6, 7), methods=(*w.ONLINE, *w.INDEXED), n: int = 100, budget: float = BUDGET) -> Iterator[Row]:
-    """All methods on simulated reads as k grows, and each one's ratio to the tree search.
+def small_k(spark, sf_dir, names=NAMES, ks=(1, 2, 3, 4, 5, 6, 7), methods=(*w.ONLINE, "tree_search", "two_step", "suffix_walk", "suffix_tree_walk"), n: int = 100, budget: float = BUDGET) -> Iterator[Row]:
+    """Methods on simulated reads as k grows, and each one's ratio to the tree search; the neighbourhood methods have an experiment of their own.
 
     A method that took longer than ``budget`` seconds, or that refuses a k, is left out from then on, with a row that says so.
     """
