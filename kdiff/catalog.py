@@ -501,6 +501,8 @@ def tree_profile(spark, sf_dir):
 
 #: Reads of the registered workloads with many errors, and of the one whose intervals SQL compares one by one; the runner takes 100.
 LARGE, LARGE_L, LARGE_HITS = 10, 4, 3
+#: Their numbers of errors: from 40 on a piece has four, and each has millions of nodes.
+LARGE_K = (20, 25, 30)
 #: Reads by stand-in for few errors.
 SMALL = (("doc4", 20), ("doc27", 20), ("conv27", 20), ("flags6", 10), ("events5", 20))
 
@@ -510,12 +512,12 @@ def _add_workloads() -> None:
         reads = o.reads(STANDINS[name], w.LENGTHS[name], 1, w.LETTERS[name], n)
         oracle = o.hit_counts(STANDINS[name], reads, name, w.LENGTHS[name], w.methods_by_k(name, ks)) if name != "conv27" else None  # whose ids SQL can't draw
         query(oracle, f"small_k_{name}")(lambda spark, sf_dir, name=name, n=n, ks=ks: w.small_k(spark, sf_dir, name, ks, n))
-    reads, some, many = o.reads(o.DOC4, 300, 10, "acgt", LARGE), o.reads(o.DOC4, 300, 10, "acgt", LARGE_L), (20, 25, 30, 35, 40, 45)
+    reads, some, many = o.reads(o.DOC4, 300, 10, "acgt", LARGE), o.reads(o.DOC4, 300, 10, "acgt", LARGE_L), LARGE_K
     few = o.reads(o.DOC4, 300, 10, "acgt", LARGE_HITS)
-    query(o.hit_counts(o.DOC4, few, "doc4", 300, dict.fromkeys(many, list(w.LARGE_K))), "large_k")(lambda spark, sf_dir: w.large_k(spark, sf_dir, n=LARGE_HITS))
+    query(o.hit_counts(o.DOC4, few, "doc4", 300, dict.fromkeys(many, list(w.LARGE_K))), "large_k")(lambda spark, sf_dir: w.large_k(spark, sf_dir, ks=LARGE_K, n=LARGE_HITS))
     details = " union all ".join(f"({o.segments(o.DOC4, reads, k, 10)})" for k in many)
-    query(f"select *, round(verified / symbols / {LARGE}, 6) as surviving_share from ({details})", "two_step_details")(lambda spark, sf_dir: w.two_step_details(spark, sf_dir, n=LARGE))
-    query(" union all ".join(f"({o.segments(o.DOC4, some, k, l)})" for k in many for l in (10, 12, 15, k + 1)), "vary_l")(lambda spark, sf_dir: w.vary_l(spark, sf_dir, n=LARGE_L))
+    query(f"select *, round(verified / symbols / {LARGE}, 6) as surviving_share from ({details})", "two_step_details")(lambda spark, sf_dir: w.two_step_details(spark, sf_dir, ks=LARGE_K, n=LARGE))
+    query(" union all ".join(f"({o.segments(o.DOC4, some, k, l)})" for k in many for l in (10, 12, 15, k + 1)), "vary_l")(lambda spark, sf_dir: w.vary_l(spark, sf_dir, ks=LARGE_K, n=LARGE_L))
     lengths = (100, 150, 200, 250, 300)
     by_m = " union all ".join(f"(select *, {m}::bigint as m from ({o.segments(o.DOC4, o.reads(o.DOC4, m, 5, 'acgt', 100), 10, 5)}))" for m in lengths)
     query(by_m, "vary_m")(lambda spark, sf_dir: w.vary_m(spark, sf_dir, n=100))
