@@ -66,7 +66,7 @@ def timed(df: DataFrame) -> float:
 #: Length of the reads by stand-in; short sequences take short reads.
 LENGTHS = {"doc4": 100, "doc27": 100, "conv27": 100, "flags6": 40, "events5": 30, "sign4": 16}
 #: Errors up to which a method takes part: the trees' nodes and the neighbourhoods' members multiply with each error.
-CAPS = {"tree_search": 3, "suffix_walk": 1, "suffix_tree_walk": 1, "condensed": 1, "full_neighbourhood": 1}
+CAPS = {"tree_search": 2, "suffix_walk": 1, "suffix_tree_walk": 1, "condensed": 1, "full_neighbourhood": 1}
 
 
 #: Methods for many errors: two steps, and what needs no index.
