@@ -38,3 +38,25 @@ def test_a_sequence_in_stretches_is_refused(spark):
     with pytest.raises(Exception, match="whole=True"):
         se.exact_trace(se.build_index(corpus, 100, overlap=20), patterns).collect()
     assert [r.high_rank - r.low_rank + 1 for r in se.exact_trace(se.build_index(corpus, 100, overlap=20, whole=True), patterns).orderBy("level").collect()] == [500, 500, 499, 499]
+
+
+def nodes_of(rows, x, k):
+    """{path: column} of the tree without pruning, by its definition."""
+    z, grams = x[::-1], {s[i:j][::-1] for _, s in rows for i in range(len(s)) for j in range(i + 1, min(len(s), i + len(x) + k) + 1)}
+    column = lambda path: [bm.distance(path, z[:i]) for i in range(len(z) + 1)]
+    found, todo = {}, [""]
+    while todo:
+        path = todo.pop()
+        found[path] = d = column(path)
+        if d[-1] > k and min(d) <= k and len(path) < len(x) + k:
+            todo += [path + c for c in "abcd" if path + c in grams]
+    return found
+
+
+@pytest.mark.parametrize("shard", [1 << 20, SYMBOLS])
+def test_nodes_of_all_shards(spark, shard):
+    rows, corpus = collection(spark)
+    patterns = [(1, "abca"), (2, "dabb"), (3, "abca"), (4, "bcacb")]
+    made = se.tree_nodes(se.build_index(corpus, shard, whole=True), spark.createDataFrame(patterns, "pattern_id long, x string"), 1, columns=True)
+    got = sorted((r.pattern_id, r.path, r.level, list(r.d)) for r in made.collect())
+    assert got == sorted((i, path, len(path), d) for i, x in patterns for path, d in nodes_of(rows, x, 1).items())
