@@ -60,3 +60,13 @@ def test_nodes_of_all_shards(spark, shard):
     made = se.tree_nodes(se.build_index(corpus, shard, whole=True), spark.createDataFrame(patterns, "pattern_id long, x string"), 1, columns=True)
     got = sorted((r.pattern_id, r.path, r.level, list(r.d)) for r in made.collect())
     assert got == sorted((i, path, len(path), d) for i, x in patterns for path, d in nodes_of(rows, x, 1).items())
+
+
+def test_figures_of_the_index_as_one(spark):
+    _, corpus = collection(spark)
+    alone = se.build_index(corpus, whole=True)
+    want = tuple(se.index_stats(alone).first())
+    for shard in (1 << 20, SYMBOLS):
+        index = se.build_index(corpus, shard, whole=True)
+        assert (index.count() > 1) == (shard == SYMBOLS)
+        assert tuple(se.index_stats_as_one(index).first()) == want
