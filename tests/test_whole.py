@@ -5,6 +5,7 @@ import random
 import brute_match as bm
 import pytest
 
+from kdiff.operators import partition
 from kdiff.operators import search as se
 
 SYMBOLS = 60
@@ -70,3 +71,15 @@ def test_figures_of_the_index_as_one(spark):
         index = se.build_index(corpus, shard, whole=True)
         assert (index.count() > 1) == (shard == SYMBOLS)
         assert tuple(se.index_stats_as_one(index).first()) == want
+
+
+def test_counts_of_the_two_steps_take_one_search(spark):
+    rows, corpus = collection(spark)
+    patterns = spark.createDataFrame([(1, "abcabcab"), (2, "dabbadab")], "pattern_id long, x string")
+    made = partition.two_step_stats(se.build_index(corpus), corpus, patterns, 2, 2)
+    assert made._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow") == 1
+    wins = partition.windows(partition.filter_step(se.build_index(corpus), partition.split_pattern(patterns, 2, 2)), 2).collect()
+    got = made.first()
+    assert got.occurrences == len(wins) > 0
+    assert got.mean_window == round(sum(w.high - w.low + 1 for w in wins) / len(wins), 1)
+    assert got.symbols == sum(len(s) for _, s in rows)
