@@ -35,3 +35,9 @@ def both(spark, tables, name):
 
 def test_cost_model_takes_the_alphabet_of_the_documents(spark, tables):
     assert {r.sigma for r in both(spark, tables, "cost_model")} == {3}  # a, b and the space, as acg
+
+
+def test_examples_are_asked_of_each_user(spark, tables):
+    rows = both(spark, tables, "paper_examples")
+    assert sorted(r.doc_id for r in rows) == list(range(1, 9))
+    assert len({r.transformed for r in rows}) > 4 and {len(r.transformed) for r in rows} == {3, 4, 5, 6, 7, 8}
