@@ -41,3 +41,9 @@ def test_examples_are_asked_of_each_user(spark, tables):
     rows = both(spark, tables, "paper_examples")
     assert sorted(r.doc_id for r in rows) == list(range(1, 9))
     assert len({r.transformed for r in rows}) > 4 and {len(r.transformed) for r in rows} == {3, 4, 5, 6, 7, 8}
+
+
+def test_tree_trace_is_of_all_users(spark, tables):
+    rows = {r.path: r for r in both(spark, tables, "tree_trace")}
+    assert rows[""].high_rank == sum(u + 2 for u in range(1, 9)) + 1 and rows[""].fate == "expand"
+    assert len(rows) > 20 and {"rule 2", "rule 3"} <= {r.fate for r in rows.values()}
