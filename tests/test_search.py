@@ -4,7 +4,7 @@ import brute_match as bm
 import pytest
 from pyspark.sql import functions as F
 
-from kdiff.operators import neighbourhood, partition
+from kdiff.operators import neighbourhood, online, partition
 from kdiff.operators import search as se
 
 CORPUS, PATTERNS = "doc_id long, seq string", "pattern_id long, x string"
@@ -150,3 +150,21 @@ def test_a_scan_is_not_shuffled_and_the_index_is_searched_in_place(data, spark,
     se.write_index(index, f"{tmp_path}/index")
     se.tree_search(spark.read.parquet(f"{tmp_path}/index"), patterns, 2).explain()
     assert "Exchange" not in capsys.readouterr().out
+
+
+def scans(df):
+    return df._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow")
+
+
+def test_all_scans_of_all_k_read_the_text_twice(data):
+    corpus, patterns, _, _ = data
+    runs = [(method, k) for method in online.METHODS for k in (1, 2)]
+    made = se.search_online_runs(corpus, patterns, runs)
+    assert scans(made) == 2
+    got = {(r.method, r.k, *(r[c] for c in ("doc_id", "pattern_id", "start", "end", "distance"))) for r in made.collect()}
+    assert got == {(method, k, *map(int, h)) for method, k in runs for h in rows(se.search_online(corpus, patterns, k, method))}
+
+
+def test_neighbours_are_made_once(data):
+    _, patterns, index, _ = data
+    assert scans(neighbourhood.search_neighbourhood(index, patterns.where("pattern_id < 3"), 1, "acgt")) == scans(se.exact_search(index, patterns))
